@@ -1,10 +1,22 @@
 """Queries of the corpus operators, and SQL for those that SQL expresses."""
 
+from privnn.llm.extraction import op5_html_extraction
 from privnn.llm.language import op7_language_id
+from privnn.llm.mixing import op9_mixing
 from privnn.llm.packing import op10_best_fit_packing
+from privnn.llm.quality import op4_quality_rules
+from privnn.llm.secrets import op2_secret_scans
 from privnn.llm.simhash import op6_simhash_near_dedup
+from privnn.llm.topk import OP8_SQL, op8_exact_top_k
 from privnn.llm.toxicity import op1_toxicity
+from privnn.llm.warc import OP3_SQL, op3_warc
 
-QUERIES = {f.__name__: f for f in (op1_toxicity, op6_simhash_near_dedup, op7_language_id, op10_best_fit_packing)}
+QUERIES = {
+    f.__name__: f
+    for f in (
+        op1_toxicity, op2_secret_scans, op3_warc, op4_quality_rules, op5_html_extraction, op6_simhash_near_dedup,
+        op7_language_id, op8_exact_top_k, op9_mixing, op10_best_fit_packing,
+    )
+}
 
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL = {"op3_warc": OP3_SQL, "op8_exact_top_k": OP8_SQL}
