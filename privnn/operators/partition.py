@@ -70,7 +70,8 @@ def uniform_grid_1d(cells: DataFrame, lo2: int, hi2: int, k: int) -> DataFrame:
     width = -(-(hi2 - lo2) // k)
     last = F.lit(k - 1).cast("long")
     place = lambda c: F.least(last, F.greatest(F.lit(0).cast("long"), F.floor((c - lo2) / width)))
-    return cells.where("lo2 < hi2").select(F.explode(F.sequence(place(F.col("lo2")), place(F.col("hi2") - 1))).cast("int").alias("rid"), "site_id")
+    spread = cells.where("lo2 < hi2").select(F.explode(F.sequence(place(F.col("lo2")), place(F.col("hi2") - 1))).alias("rid"), "site_id")
+    return spread.select(F.col("rid").cast("int").alias("rid"), "site_id")
 
 
 def equal_run(cells: DataFrame, k: int) -> Partition:

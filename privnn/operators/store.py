@@ -140,11 +140,10 @@ class Client:
     def open(self, fetched: DataFrame) -> DataFrame:
         """-> (token, pid, x, y), and one row with null pid for a body that was tampered with."""
         plain = fetched.select("token", self.cipher.open(F.col("body"), F.concat_ws(":", "token", "chunk")).alias("p"))
-        h = plain.select("token", F.hex("p").alias("h"))
-        n = unpacked(F.substring("h", 1, 16))
-        at = F.when(F.col("h").isNull(), F.array(F.lit(-1).cast("long"))).otherwise(F.filter(F.sequence(F.lit(-1).cast("long"), n - 1), lambda i: i >= 0))
-        rows = h.select("token", "h", F.explode(at).alias("i"))
-        part = lambda k: F.when(F.col("i") >= 0, unpacked(F.substring(F.col("h"), (17 + F.col("i") * 48 + 16 * k).cast("int"), F.lit(16))))
+        field = lambda at: unpacked(F.hex(F.substring(F.col("p"), at, F.lit(8))))  # noqa: E731  binary, so a slice costs its length alone
+        at = F.when(F.col("p").isNull(), F.array(F.lit(-1).cast("long"))).otherwise(F.filter(F.sequence(F.lit(-1).cast("long"), field(F.lit(1)) - 1), lambda i: i >= 0))
+        rows = plain.select("token", "p", F.explode(at).alias("i"))
+        part = lambda k: F.when(F.col("i") >= 0, field((9 + F.col("i") * RECORD + 8 * k).cast("int")))
         return rows.select("token", part(0).alias("pid"), part(1).alias("x"), part(2).alias("y"))
 
     def resolve(self, located: DataFrame, opened: DataFrame) -> DataFrame:
