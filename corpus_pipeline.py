@@ -36,7 +36,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str, rows_per_file
     last = order.agg(F.max("slot"), F.count("*")).first()
     slots, parts = (last[0] or 0) + 1, max(1, -(-last[1] // rows_per_file))
     unique = order.groupBy("_d").agg(F.min(F.struct("slot", "place")).alias("at"))  # repeated ids go where the first one goes
-    placed = docs.join(unique, F.col("doc_id").eqNullSafe(F.col("_d")), "left")
+    placed = docs.join(unique.hint("merge"), F.col("doc_id").eqNullSafe(F.col("_d")), "left")  # grows with the data: never a broadcast
     part = F.floor(F.coalesce(F.col("at.slot"), F.lit(0)) * parts / slots).cast("int")
     return placed.withColumn("_part", part).repartitionById(parts, "_part").sortWithinPartitions("at").select(*COLUMNS)
 

@@ -329,6 +329,22 @@ def op7_language_id(spark, sf_dir: str) -> DataFrame:
 def accept(docs: DataFrame, crf: Crf, id_col: str = "doc_id", text_col: str = "text", least: float = 0.4) -> DataFrame:
     """docs whose language is found with a mean probability of at least least;
     without the others and without 'und'. Code-switched documents stay as long as
-    one language has that share."""
-    good = predict(docs, crf, id_col, text_col).where((F.col("lang_pred") != "und") & (F.col("score") >= least)).select(F.col("doc_id").alias("_good")).distinct()
-    return docs.join(good, F.col(id_col).cast("long") == F.col("_good"), "left_semi")
+    one language has that share. Rows pass through one map, no shuffle."""
+    model = docs.sparkSession.sparkContext.broadcast((crf.labels, crf.weights, crf.transitions))
+    place = docs.columns.index(text_col)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        crf = Crf(*model.value)
+        for batch in batches:
+            start = 0
+            for ids, texts in _groups(iter([pa.RecordBatch.from_arrays([batch.column(place)] * 2, names=["i", "t"])])):
+                _, counts, p = _label_batch(crf, texts)
+                full = np.flatnonzero(counts)
+                good = np.zeros(len(ids), bool)
+                if len(full) and crf.labels:
+                    sums = np.add.reduceat(p.astype(np.float64), (np.cumsum(counts) - counts)[full], axis=0)
+                    good[full] = sums.max(1) / counts[full] >= least
+                yield batch.slice(start, len(ids)).filter(pa.array(good))
+                start += len(ids)
+
+    return docs.mapInArrow(run, docs.schema)
