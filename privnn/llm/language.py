@@ -163,7 +163,7 @@ def train(docs: list[tuple[str, str]], epochs: int = 4, batch: int = 256, rate:
     rng = np.random.default_rng(seed)
     # common languages give no more chains than rare ones, so no language's prior comes from its share
     shares = {y: sum(v == y for _, v in docs) for y in names}
-    least = max(1, min(shares.values()))
+    least = max(1, min(shares.values(), default=1))
     all_words, all_labels = [], []
     for y in names:
         w, z = _chains([(words_of(t), names.index(v)) for t, v in docs if v == y], rng, most=max(2, min(12, round(12 * least / shares[y]))))

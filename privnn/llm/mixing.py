@@ -83,7 +83,7 @@ def phases(blocks: list[int], weights: list[float], period: int = 1000) -> list[
 
 
 def mix(docs: DataFrame, weights: dict | None = None, alpha: float = 0.5, source_col: str = "source", id_col: str = "doc_id", block_rows: int = 16, period: int = 1000, bucket_rows: int = 2000) -> DataFrame:
-    """-> docs' columns and slot, place (within the block), phase, block, release
+    """-> the id and source columns and slot, place (within the block), phase, block, release
     and deadline (slots of the phase). weights: source -> positive number; without
     it each source weighs its number of documents to the power alpha."""
     spark = docs.sparkSession
@@ -100,9 +100,10 @@ def mix(docs: DataFrame, weights: dict | None = None, alpha: float = 0.5, source
     planned = inline(plan, "source:int,phase:int,first:bigint,count:bigint,base:bigint,parts:int,period:int,slots:array<int>")
     buckets = max(1, -(-max((n for _, n in counts), default=1) // bucket_rows))
     # hashes of the id and of the row's place spread repeated ids as well
-    keyed = docs.join(F.broadcast(sources), F.col(source_col).cast("string").eqNullSafe(F.col("s"))).drop("s").withColumn("_b", F.pmod(F.xxhash64(id_col), F.lit(buckets)))
+    rows = docs.select(F.col(id_col).alias("_i"), F.col(source_col).alias("_src"))
+    keyed = rows.join(F.broadcast(sources), F.col("_src").cast("string").eqNullSafe(F.col("s"))).drop("s").withColumn("_b", F.pmod(F.xxhash64("_i"), F.lit(buckets)))
     before = keyed.groupBy("n", "_b").count().select("n", "_b", (F.sum("count").over(Window.partitionBy("n").orderBy("_b")) - F.col("count")).alias("_before"))
-    ranked = keyed.withColumn("_k", F.row_number().over(Window.partitionBy("n", "_b").orderBy(id_col)) - 1).join(before, ["n", "_b"]).withColumn("_k", F.col("_k") + F.col("_before"))
+    ranked = keyed.withColumn("_k", F.row_number().over(Window.partitionBy("n", "_b").orderBy("_i")) - 1).join(before, ["n", "_b"]).withColumn("_k", F.col("_k") + F.col("_before"))
     block = F.floor(F.col("_k") / block_rows)
     blocks = (
         planned.select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("count") - 1) / 4096))).alias("chunk"))
@@ -116,7 +117,7 @@ def mix(docs: DataFrame, weights: dict | None = None, alpha: float = 0.5, source
         )
     )
     placed = ranked.withColumn("block", block).withColumn("place", (F.col("_k") - block * block_rows).cast("int")).join(blocks, ["n", "block"])
-    return placed.select(*[F.col(c) for c in docs.columns], "slot", "place", "phase", "block", "release", "deadline")
+    return placed.select(F.col("_i").alias(id_col), F.col("_src").alias(source_col), "slot", "place", "phase", "block", "release", "deadline")
 
 
 def op9_mixing(spark, sf_dir: str) -> DataFrame:

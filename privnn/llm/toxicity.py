@@ -305,8 +305,16 @@ def train(rows: list[tuple[str, int]], most_landmarks: int = 480, rounds: int =
         negative = list(dict.fromkeys([*negative, *hard]))
         # words come in that look like the positive ones and speak for toxicity themselves
         positive |= {w for w in in_bad if scores[w] > 0.6 and proof[w] > 6 and clean(w)}
-    # scores of words the machine was fitted on are too good: fit the last step on them all the same, as it only has four weights
-    machine.logistic = _logistic(machine.top(texts), y.astype(float))
+    # the last step also sees the toxic texts with their positive words in evasive spellings
+    def evade(text: str) -> str:
+        out = []
+        for t in text.lower().split():
+            bare = t.strip(EDGE) or t
+            out.append(str(rng.choice(np.array(spellings(bare, rng), object))) if bare in positive and len(bare) > 2 else t)
+        return " ".join(out)
+
+    evasive = [evade(t) for t, v in zip(texts, y, strict=True) if v]
+    machine.logistic = _logistic(machine.top([*texts, *evasive]), np.r_[y, np.ones(len(evasive))].astype(float))
     return machine
 
 
