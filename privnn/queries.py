@@ -59,7 +59,7 @@ def _f(spark, sf_dir):
     return store.ship_all_nn(p, _queries_of(spark, p))
 
 
-for _m, _t in (("uniform", "events"), ("spanning", "events"), ("local", "events"), ("local", "part"), ("local", "documents")):
+for _m, _t in (("uniform", "events"), ("spanning", "events"), ("local", "events"), ("uniform", "part"), ("local", "part"), ("local", "documents")):
 
     @query(f"nn_private_{_m}_{_t}", nn_sql(_t))
     def _f(spark, sf_dir, m=_m, t=_t):
