@@ -26,10 +26,10 @@ from pyspark.sql import functions as F
 
 from privnn.llm.common import settle
 
-LEVELS = 24
+LEVELS = 12
 SHARD_ROWS = 8192
 BLOCK_ROWS = 256
-CHUNK = 256
+CHUNK = 48
 
 
 def usable(rows: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", scale: int = 64) -> DataFrame:
@@ -91,17 +91,13 @@ class Shard:
         live = int((q != 0).sum())
         gain = ((least - floor[:, None]) << bits) + 1
         exact = float(np.where(filled, gain, 0).max(1).sum()) < 2.0**52  # sums of floats are then whole numbers
-        stops = {-(-len(order) * s // 8 // CHUNK) * CHUNK for s in (3, 4, 5, 6, 7)}
+        stops = {-(-len(order) * s // 8 // CHUNK) * CHUNK for s in (4, 5, 6, 7)}
         candidates = None
         for step in range(0, len(order), CHUNK):
             if step in stops and n > 8 * k:
                 sums, unseen = packed >> bits, live - (packed & ((1 << bits) - 1))
                 bar = np.partition(sums, n - k - 1)[n - k - 1]  # one more than k, as the query's own row may be among them
-                # a vector's unseen dimensions add no more than the largest next impacts of as many dimensions
-                after = np.zeros(d, np.int64)
-                np.maximum.at(after, order[step:] // LEVELS, impact.ravel()[order[step:]])
-                rest = np.concatenate([[0], np.cumsum(np.sort(after)[::-1])])
-                maybe = np.flatnonzero(sums + error + rest[unseen] >= bar)
+                maybe = np.flatnonzero(sums + error + unseen * impact.ravel()[order[step]] >= bar)
                 if len(maybe) <= max(8 * k, n // 16):
                     candidates = maybe
                     break
