@@ -1,12 +1,15 @@
 """Exact top-k inner products with an impact-ordered, score-at-a-time index.
 
 Components are floor(64 x). The index holds the vectors in shards of bounded
-size; in a shard, each dimension's postings are cut into segments of similar
-impact. A query takes all its segments in descending order of their quantised
-impact, whatever their dimension, and adds the segment's least contribution to
-its members' scores. It stops only when the bounds prove that few vectors can
-still be among the best k; these are rescored exactly. The best k of all shards
-are merged.
+size; in a shard, each dimension's postings are cut into segments of one
+quantised impact. Queries take the segments of all dimensions in descending
+order of that impact, a round of levels at a time, and add query weight times
+impact to the members' scores; a block of queries takes a round in one matrix
+product. What the rounds so far leave out of a vector (lower segments and the
+error of quantising) has a known length, so its product with the query is
+bounded. A query stops only when these bounds prove that few vectors can still
+be among its best k; these are rescored exactly. The best k of all shards are
+merged.
 
 Defined results: vectors that are null or hold a null or non-finite component
 take no part, nor do rows without an id; missing components of shorter vectors
@@ -26,10 +29,10 @@ from pyspark.sql import functions as F
 
 from privnn.llm.common import settle
 
-LEVELS = 12
+LEVELS = 16
+ROUND = 4
 SHARD_ROWS = 8192
 BLOCK_ROWS = 256
-CHUNK = 48
 
 
 def usable(rows: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", scale: int = 64) -> DataFrame:
@@ -54,71 +57,65 @@ def _matrix(column: pa.ChunkedArray) -> np.ndarray:
 
 
 class Shard:
-    """Segments of each dimension: members in order of value, cut at levels."""
+    """Postings of a shard, quantised to levels of |value|, in rounds of levels.
+
+    A segment is what one dimension holds at one level; all its members have the
+    same quantised impact, the middle of the level. A round is a matrix of the
+    segments of some neighbouring levels, over all dimensions, and beside it the
+    length of what it and the rounds before leave out of each vector."""
 
     def __init__(self, ids: np.ndarray, vectors: np.ndarray) -> None:
         self.ids, self.vectors = ids, vectors
-        n, d = vectors.shape
-        self.low = np.zeros((d, LEVELS), np.int64)
-        self.high = np.zeros((d, LEVELS), np.int64)
-        self.members: list[list[np.ndarray]] = []
-        for j in range(d):
-            order = np.argsort(vectors[:, j], kind="stable").astype(np.int32)
-            values = vectors[order, j]
-            step = max(1, -(-(int(values[-1]) - int(values[0]) + 1) // LEVELS)) if n else 1
-            cuts = np.searchsorted(values, values[0] + step * np.arange(1, LEVELS)) if n else np.zeros(LEVELS - 1, int)
-            self.members.append(np.split(order, cuts))
-            for k, m in enumerate(self.members[j]):
-                if len(m):
-                    self.low[j, k], self.high[j, k] = vectors[m[0], j], vectors[m[-1], j]
-
-    def best(self, query: np.ndarray, own: int, k: int) -> tuple[np.ndarray, np.ndarray]:
-        """(ids, scores) of the best k, by score, then id."""
+        size = np.abs(vectors)
+        self.top = int(size.max()) if vectors.size else 0
+        step = max(1, -(-self.top // LEVELS))
+        level = (size - 1) // step  # zeros: -1, never visited
+        impact = np.sign(vectors) * (level * step + (step + 1) / 2)
+        self.rounds: list[tuple[np.ndarray, np.ndarray]] = []
+        left = vectors.astype(float)
+        for low in range(LEVELS - ROUND, -1, -ROUND):
+            segments = np.where((level >= low) & (level < low + ROUND), impact, 0.0)
+            left -= segments
+            self.rounds.append((segments, np.sqrt(np.einsum("nd,nd->n", left, left))))
+        self.exact = vectors.astype(float)
+        self._narrow: list[np.ndarray] = []
+
+    def _segments(self, r: int, narrow: bool) -> np.ndarray:
+        if not narrow:
+            return self.rounds[r][0]
+        if not self._narrow:
+            self._narrow = [m.astype(np.float32) for m, _ in self.rounds]
+        return self._narrow[r]
+
+    def best(self, queries: np.ndarray, own: np.ndarray, k: int) -> list[tuple[np.ndarray, np.ndarray]]:
+        """For each query, (ids, scores) of the best k, by score, then id."""
         n, d = self.vectors.shape
-        width = min(d, len(query))
-        q = np.zeros(d, np.int64)
-        q[:width] = query[:width]
-        bounds = np.stack([q[:, None] * self.low, q[:, None] * self.high])
-        filled = np.array([[len(m) > 0 for m in row] for row in self.members])
-        least, most = bounds.min(0), bounds.max(0)
-        floor = np.where(filled, least, np.iinfo(np.int64).max).min(1)
-        impact = np.where(filled, most - floor[:, None], -1)
-        error = int(np.where(filled, most - least, 0).max(1).sum())
-        order = np.argsort(-impact, axis=None, kind="stable")
-        order = order[(impact.ravel()[order] >= 0) & (q[order // LEVELS] != 0)]
-        bits = int(d).bit_length()
-        packed = np.zeros(n, np.int64)  # lower bound of the score so far, then the number of dimensions seen
-        live = int((q != 0).sum())
-        gain = ((least - floor[:, None]) << bits) + 1
-        exact = float(np.where(filled, gain, 0).max(1).sum()) < 2.0**52  # sums of floats are then whole numbers
-        stops = {-(-len(order) * s // 8 // CHUNK) * CHUNK for s in (4, 5, 6, 7)}
-        candidates = None
-        for step in range(0, len(order), CHUNK):
-            if step in stops and n > 8 * k:
-                sums, unseen = packed >> bits, live - (packed & ((1 << bits) - 1))
-                bar = np.partition(sums, n - k - 1)[n - k - 1]  # one more than k, as the query's own row may be among them
-                maybe = np.flatnonzero(sums + error + unseen * impact.ravel()[order[step]] >= bar)
-                if len(maybe) <= max(8 * k, n // 16):
-                    candidates = maybe
-                    break
-            some = [(self.members[at // LEVELS][at % LEVELS], gain[at // LEVELS, at % LEVELS]) for at in order[step : step + CHUNK].tolist()]
-            if exact:
-                sizes = [len(m) for m, _ in some]
-                packed += np.bincount(np.concatenate([m for m, _ in some]), np.repeat(np.array([g for _, g in some], float), sizes), n).astype(np.int64)
-            else:
-                for m, g in some:
-                    packed[m] += g
-        if candidates is None:
-            sums = packed >> bits
-            if n > k + 1:
-                bar = np.partition(sums, n - k - 1)[n - k - 1]
-                candidates = np.flatnonzero(sums + error >= bar)
-            else:
-                candidates = np.arange(n)
-        candidates = candidates[self.ids[candidates] != own]
-        scores = self.vectors[candidates] @ q
-        top = np.lexsort((self.ids[candidates], -scores))[:k]
-        return self.ids[candidates[top]], scores[top]
+        width = min(d, queries.shape[1])
+        q = np.zeros((len(queries), d), np.int64)
+        q[:, :width] = queries[:, :width]
+        found: list[tuple[np.ndarray, np.ndarray]] = [(np.empty(0, np.int64), np.empty(0, np.int64))] * len(q)
+        if not n or not len(q):
+            return found
+        limit = 2 * d * (self.top + 1) * (int(np.abs(q).max(initial=0)) + 1)
+        narrow = limit < 1 << 24  # sums of halves are then whole in single precision
+        kind = np.float32 if narrow else np.float64
+        length, live = np.sqrt((q.astype(float) ** 2).sum(1)), np.arange(len(q))
+        sums = np.where(self.ids[None, :] == own[:, None], -np.inf, 0.0).astype(kind)
+        for r, (_, left) in enumerate(self.rounds):
+            sums += q[live].astype(kind) @ self._segments(r, narrow).T
+            slack = length[live, None].astype(kind) * (left[None, :] * (1 + 1e-5)).astype(kind) + kind(1e-6 * limit)  # rounding up
+            bar = np.partition(sums - slack, n - k, axis=1)[:, n - k] if n > k else np.full(len(live), -np.inf)
+            maybe = (sums + slack >= bar[:, None]) & (sums > -np.inf)
+            done = maybe.sum(1) <= max(8 * k, n // 16) if r + 1 < len(self.rounds) else np.ones(len(live), bool)
+            for i in np.flatnonzero(done):
+                at = np.flatnonzero(maybe[i])
+                scores = (self.exact[at] @ q[live[i]].astype(float)).astype(np.int64) if limit < 1 << 53 else self.vectors[at] @ q[live[i]]
+                top = np.lexsort((self.ids[at], -scores))[:k]
+                found[live[i]] = self.ids[at[top]], scores[top]
+            live, sums = live[~done], sums[~done]
+            if not len(live):
+                break
+        return found
 
 
 def index(vectors: DataFrame, shards: int) -> DataFrame:
@@ -127,7 +124,7 @@ def index(vectors: DataFrame, shards: int) -> DataFrame:
 
     def pack(table: pa.Table) -> pa.Table:
         m = _matrix(table.column("v"))
-        return pa.table({"shard": pa.array([table.column("s")[0].as_py()], pa.int64()), "ids": [table.column("vec_id").to_numpy().astype("<i8").tobytes()], "body": [m.astype("<i4").tobytes()], "width": pa.array([m.shape[1]], pa.int32())})
+        return pa.table({"shard": pa.array([table.column("s")[0].as_py()], pa.int64()), "ids": [table.column("vec_id").to_numpy().astype("<i8").tobytes()], "body": [m.astype("<i8").tobytes()], "width": pa.array([m.shape[1]], pa.int32())})
 
     spread = vectors.withColumn("s", F.pmod(F.xxhash64(F.col("vec_id"), F.monotonically_increasing_id()), F.lit(shards)))
     return spread.groupBy("s").applyInArrow(pack, "shard long, ids binary, body binary, width int")
@@ -150,10 +147,10 @@ def top_k(rows: DataFrame, k: int = 20, every: int = 20, id_col: str = "vec_id",
             for r in batch.to_pylist():
                 if r["shard"] != last:
                     ids = np.frombuffer(r["ids"], "<i8")
-                    last, shard = r["shard"], Shard(ids, np.frombuffer(r["body"], "<i4").astype(np.int64).reshape(len(ids), r["width"]))
+                    last, shard = r["shard"], Shard(ids, np.frombuffer(r["body"], "<i8").reshape(len(ids), r["width"]))
                 q_ids = np.frombuffer(r["q_ids"], "<i8")
-                q = np.frombuffer(r["q_body"], "<i4").astype(np.int64).reshape(len(q_ids), r["q_width"])
-                found = [shard.best(q[i], int(q_ids[i]), k) for i in range(len(q_ids))]
+                q = np.frombuffer(r["q_body"], "<i8").reshape(len(q_ids), r["q_width"])
+                found = shard.best(q, q_ids, k)
                 sizes = [len(f[0]) for f in found]
                 yield pa.RecordBatch.from_arrays(
                     [
