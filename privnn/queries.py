@@ -6,7 +6,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from privnn import fixtures, functions, measures, plans, streaming
+from privnn import experiments, fixtures, functions, measures, plans, streaming
 from privnn.operators import nn, order, partition, reconstruct, shadow, split_dot, store, voronoi
 from privnn.sources.points import synthetic
 from privnn.util import table
@@ -314,6 +314,30 @@ def _f(spark, sf_dir):
     return reconstruct.reconstruct_2d(spark, p, voronoi.domain_of(p).box)[0]
 
 
+# --- the published comparisons; times are left out where SQL must agree
+_SUBSETS = "(SELECT UNNEST([250, 500, 1000]) AS t)"
+
+
+@query("shadow_attack_costs", f"WITH p AS ({fixtures.ONE_D['orders']}) SELECT count(*) AS n, count(*) AS recovered, CAST(30 AS BIGINT) AS most_steps FROM p, {_SUBSETS} WHERE (((pid % 1000003) * 7919) % 1000) < t GROUP BY t")
+def _f(spark, sf_dir):
+    return experiments.shadow_costs(fixtures.points_1d(spark, sf_dir, "orders")).drop("seconds")
+
+
+@query("split_dot_costs", "SELECT (SELECT count(*) FROM embeddings) AS n, CAST(d AS INTEGER) AS d, CAST(a AS INTEGER) AS artificial, (SELECT count(*) FROM embeddings) AS recovered FROM (SELECT UNNEST([10, 30, 60]) AS d), (SELECT UNNEST([30, 80]) AS a)")
+def _f(spark, sf_dir):
+    return experiments.split_dot_costs(lambda d: fixtures.vectors(spark, sf_dir, d)).drop("seconds")
+
+
+@query("sizes_1d_by_k")
+def _f(spark, sf_dir):
+    return experiments.partition_1d(_cells_1d(spark, sf_dir), 0, 200_000_000, (4, 16, 64))
+
+
+@query("costs_documents")
+def _f(spark, sf_dir):
+    return experiments.by_k(fixtures.points(spark, sf_dir, "documents"), (16,))
+
+
 # --- operators around the methods
 @query("range_join_events", "WITH p AS ({p}) SELECT CAST(x // 100000000 AS INTEGER) AS gx, CAST(y // 200000000 AS INTEGER) AS gy, count(*) AS n FROM p GROUP BY 1, 2".format(p=fixtures.POINT_SQL["events"]))
 def _f(spark, sf_dir):
