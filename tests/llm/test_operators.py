@@ -200,3 +200,14 @@ def test_mixing(spark, docs):
     for t, (_, s) in enumerate(first, 1):
         seen[s] += 1
         assert all(abs(seen[x] - t * parts[x] / 1000) < 1 for x in seen)
+
+
+def test_top_k_shard_against_definition():
+    rng = np.random.default_rng(8)
+    for n, d, scale in ((0, 3, 5), (5, 3, 5), (700, 8, 40), (700, 8, 10**6), (900, 4, 1)):
+        vectors = rng.integers(-scale, scale + 1, (n, d))
+        ids = rng.integers(0, max(1, n // 3), n)  # ids repeat: none of a query's own rows is its candidate
+        q, own = rng.integers(-scale, scale + 1, (20, d)), np.arange(20)
+        for i, (got, scores) in enumerate(topk.Shard(ids, vectors).best(q, own, 6)):
+            want = sorted((-int(v @ q[i]), int(j)) for v, j in zip(vectors, ids, strict=True) if j != own[i])[:6]
+            assert [(-int(s), int(j)) for j, s in zip(got, scores, strict=True)] == want
