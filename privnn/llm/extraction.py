@@ -2,22 +2,25 @@
 
 A page is a sequence of tokens: opening tags with their path of containers, and
 text nodes with theirs. For every host, tokens that occur equally often in every
-page (equal occurrence vectors) form a class; classes that occur in at least half
-of the host's pages are frequent. Occurrence vectors are compared by a
-commutative digest, so they combine before the shuffle and no host is ever
-gathered. A class is valid if its tokens lie on one nesting order; valid classes
-nest by their paths into the host's template. What stands between template tokens
-are the slots; each slot gets a role from its containers, its share of link text
-and whether its text is the same on all pages.
-
-A page's text consists of the blocks in its main slots: those of article or main
-containers where the page has them, else all slots that are neither containers of
-menus, headers, footers, sidebars, notices, adverts, forms or comments, nor
-constant, nor mostly links. Constant text inside an article stays, because copied
-articles look the same.
+page (equal occurrence vectors) form a class; classes of two tokens or more that
+occur in at least half of the host's pages (and in three) are frequent. Pages of a
+host with the same text count once, so copied articles are no template. Occurrence
+vectors are compared by a commutative digest, so they combine before the shuffle
+and no host is ever gathered. A class is valid if its tokens lie on one nesting
+order. Text nodes of valid classes are the template's own text; what stands
+between template tokens are the slots.
+
+On a host with a template, it decides: its own text is left out wherever it
+stands, in articles too, and so are slots of mostly links outside articles; text
+that fills slots is kept. Containers of menus, headers, footers, sidebars, notices,
+adverts, forms or comments only speak for slots with the smaller part of the
+host's filled text: a container with half of it or more is the page's body, whatever
+its name. On a host without a template, a page's text consists of the blocks of
+article or main containers where the page has them, else of all blocks that are
+neither in such containers nor mostly links.
 
 Defined results: null and empty pages have no text; a null address is a host of its
-own; a host with one page has no template, its slots follow the containers alone;
+own; a host with fewer than three pages of different text has no template;
 repeated rows get equal results; an empty table gives an empty result. Other
 columns are ignored.
 """
@@ -55,8 +58,9 @@ MAIN_ROLES = frozenset("main article articlebody".split())
 @dataclass
 class Block:
     path: str
-    outside: bool
+    marks: tuple[str, ...]  # paths of the containers around it that speak against it
     main: bool
+    at: int  # tags before it
     text: list[str] = field(default_factory=list)
     link: int = 0
     size: int = 0
@@ -72,7 +76,7 @@ class Page:
 def parse(source: str) -> Page:
     """One pass over a page; unclosed and crossing tags are repaired as browsers
     do for paragraphs, list items and cells, others close with their container."""
-    stack: list[tuple[str, str, bool, bool]] = [("", "", False, False)]  # tag, path, outside, main
+    stack: list[tuple[str, str, tuple, bool]] = [("", "", (), False)]  # tag, path, marks, main
     page = Page([], [], False)
     links = 0
     current: Block | None = None
@@ -92,8 +96,8 @@ def parse(source: str) -> Page:
         if current is None:
             if text.isspace():
                 return
-            _, path, outside, main = stack[-1]
-            current = Block(path, outside, main)
+            _, path, marks, main = stack[-1]
+            current = Block(path, marks, main, len(page.tags))
             page.blocks.append(current)
         current.text.append(text)
         n = len(text.strip())
@@ -155,7 +159,7 @@ def parse(source: str) -> Page:
             close(("tr",), ("table", "tbody", "thead"))
         elif tag in ("dt", "dd"):
             close(("dt", "dd"), ("dl",))
-        _, path, outside, main = stack[-1]
+        _, path, marks, main = stack[-1]
         first = ""
         names: set[str] = set()
         if m[3]:
@@ -167,14 +171,16 @@ def parse(source: str) -> Page:
                     first = first or (value.split()[0] if key == "class" and value.split() else "")
                     names.update(re.split(r"[\s_-]+", value))
         is_main = tag in MAIN or bool(names & MAIN_ROLES)
-        outside = outside or tag in OUTSIDE or (tag == "header" and not main) or (bool(names & BOILER) and tag not in ("body", "html")) or "hidden" in names
-        main = main or (is_main and not outside)
-        page.has_main |= main
+        outside = tag in OUTSIDE or (tag == "header" and not main) or (bool(names & BOILER) and tag not in ("body", "html")) or "hidden" in names
         path = f"{path}/{tag}" + (f".{first}" if first else "")
         if len(path) > 400:
             path = path[:200] + "~" + path[-199:]
+        if outside:
+            marks = (*marks, path)
+        main = main or (is_main and not marks)
+        page.has_main |= main
         page.tags.append(path)
-        stack.append((tag, path, outside, main))
+        stack.append((tag, path, marks, main))
         if tag == "plaintext":
             break
     if at < size:
@@ -200,124 +206,136 @@ def host_of(url: str | None) -> str:
     return m[1].rpartition("@")[2].lower() if m else ""
 
 
-def page_text(page: Page, roles: dict[str, int]) -> str:
-    """roles: paths of the host's template -> 0 main, 1 constant, 2 links."""
+def text_token(block: Block) -> str:
+    import xxhash
+
+    return f"{block.path}\n{xxhash.xxh64_hexdigest(clean(block))}"
+
+
+class Template:
+    """What a host's template decides: slots are (path, chars, links) of the
+    frequent slots, texts its own text nodes with their chars."""
+
+    def __init__(self, slots: list[dict], texts: list[dict]) -> None:
+        self.texts = {t["token"] for t in texts}
+        self.links = {s["token"]: 2 * s["links"] > s["chars"] for s in slots}
+        own: dict[str, int] = {}
+        for t in texts:
+            path = t["token"].partition("\n")[0]
+            own[path] = own.get(path, 0) + t["chars"]
+        filled: dict[str, int] = {}
+        for s in slots:
+            path, chars = s["token"], 0 if self.links[s["token"]] else s["chars"] - own.get(s["token"], 0)
+            while True:
+                filled[path] = filled.get(path, 0) + chars
+                if not path:
+                    break
+                path = path.rpartition("/")[0]
+        self.bodies = {p for p, n in filled.items() if 2 * n >= filled[""] > 0}
+
+    def keeps(self, block: Block) -> bool:
+        if text_token(block) in self.texts or any(m not in self.bodies for m in block.marks):
+            return False
+        return block.main or not self.links.get(block.path, 2 * block.link > block.size)
+
+
+def page_text(page: Page, template: Template | None) -> str:
     parts = []
     for b in page.blocks:
-        if b.outside or (page.has_main and not b.main):
-            continue
-        if not b.main:
-            path = b.path
-            while path and path not in roles:  # the slot is that of the nearest template container
-                path = path.rpartition("/")[0]
-            if roles.get(path, 0) or 2 * b.link > b.size:
-                continue
-        if text := clean(b):
+        if template:
+            keep = template.keeps(b)
+        else:
+            keep = not b.marks and (b.main or not (page.has_main or 2 * b.link > b.size))
+        if keep and (text := clean(b)):
             parts.append(text)
     return "\n\n".join(parts)
 
 
-def _token_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(host, url, page, html) -> partial counts of each host's tokens: kind 0
+TOKENS = "array<struct<kind:int,token:string,n:long,place:double,chars:long,links:long>>"
+
+
+def _page_tokens(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(host, html) -> (host, number, tokens), number by the page's text; kind 0
     the page itself, 1 a tag's path, 2 a slot's path, 3 a text node."""
     import xxhash
 
-    names = ["host", "kind", "token", "vector", "pages", "total", "place", "chars", "links"]
-    types = [pa.string(), pa.int32(), pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.int64(), pa.int64()]
+    fields = [("kind", pa.int32()), ("token", pa.string()), ("n", pa.int64()), ("place", pa.float64()), ("chars", pa.int64()), ("links", pa.int64())]
     for batch in batches:
-        sums: dict[tuple[str, int, str], list] = {}
+        numbers, tokens = [], []
+        for source in batch.column(1):
+            page = parse(source.as_py() or "")
+            said = xxhash.xxh64()
+            size = max(1, len(page.tags))
+            sums: dict[tuple[int, str], list] = {(0, ""): [1, 0.0, 0, 0]}
 
-        def add(key: tuple, number: int, count: int, place: float = 0.0, chars: int = 0, links: int = 0) -> None:
-            h = xxhash.xxh64_intdigest(f"{number} {count}", 1) - (1 << 63)
-            have = sums.get(key)
-            if have is None:
-                sums[key] = [h, 1, count, place, chars, links]
-            else:
-                have[0] ^= h
-                for i, v in enumerate((1, count, place, chars, links), 1):
-                    have[i] += v
+            def add(kind: int, token: str, place: float = 0.0, chars: int = 0, links: int = 0) -> None:
+                have = sums.setdefault((kind, token), [0, place, 0, 0])
+                have[0] += 1
+                have[2] += chars
+                have[3] += links
 
-        for host, number, source in zip(batch.column(0), batch.column(1), batch.column(2), strict=True):
-            host, number = host.as_py(), number.as_py()
-            page = parse(source.as_py() or "")
-            add((host, 0, ""), number, 1)
-            counts: dict[str, list] = {}
             for k, path in enumerate(page.tags):
-                have = counts.setdefault(path, [0, k])
-                have[0] += 1
-            for path, (n, k) in counts.items():
-                add((host, 1, path), number, n, k / len(page.tags))
-            slots: dict[str, list] = {}
-            texts: dict[str, int] = {}
+                add(1, path, k / size)
             for b in page.blocks:
-                if b.main or b.outside:
-                    continue  # their role is settled by the containers
-                have = slots.setdefault(b.path, [0, 0, 0])
-                have[0] += 1
-                have[1] += b.size
-                have[2] += b.link
-                key = f"{b.path}\n{xxhash.xxh64_hexdigest(clean(b))}"
-                texts[key] = texts.get(key, 0) + 1
-            for path, (n, chars, linked) in slots.items():
-                add((host, 2, path), number, n, 0.0, chars, linked)
-            for key, n in texts.items():
-                add((host, 3, key), number, n)
-        rows = [[*k, *v] for k, v in sums.items()]
-        columns = list(zip(*rows, strict=True)) if rows else [[]] * len(names)
-        yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(columns, types, strict=True)], names=names)
-
-
-def templates(pages: DataFrame, support: float = 0.5) -> DataFrame:
-    """(host, number, html) -> (host, tokens, roles): for each host with two
-    pages or more its template, the valid frequent classes in page order, and the
-    roles of its slots."""
-    tokens = pages.mapInArrow(_token_rows, "host string, kind int, token string, vector long, pages long, total long, place double, chars long, links long")
-    sums = tokens.groupBy("host", "kind", "token").agg(F.bit_xor("vector").alias("vector"), *[F.sum(c).alias(c) for c in ("pages", "total", "place", "chars", "links")])
+                said.update(clean(b) + "\n")
+                add(2, b.path, 0.0, b.size, b.link)
+                add(3, text_token(b), b.at / size, b.size)
+            numbers.append(said.intdigest() - (1 << 63))
+            tokens.append([dict(zip((f[0] for f in fields), (*key, *row), strict=True)) for key, row in sums.items()])
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(numbers, pa.int64()), pa.array(tokens, pa.list_(pa.struct(fields)))], names=["host", "number", "tokens"])
+
+
+def templates(pages: DataFrame, support: float = 0.5, least: int = 3) -> DataFrame:
+    """(host, html) -> (host, slots, texts): for each host with a template its
+    frequent slots, and the text nodes of its valid frequent classes."""
+    read = pages.select("host", "html").mapInArrow(_page_tokens, f"host string, number long, tokens {TOKENS}")
+    once = read.groupBy("host", "number").agg(F.min("tokens").alias("tokens"))  # pages with the same text are one page of a template
+    tokens = once.select("host", "number", F.inline("tokens"))
+    sums = tokens.groupBy("host", "kind", "token").agg(F.bit_xor(F.xxhash64("number", "n")).alias("vector"), F.count("*").alias("pages"), F.sum("n").alias("total"), *[F.sum(c).alias(c) for c in ("place", "chars", "links")]).where(F.col("pages") >= least)
     sums = settle(sums, "tokens")
-    hosts = sums.where("kind = 0").select("host", F.col("pages").alias("all")).where("all >= 2")
+    hosts = sums.where("kind = 0").select("host", F.col("pages").alias("all"))
     frequent = sums.where("kind > 0").join(hosts, "host").where(F.col("pages") >= support * F.col("all"))
+    path = F.when(F.col("kind") == 1, F.col("token")).otherwise(F.concat(F.substring_index("token", "\n", 1), F.lit("/#")))
+    member = F.struct((F.col("place") / F.col("pages")).alias("place"), path.alias("path"), "kind", "token", "chars")
     classes = (
-        frequent.where("kind = 1")
+        frequent.where("kind in (1, 3)")
         .groupBy("host", "vector", "pages", "total")
-        .agg(F.array_sort(F.collect_list(F.struct((F.col("place") / F.col("pages")).alias("place"), F.col("token").alias("path")))).alias("members"))
+        .agg(F.array_sort(F.collect_list(member)).alias("members"))
+        .where("size(members) >= 2")
         # valid: in page order no member closes a container that a later one needs, so each later one is below or beside an earlier one
         .withColumn("valid", F.forall(F.sequence(F.lit(1), F.size("members")), lambda i: (i == 1) | F.exists(F.slice("members", 1, i - 1), lambda e: F.startswith(F.get("members", i - 1)["path"], F.regexp_replace(e["path"], "/[^/]*$", "")))))
         .where("valid")
     )
-    nested = classes.groupBy("host").agg(F.array_sort(F.collect_list(F.struct(F.get("members", F.lit(0))["place"].alias("place"), "members", "pages", "total"))).alias("tokens"))
-    constant = frequent.where("kind = 3 and pages = total").select("host", F.substring_index("token", "\n", 1).alias("token"), F.lit(True).alias("same")).distinct()
-    slots = frequent.where("kind = 2").join(constant, ["host", "token"], "left")
-    # a slot is constant if a text node fills it on most pages and it holds nothing else
-    role = F.when(F.col("same") & (F.col("pages") == F.col("total")), 1).when(2 * F.col("links") > F.col("chars"), 2).otherwise(0)
-    roles = slots.groupBy("host").agg(F.map_from_entries(F.collect_list(F.struct("token", role.alias("role")))).alias("roles"))
-    return nested.join(roles, "host", "left")
+    own = classes.select("host", F.transform(F.filter("members", lambda m: m["kind"] == 3), lambda m: F.struct(m["token"].alias("token"), m["chars"].alias("chars"))).alias("t"))
+    texts = own.groupBy("host").agg(F.flatten(F.collect_list("t")).alias("texts"))
+    slots = frequent.where("kind = 2").groupBy("host").agg(F.collect_list(F.struct("token", "chars", "links")).alias("slots"))
+    return texts.join(slots, "host")
 
 
 def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
     """-> (page_id, url, text, n_chars)"""
     host = F.lower(F.regexp_extract(F.coalesce(F.col(url_col).cast("string"), F.lit("")), r"^[a-zA-Z][a-zA-Z0-9+.-]*://(?:[^/?#@]*@)?([^/?#]*)", 1))
     rows = pages.select(F.col(id_col).alias("page_id"), F.col(url_col).cast("string").alias("url"), host.alias("host"), F.col(html_col).cast("string").alias("html"))
-    numbered = rows.select("host", F.xxhash64("page_id", "url").alias("number"), "html")
-    found = settle(templates(numbered), "templates")
-    # one row of paths and roles for each host; the paths of its template name the slots
-    slots = found.select("host", F.coalesce(F.to_json("roles"), F.lit("{}")).alias("roles"), F.to_json(F.flatten(F.transform("tokens", lambda t: F.transform(t["members"], lambda m: m["path"])))).alias("paths"))
+    found = settle(templates(rows), "templates")
+    slots = found.select("host", F.to_json(F.struct("slots", "texts")).alias("template"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import json
 
-        cache: dict[str, dict] = {}
+        cache: dict[str | None, Template | None] = {None: None}
         for batch in batches:
             texts = []
-            for source, roles, paths in zip(batch.column(2), batch.column(3), batch.column(4), strict=True):
-                key = (roles.as_py() or "") + (paths.as_py() or "")
+            for source, template in zip(batch.column(2), batch.column(3), strict=True):
+                key = template.as_py()
                 if key not in cache:
                     if len(cache) > 1000:
                         cache.clear()
-                    cache[key] = {p: 0 for p in json.loads(paths.as_py() or "[]")} | json.loads(roles.as_py() or "{}")
+                        cache[None] = None
+                    cache[key] = Template(**json.loads(key))
                 texts.append(page_text(parse(source.as_py() or ""), cache[key]))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], names=["page_id", "url", "text", "n_chars"])
 
-    joined = rows.join(slots, "host", "left").select("page_id", "url", "html", "roles", "paths")
+    joined = rows.join(slots, "host", "left").select("page_id", "url", "html", "template")
     return joined.mapInArrow(run, "page_id long, url string, text string, n_chars long")
 
 

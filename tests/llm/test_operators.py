@@ -188,6 +188,16 @@ def test_extraction(spark):
     assert got[1].text == "T & t\n\nOne two\n\nThree four" and got[3].text == "" and got[4].text == "just text" and got[2].n_chars == len(got[2].text)
 
 
+def test_extraction_follows_the_template(spark):
+    """The host's own text goes from articles too; a wrapper's name does not drop the body."""
+    page = '<html><body><div class="widget page"><div class="top">Our paper</div><article><h1>Head {0}</h1><p>Word {0} of it</p><p class="x">Read us daily</p></article><div class="comments"><p>no {0}</p></div></div></body></html>'
+    rows = [(i, f"http://h/{i}", page.format(i)) for i in range(6)] + [(9, "http://h/9", page.format(5))]
+    rows += [(20 + i, f"http://one/{i}", page.format(1).replace("widget ", "")) for i in range(6)]  # one text only: no template
+    got = {r.page_id: r.text for r in extraction.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert all(got[i] == f"Head {min(i, 5)}\n\nWord {min(i, 5)} of it" for i in (0, 1, 2, 3, 4, 5, 9))
+    assert got[20] == "Head 1\n\nWord 1 of it\n\nRead us daily"
+
+
 def test_mixing(spark, docs):
     assert mixing.mix(docs).count() == len(ROWS) and mixing.mix(docs.limit(0)).count() == 0
     rows = [(i, "abc"[min(2, i % 7 // 2)]) for i in range(3000)]
