@@ -212,6 +212,42 @@ def test_mixing(spark, docs):
         assert all(abs(seen[x] - t * parts[x] / 1000) < 1 for x in seen)
 
 
+def test_mixing_keeps_to_the_target_weights(spark):
+    """Under one block from the weights themselves, however long the phase."""
+    from fractions import Fraction
+
+    many = [3205, *[113] * 19]
+    for blocks, weights in (([2000, 4000], [1, 2]), ([9, 99991], [0.0001, 0.9999]), ([3000, 5000, 40], [0.317, 0.683, 0.004]), (many, [(16 * n) ** 0.5 for n in many])):
+        rows = mixing.phases(blocks, weights, chunk=500)
+        at = {}
+        for r in rows:
+            for j in range(r["count"]):
+                at[r["base"] + j // r["parts"] * r["period"] + r["slots"][j % r["parts"]]] = (r["source"], r["phase"], r["first"] + j)
+        assert sorted(at) == list(range(sum(blocks)))
+        placed, phase, t = [0] * len(blocks), -1, 0
+        for slot in sorted(at):
+            source, number, block = at[slot]
+            if number != phase:
+                phase, t, seen = number, 0, [0] * len(blocks)
+                live = {r["source"] for r in rows if r["phase"] == phase}
+                total = sum(Fraction(str(weights[i])) for i in live)
+                share = {i: Fraction(str(weights[i])) / total for i in live}
+            assert block == placed[source]  # blocks of a source in order, none twice
+            placed[source] += 1
+            seen[source] += 1
+            t += 1
+            if len(blocks) < 4 or t % 7 == 0 or t > 500:
+                assert all(abs(seen[i] - t * share[i]) < 1 for i in live)
+    docs = spark.createDataFrame([(i, "abb"[i % 3]) for i in range(6000)], "doc_id long, source string")
+    for weights in ({"a": 1, "b": 2}, None):
+        got = mixing.mix(docs, weights, block_rows=1).where("phase = 0").collect()
+        share = 1 / 3 if weights else 1 / (1 + 2**0.5)
+        seen = 0
+        for t, r in enumerate(sorted(got, key=lambda r: r.slot), 1):
+            seen += r.source == "a"
+            assert abs(seen - t * share) < 1 and r.release <= r.slot < r.deadline
+
+
 def test_top_k_shard_against_definition():
     rng = np.random.default_rng(8)
     for n, d, scale in ((0, 3, 5), (5, 3, 5), (700, 8, 40), (700, 8, 10**6), (900, 4, 1)):
