@@ -3,8 +3,8 @@
 Every stage takes (spark, docs, sf_dir) and works on all documents it gets:
 language ID drops documents whose language is not found; near-dedup leaves one
 document of each group; secret scans replace secrets by a mark; mixing puts the
-documents into the order that brings sources to their target weights; packing
-places all of them into sequences.
+documents into the order that brings sources to their target weights and notes it in
+the columns of ORDER; packing places all of them into sequences numbered in that order.
 """
 
 from __future__ import annotations
@@ -16,6 +16,7 @@ from privnn.llm import language, mixing, packing, secrets, simhash
 from privnn.llm.common import settle
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
+ORDER = ("mix_slot", "mix_place")
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -38,11 +39,11 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str, rows_per_file
     unique = order.groupBy("_d").agg(F.min(F.struct("slot", "place")).alias("at"))  # repeated ids go where the first one goes
     placed = docs.join(unique.hint("merge"), F.col("doc_id").eqNullSafe(F.col("_d")), "left")  # grows with the data: never a broadcast
     part = F.floor(F.coalesce(F.col("at.slot"), F.lit(0)) * parts / slots).cast("int")
-    return placed.withColumn("_part", part).repartitionById(parts, "_part").sortWithinPartitions("at").select(*COLUMNS)
+    return placed.withColumn("_part", part).repartitionById(parts, "_part").sortWithinPartitions("at").select(*COLUMNS, F.col("at.slot").alias(ORDER[0]), F.col("at.place").alias(ORDER[1]))
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return packing.pack(docs)
+    return packing.pack(docs, order_cols=ORDER if set(ORDER) <= set(docs.columns) else ())
 
 
 STAGES = [("language_id", language_id), ("near_dedup", near_dedup), ("secret_scans", secret_scans), ("mixing", mix_sources), ("packing", pack)]

@@ -7,6 +7,12 @@ packed best fit, longest first, on the histogram itself. The plan has a size
 that depends on max_len alone; ranks within a length then give every piece its
 place without moving any text.
 
+Where the documents have an order (order_cols, such as a mixture's slot and place),
+it is cut into up to eight windows of at least window_rows pieces. Each window is
+planned by itself, and a plan's sequences are dealt to 64 rounds that take every
+length's pieces in order; then sequences are numbered by the mean place of their
+pieces, so sequence numbers follow the order of the documents.
+
 Defined results: a null or empty text is the end token alone; repeated rows are
 packed as often as they occur; a null doc_id is carried along; an empty table
 gives an empty result. Columns other than the id and the text are ignored.
@@ -58,8 +64,9 @@ def piece_starts(n: int, max_len: int) -> list[int]:
     return [0, *range(first, n, max_len)]
 
 
-def tokenized_pieces(docs: DataFrame, id_col: str, text_col: str, max_len: int, vocab_path: str, end_id: int) -> DataFrame:
-    """-> (doc_id, piece, start, length, ids_crc32)"""
+def tokenized_pieces(docs: DataFrame, id_col: str, text_col: str, max_len: int, vocab_path: str, end_id: int, order_cols: tuple[str, ...] = ()) -> DataFrame:
+    """-> (doc_id, piece, start, length, ids_crc32, _o0 .. for the order)"""
+    order = [f"_o{i}" for i in range(len(order_cols))]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zlib
@@ -67,16 +74,19 @@ def tokenized_pieces(docs: DataFrame, id_col: str, text_col: str, max_len: int,
         encode = _encoder(vocab_path).encode_to_numpy
         for batch in batches:
             rows: list[tuple] = []
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+            owners = []
+            for row, (doc_id, text) in enumerate(zip(batch.column(0).to_pylist(), batch.column(1), strict=True)):
                 ids = np.append(encode(text.as_py() or "", disallowed_special=()), end_id).astype("<u4")
                 starts = piece_starts(len(ids), max_len)
                 for k, (s, e) in enumerate(zip(starts, [*starts[1:], len(ids)], strict=True)):
                     rows.append((doc_id, k, s, e - s, zlib.crc32(ids[s:e])))
+                    owners.append(row)
             columns = zip(*rows, strict=True) if rows else [[]] * 5
             types = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()]
-            yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(columns, types, strict=True)], names=["doc_id", "piece", "start", "length", "ids_crc32"])
+            kept = [batch.column(i).take(pa.array(owners, pa.int64())) for i in range(2, 2 + len(order))]
+            yield pa.RecordBatch.from_arrays([*[pa.array(list(c), t) for c, t in zip(columns, types, strict=True)], *kept], names=["doc_id", "piece", "start", "length", "ids_crc32", *order])
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long")
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), *[F.col(c).cast("long").alias(o) for c, o in zip(order_cols, order, strict=True)]).mapInArrow(run, ", ".join(["doc_id long, piece int, start long, length long, ids_crc32 long", *[f"{o} long" for o in order]]))
 
 
 def full_patterns(max_len: int) -> np.ndarray:
@@ -161,44 +171,79 @@ def plan(hist: np.ndarray, max_len: int) -> list[tuple[tuple[int, ...], int]]:
     return chosen + best_fit(left, max_len)
 
 
-def _places(chosen: list[tuple[tuple[int, ...], int]], max_len: int) -> tuple[np.ndarray, ...]:
-    """Sorted by (length, first rank): keys, sequence of the first rank, offset."""
-    used, sequence, rows = np.zeros(max_len + 1, np.int64), 0, []
+def in_rounds(chosen: list[tuple[tuple[int, ...], int]], rounds: int) -> list[tuple[tuple[int, ...], int]]:
+    """The same patterns and counts, each pattern's share of every round in turn;
+    patterns of few sequences start at different rounds."""
+    counts = np.array([n for _, n in chosen], np.int64)
+    phase = (np.arange(len(chosen)) + 0.5) * 0.6180339887 % 1
+    ends = [np.floor(counts * b / rounds + phase).astype(np.int64) for b in range(rounds)] + [counts]
+    return [(chosen[k][0], int(n)) for a, b in zip(ends, ends[1:], strict=False) for k, n in enumerate(b - a) if n] if rounds > 1 else chosen
+
+
+def _places(chosen: list[tuple[tuple[int, ...], int]], max_len: int, window: int = 0, sequence: int = 0) -> tuple[list[tuple], int]:
+    """Rows (key of window, length and first rank; sequence of the first rank;
+    offset; first rank), and the next free sequence."""
+    used, rows = np.zeros(max_len + 1, np.int64), []
     for lengths, count in chosen:
         at = 0
         for v in lengths:
-            rows.append(((v << 44) | int(used[v]), sequence, at, int(used[v])))
+            rows.append((((window * (max_len + 1) + v) << 44) | int(used[v]), sequence, at, int(used[v])))
             used[v] += count
             at += v
         sequence += count
-    rows.sort()
-    return tuple(np.array(c, np.int64) for c in zip(*rows, strict=True)) if rows else (np.empty(0, np.int64),) * 4
-
-
-def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_len: int = 1024, vocab_path: str | None = None, end_id: int = 2, bucket_rows: int = 20_000) -> DataFrame:
-    """-> (doc_id, piece, start, length, ids_crc32, sequence_id, offset)"""
-    pieces = settle(tokenized_pieces(docs, id_col, text_col, max_len, vocab_path or default_vocab(), end_id).withColumn("_row", F.monotonically_increasing_id()), "pieces")
-    hist = np.zeros(max_len + 1, np.int64)
-    for r in pieces.groupBy("length").count().collect():  # at most max_len rows
-        hist[r[0]] = r[1]
-    keys, sequences, offsets, ranks = _places(plan(hist, max_len), max_len)
-    buckets = max(1, -(-int(hist.max()) // bucket_rows))
-    spread = pieces.withColumn("_bucket", F.pmod(F.xxhash64("_row"), F.lit(buckets)))
-    counts = spread.groupBy("length", "_bucket").count()
-    before = counts.select("length", "_bucket", (F.sum("count").over(Window.partitionBy("length").orderBy("_bucket")) - F.col("count")).alias("_before"))
+    return rows, sequence
+
+
+def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_len: int = 1024, vocab_path: str | None = None, end_id: int = 2, bucket_rows: int = 20_000, order_cols: tuple[str, ...] = (), window_rows: int = 20_000) -> DataFrame:
+    """-> (doc_id, piece, start, length, ids_crc32, sequence_id, offset). order_cols:
+    whole numbers; the first ones are spread evenly over the documents."""
+    pieces = settle(tokenized_pieces(docs, id_col, text_col, max_len, vocab_path or default_vocab(), end_id, order_cols).withColumn("_row", F.monotonically_increasing_id()), "pieces")
+    order = [f"_o{i}" for i in range(len(order_cols))]
+    windows, share = 1, F.lit(0.0)
+    if order:
+        low, high, n = pieces.agg(F.min("_o0"), F.max("_o0"), F.count("*")).first()
+        windows = min(8, max(1, n // window_rows))
+        share = F.coalesce((F.col("_o0") - (low or 0)) / ((high or 0) - (low or 0) + 1), F.lit(0.0))  # nulls first
+    split = pieces.withColumn("_window", F.floor(share * windows).cast("int"))
+    hists = np.zeros((windows, max_len + 1), np.int64)
+    for r in split.groupBy("_window", "length").count().collect():  # at most windows * max_len rows
+        hists[r[0], r[1]] = r[2]
+    places, sequence = [], 0
+    for w in range(windows):
+        rows, sequence = _places(in_rounds(plan(hists[w], max_len), 64 if order else 1), max_len, w, sequence)
+        places += rows
+    places.sort()
+    keys, sequences, offsets, ranks = (np.array(c, np.int64) for c in zip(*places, strict=True)) if places else (np.empty(0, np.int64),) * 4
+    buckets = max(1, -(-int(hists.max()) // bucket_rows))
+    spread = split.withColumn("_bucket", F.floor((share * windows - F.col("_window")) * buckets) if order else F.pmod(F.xxhash64("_row"), F.lit(buckets)))
+    by = ["_window", "length"]
+    counts = spread.groupBy(*by, "_bucket").count()
+    before = counts.select(*by, "_bucket", (F.sum("count").over(Window.partitionBy(*by).orderBy("_bucket")) - F.col("count")).alias("_before"))
     ranked = (
-        spread.withColumn("_rank", F.row_number().over(Window.partitionBy("length", "_bucket").orderBy("doc_id", "piece", "_row")) - 1)
-        .join(before, ["length", "_bucket"])
+        spread.withColumn("_rank", F.row_number().over(Window.partitionBy(*by, "_bucket").orderBy(*order, "doc_id", "piece", "_row")) - 1)
+        .join(before, [*by, "_bucket"])
         .withColumn("_rank", F.col("_rank") + F.col("_before"))
     )
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            length, rank = (batch.column(i).to_numpy(zero_copy_only=False).astype(np.int64) for i in (3, 5))
-            at = np.searchsorted(keys, (length << 44) | rank, side="right") - 1
-            yield pa.RecordBatch.from_arrays([*batch.columns[:5], pa.array(sequences[at] + rank - ranks[at]), pa.array(offsets[at])], names=[*batch.schema.names[:5], "sequence_id", "offset"])
-
-    return ranked.select("doc_id", "piece", "start", "length", "ids_crc32", "_rank").mapInArrow(place, "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")
+            length, rank, window = (batch.column(i).to_numpy(zero_copy_only=False).astype(np.int64) for i in (3, 5, 6))
+            at = np.searchsorted(keys, ((window * (max_len + 1) + length) << 44) | rank, side="right") - 1
+            yield pa.RecordBatch.from_arrays([*batch.columns[:5], pa.array(sequences[at] + rank - ranks[at]), pa.array(offsets[at]), *batch.columns[7:]], names=[*batch.schema.names[:5], "sequence_id", "offset", *batch.schema.names[7:]])
+
+    columns = "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long"
+    ranked = ranked.select("doc_id", "piece", "start", "length", "ids_crc32", "_rank", "_window", *([share.alias("_share")] if order else []))
+    placed = ranked.mapInArrow(place, columns + (", _share double" if order else ""))
+    return _numbered(settle(placed, "placed"), max(1, -(-sequence // bucket_rows))) if order else placed
+
+
+def _numbered(placed: DataFrame, buckets: int) -> DataFrame:
+    """placed with sequences numbered from 0 by the mean share (0 to 1) of their pieces."""
+    means = placed.groupBy("sequence_id").agg(F.avg("_share").alias("_at")).withColumn("_b", F.floor(F.col("_at") * buckets))
+    sizes = means.groupBy("_b").count()
+    before = sizes.select("_b", (F.sum("count").over(Window.orderBy("_b")) - F.col("count")).alias("_before"))  # one row a bucket
+    ranks = means.withColumn("_n", F.row_number().over(Window.partitionBy("_b").orderBy("_at", "sequence_id")) - 1).join(before, "_b").select("sequence_id", (F.col("_n") + F.col("_before")).alias("_number"))
+    return placed.join(ranks, "sequence_id").select("doc_id", "piece", "start", "length", "ids_crc32", F.col("_number").cast("long").alias("sequence_id"), "offset")
 
 
 def op10_best_fit_packing(spark, sf_dir: str) -> DataFrame:

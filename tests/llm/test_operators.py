@@ -248,6 +248,32 @@ def test_mixing_keeps_to_the_target_weights(spark):
             assert abs(seen - t * share) < 1 and r.release <= r.slot < r.deadline
 
 
+def test_pipeline_mixture_decides_sequences(spark):
+    """Sources follow the weights in prefixes of sequence_id; without mixing the rows differ."""
+    import corpus_pipeline
+
+    rng = np.random.default_rng(3)
+    rows = [(i, " ".join(["word"] * int(rng.integers(10, 60)) * 15), "en", "b" if i < 1600 else "a", 9) for i in range(2000)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    mixed = corpus_pipeline.mix_sources(spark, docs, "")
+    got = corpus_pipeline.pack(spark, mixed, "").collect()
+    slots = {r.doc_id: r.mix_slot for r in mixed.collect()}
+    assert len(got) == len(packing.pack(docs).collect()) and {(r.doc_id, r.sequence_id, r.offset) for r in got} != {(r.doc_id, r.sequence_id, r.offset) for r in packing.pack(docs).collect()}
+    first = [r.source for r in mixing.mix(docs).where("phase = 0").collect()]
+    pieces = sorted((r.sequence_id, r.offset, r.doc_id) for r in got)
+    for part in (len(first) // 3, 2 * len(first) // 3, len(first)):
+        seen = pieces[:part]
+        assert abs(sum(d >= 1600 for _, _, d in seen) / part - 1 / 3) < 0.05  # weights: square roots of 1600 and 400
+    places = [slots[d] for _, _, d in pieces]
+    assert np.corrcoef(np.arange(len(places)), places)[0, 1] > 0.95
+    by_window = packing.pack(mixed, order_cols=corpus_pipeline.ORDER, window_rows=300, bucket_rows=10).collect()
+    seqs = {}
+    for r in by_window:
+        seqs.setdefault(r.sequence_id, []).append((r.offset, r.length))
+    assert len(by_window) == 2000 and sorted(seqs) == list(range(len(seqs)))
+    assert all(o == sum(n for _, n in sorted(p)[:k]) for p in seqs.values() for k, (o, _) in enumerate(sorted(p))) and max(sum(n for _, n in p) for p in seqs.values()) <= 1024
+
+
 def test_top_k_shard_against_definition():
     rng = np.random.default_rng(8)
     for n, d, scale in ((0, 3, 5), (5, 3, 5), (700, 8, 40), (700, 8, 10**6), (900, 4, 1)):
