@@ -91,6 +91,12 @@ def _f(spark, sf_dir):
     return plans.private(spark, sf_dir, "part", "local", 16).query_hidden(fixtures.queries(spark, plans.box(d)).where("qid < 5")).select("qid", "pid", "dist2")
 
 
+@query("nn_private_hidden_all_part", nn_sql("part"))
+def _f(spark, sf_dir):
+    d = plans.cells(spark, sf_dir, "part")[2]
+    return plans.private(spark, sf_dir, "part", "local", 16).query_hidden(fixtures.queries(spark, plans.box(d))).select("qid", "pid", "dist2")
+
+
 @query("distinct_body_lengths", "SELECT CAST(1 AS BIGINT) AS distinct_lengths")
 def _f(spark, sf_dir):
     return store.length_advantage(plans.private(spark, sf_dir, "part", "local", 16).store).select("distinct_lengths")
@@ -361,6 +367,13 @@ def _f(spark, sf_dir):
     return nn.asof_join(left, right, "ts", "user_id", "last_id").select("eid", F.col("last_id_asof").alias("last_id"))
 
 
+@query("asof_join_events_all", "WITH p AS (SELECT user_id, ts, max(event_id) AS last_id FROM events WHERE event_type = 'purchase' GROUP BY user_id, ts) SELECT e.event_id AS eid, p.last_id FROM events e ASOF LEFT JOIN p ON e.user_id = p.user_id AND e.ts >= p.ts")
+def _f(spark, sf_dir):
+    e = table(spark, sf_dir, "events")
+    right = e.where("event_type = 'purchase'").groupBy("user_id", "ts").agg(F.max("event_id").alias("last_id"))
+    return nn.asof_join(e.select("user_id", "ts", F.col("event_id").alias("eid")), right, "ts", "user_id", "last_id").select("eid", F.col("last_id_asof").alias("last_id"))
+
+
 @query("global_rank_orders", "SELECT CAST(o_orderkey AS BIGINT) AS k, CAST(row_number() OVER (ORDER BY o_totalprice, o_orderkey) AS BIGINT) AS rank FROM orders")
 def _f(spark, sf_dir):
     return nn.global_rank(table(spark, sf_dir, "orders").select(F.col("o_orderkey").cast("long").alias("k"), "o_totalprice"), ["o_totalprice", "k"]).select("k", "rank")

@@ -130,3 +130,19 @@ def test_functions(spark):
 
     register(spark)
     assert spark.sql("SELECT * FROM privnn_grid_cells(0D, 9D, 0D, 4D, 5D)").count() == 2
+
+
+def test_whole_job_queries(spark):
+    """All events get an as-of row, and all queries a private answer."""
+    from privnn.queries import QUERIES
+
+    sf = "/root/testdata/sf0.001"
+    got = {r.eid: r.last_id for r in QUERIES["asof_join_events_all"](spark, sf).collect()}
+    events = spark.read.parquet(f"{sf}/events.parquet").select("event_id", "user_id", "ts", "event_type").collect()
+    bought: dict = {}
+    for e in events:
+        if e.event_type == "purchase":
+            bought.setdefault(e.user_id, []).append((e.ts, e.event_id))
+    assert got == {e.event_id: max((b for b in bought.get(e.user_id, []) if b[0] <= e.ts), default=(None, None))[1] for e in events}
+    hidden = sorted(map(tuple, QUERIES["nn_private_hidden_all_part"](spark, sf).collect()))
+    assert len(hidden) == 100 and hidden == sorted(map(tuple, QUERIES["nn_exact_part"](spark, sf).select("qid", "pid", "dist2").collect()))
