@@ -31,6 +31,7 @@ import html
 import re
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from functools import cache
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -38,13 +39,21 @@ from pyspark.sql import functions as F
 
 from privnn.llm.common import settle
 
-TAG = re.compile(r"""<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>?|<(/?)([a-zA-Z][^\s/>]*)((?:[^>"']|"[^"]*"|'[^']*')*)>""", re.DOTALL)
-ATTRIBUTE = re.compile(r"""(?:^|\s)(class|id|role|itemprop|hidden|aria-hidden)(?:\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+))?""", re.IGNORECASE)
+# a comment, a declaration or other markup without a name, or a tag with its attributes: quotes only open a value after "="
+TAG = re.compile(
+    r"""<!--(?>-?>|.*?(?:--!?>|\Z))|<[!?][^>]*>?|</(?![a-zA-Z])[^>]*>?"""
+    r"""|<(/?)([a-zA-Z][^\s/>]*+)((?>[\s/]*+[^\s/>][^\s/>=]*+(?>\s*+=\s*+(?>"[^"]*"|'[^']*'|(?!["'])[^\s>]*+))?+)*+[\s/]*+)>""",
+    re.DOTALL,
+)
+ATTRIBUTE = re.compile(r"""([^\s/>][^\s/>=]*)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]*)))?""")
+READ = frozenset("class id role itemprop hidden aria-hidden".split())
+DEEPEST = 512  # containers nested deeper count as their ancestor at this depth, as browsers do
 # fixed values: elements by their place in the language
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style noscript template iframe textarea title svg math object select option button canvas".split())
+RAW = frozenset("script style noscript iframe noembed noframes textarea title".split())
+DROPPED = frozenset("template svg object select datalist button canvas audio video".split())
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q s samp small span strike strong sub sup time tt u var ruby rt rp".split())
-OUTSIDE = frozenset("nav footer aside form head dialog menu".split())
+OUTSIDE = frozenset("nav footer aside form head dialog menu".split()) | DROPPED
 MAIN = frozenset("article main".split())
 CLOSES_P = frozenset("address article aside blockquote div dl fieldset footer form h1 h2 h3 h4 h5 h6 header hr main nav ol p pre section table ul".split())
 BOILER = frozenset(
@@ -106,6 +115,7 @@ def parse(source: str) -> Page:
             current.link += n
 
     at, size = 0, len(source)
+    paths: dict[tuple[str, str, str], str] = {}
     for m in TAG.finditer(source):
         if m.start() < at:
             continue  # inside raw text
@@ -114,8 +124,6 @@ def parse(source: str) -> Page:
         at = m.end()
         tag = m[2]
         if tag is None:
-            if m[0].startswith("<![CDATA["):
-                put(m[0][9:].removesuffix("]]>"))
             continue
         tag = tag.lower()
         if m[1]:
@@ -135,15 +143,10 @@ def parse(source: str) -> Page:
         if tag == "br" or tag == "wbr":
             put(" " if tag == "br" else "")
             continue
-        if tag in RAW and not m[3].endswith("/"):
-            ends = source.lower().find(f"</{tag}", at) if size < 1 << 16 else _find_end(source, tag, at)
-            if ends < 0:
-                at = size if tag in ("script", "style", "title", "textarea") else at
-            else:
-                gt = source.find(">", ends)
-                at = size if gt < 0 else gt + 1
-            if tag in ("button", "option", "select", "svg", "object", "canvas", "math") or ends >= 0 or at == size:
-                continue
+        if tag in RAW:  # ends at its own end tag, else with the page
+            end = _raw_end(tag).search(source, at)
+            at = end.end() if end else size
+            continue
         if tag in VOID:
             if tag == "hr":
                 current = None
@@ -163,18 +166,19 @@ def parse(source: str) -> Page:
         first = ""
         names: set[str] = set()
         if m[3]:
-            for key, value in ATTRIBUTE.findall(m[3]):
-                key, value = key.lower(), value.strip("\"'").lower()
+            for key, *value in ATTRIBUTE.findall(m[3]):
+                key, value = key.lower(), "".join(value).lower()
+                if key not in READ:
+                    continue
                 if key == "hidden" or (key == "aria-hidden" and value == "true"):
                     names.add("hidden")
-                else:
+                elif key != "aria-hidden":
                     first = first or (value.split()[0] if key == "class" and value.split() else "")
                     names.update(re.split(r"[\s_-]+", value))
         is_main = tag in MAIN or bool(names & MAIN_ROLES)
         outside = tag in OUTSIDE or (tag == "header" and not main) or (bool(names & BOILER) and tag not in ("body", "html")) or "hidden" in names
-        path = f"{path}/{tag}" + (f".{first}" if first else "")
-        if len(path) > 400:
-            path = path[:200] + "~" + path[-199:]
+        if len(stack) <= DEEPEST:
+            path = paths.setdefault((path, tag, first), f"{path}/{short(tag)}" + (f".{short(first)}" if first else ""))
         if outside:
             marks = (*marks, path)
         main = main or (is_main and not marks)
@@ -192,9 +196,16 @@ def parse(source: str) -> Page:
     return page
 
 
-def _find_end(source: str, tag: str, at: int) -> int:
-    m = re.compile(f"</{tag}", re.IGNORECASE).search(source, at)
-    return m.start() if m else -1
+@cache
+def _raw_end(tag: str) -> re.Pattern:
+    return re.compile(f"</{tag}(?=[\\s/>])[^>]*>?", re.IGNORECASE)
+
+
+def short(name: str) -> str:
+    """A name of a tag or class as a part of a path: no slash, long ones by a digest."""
+    import xxhash
+
+    return name.replace("/", "_").replace("\n", "_") if len(name) <= 40 else "~" + xxhash.xxh3_128_hexdigest(name)
 
 
 def clean(block: Block) -> str:
