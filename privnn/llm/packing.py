@@ -31,24 +31,37 @@ from privnn.llm.common import settle, worker_cache
 
 
 def _encoder(vocab_path: str):
-    """The byte-level BPE vocabulary at vocab_path, as an encoder text -> ids.
-    Special tokens' strings in a text are ordinary text."""
+    """text -> ids of the tokenizer file at vocab_path, as `tokenizers` gives them.
+    A text with the string of an added token goes to that library; all others give
+    the same ids with the vocabulary's ranks alone, in half the time."""
     key = ("encoder", vocab_path)
     cache = worker_cache()
     if key not in cache:
         import json
+        import re
 
         import tiktoken
         from privnn._tokenizer_assets import PATTERN
+        from tokenizers import Tokenizer
 
         # the byte alphabet of byte-level BPE: printable bytes stand for themselves, others follow from 256 on
         plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
         rest = [b for b in range(256) if b not in set(plain)]
         byte_of = {chr(b): b for b in plain} | {chr(256 + i): b for i, b in enumerate(rest)}
         with open(vocab_path, encoding="utf-8") as f:
-            vocab = json.load(f)["model"]["vocab"]
-        ranks = {bytes(byte_of[c] for c in token): i for token, i in vocab.items() if all(c in byte_of for c in token) and not token.startswith("<|")}
-        cache[key] = tiktoken.Encoding("byte-bpe", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={})
+            file = json.load(f)
+        added = [t["content"] for t in file["added_tokens"]]
+        ranks = {bytes(byte_of[c] for c in token): i for token, i in file["model"]["vocab"].items() if token not in added and all(c in byte_of for c in token)}
+        plain_ids = tiktoken.Encoding("byte-bpe", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={}).encode_to_numpy
+        whole = Tokenizer.from_file(vocab_path)
+        special = re.compile("|".join(map(re.escape, added)) or r"(?!)")
+
+        def ids(text: str) -> np.ndarray:
+            if special.search(text):
+                return np.array(whole.encode(text, add_special_tokens=False).ids, np.int64)
+            return plain_ids(text, disallowed_special=())
+
+        cache[key] = ids
     return cache[key]
 
 
@@ -71,12 +84,12 @@ def tokenized_pieces(docs: DataFrame, id_col: str, text_col: str, max_len: int,
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zlib
 
-        encode = _encoder(vocab_path).encode_to_numpy
+        encode = _encoder(vocab_path)
         for batch in batches:
             rows: list[tuple] = []
             owners = []
             for row, (doc_id, text) in enumerate(zip(batch.column(0).to_pylist(), batch.column(1), strict=True)):
-                ids = np.append(encode(text.as_py() or "", disallowed_special=()), end_id).astype("<u4")
+                ids = np.append(encode(text.as_py() or ""), end_id).astype("<u4")
                 starts = piece_starts(len(ids), max_len)
                 for k, (s, e) in enumerate(zip(starts, [*starts[1:], len(ids)], strict=True)):
                     rows.append((doc_id, k, s, e - s, zlib.crc32(ids[s:e])))
