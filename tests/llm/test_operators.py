@@ -78,19 +78,21 @@ def test_anchor_covering_finds_all_links(spark):
         assert part(got) == part(want)
 
 
-def test_packing(docs):
+def test_packing(spark, docs):
     from tokenizers import Tokenizer
 
     tk = Tokenizer.from_file(packing.default_vocab())
     got = packing.pack(docs, max_len=64).collect()
-    for doc_id, text in {(r[0], r[1]) for r in ROWS}:
+    hard = spark.createDataFrame([(1, "<|endoftext|> hi"), (2, "a<|endoftext|><|endoftext|>\u0085 \u00bd\u2167 's"), (3, "x" * 3000), (4, "\u4e2d\U0001f642 \x00\r\n")], "doc_id long, text string")
+    got += packing.pack(hard.withColumn("doc_id", hard.doc_id + 100), max_len=64).collect()
+    for doc_id, text in {(r[0], r[1]) for r in ROWS} | {(r.doc_id + 100, r.text) for r in hard.collect()}:
         ids = np.array([*tk.encode(text or "", add_special_tokens=False).ids, 2], "<u4")
         mine = sorted({(g.piece, g.start, g.length, g.ids_crc32) for g in got if g.doc_id == doc_id})
         assert sum(m[2] for m in mine) == len(ids)
         assert all(zlib.crc32(ids[s : s + n].tobytes()) == c for _, s, n, c in mine)
     seqs = {}
     for g in got:
-        seqs.setdefault(g.sequence_id, []).append((g.offset, g.length))
+        seqs.setdefault(((g.doc_id or 0) > 100, g.sequence_id), []).append((g.offset, g.length))
     for pieces in seqs.values():
         at = 0
         for o, n in sorted(pieces):
@@ -134,6 +136,20 @@ def test_quality(docs):
     assert quality.verdicts(quality.statistics(docs.limit(0))).count() == 0
 
 
+def test_quality_rejects_copies_that_make_up_a_third(spark):
+    """Identical junk of a third of a group does not hide itself; small groups lean on others."""
+    rng = np.random.default_rng(1)
+    rows = []
+    for i in range(1500):
+        junk, n = i % 3 == 0, int(60 * np.exp(rng.normal(1.2, 0.6))) + 50
+        made = (150, 750, 300, 20, 10, 40) if junk else (n, int(n * rng.normal(4.6, 0.2)), max(0, int(rng.normal(2, 2))), 0, 0, max(1, n // 12))
+        rows.append((i, "en", None if i % 50 == 1 else "a", *made, junk))
+    stats = spark.createDataFrame(rows, "doc_id long, lang string, source string, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, n_lines long, junk boolean")
+    got = quality.verdicts(stats).collect()
+    assert len(got) == 1500 and not any(r.kept for r in got if r.junk)
+    assert sum(r.kept for r in got if not r.junk) >= 990
+
+
 def test_language(docs):
     crf = language.train([(r[1], r[2]) for r in ROWS if r[1] and r[2]])
     got = {r.doc_id: r for r in language.predict(docs, crf).collect()}
@@ -188,6 +204,34 @@ def test_extraction(spark):
     assert got[1].text == "T & t\n\nOne two\n\nThree four" and got[3].text == "" and got[4].text == "just text" and got[2].n_chars == len(got[2].text)
 
 
+def test_extraction_reads_tags_as_browsers_do(spark):
+    texts = {
+        "<p>" + "\u0130" * 30 + "</p><script>..</script><p>Kept text one</p><p>two</p>": ["\u0130" * 30, "Kept text one", "two"],
+        "<p title=it's>one</p><p>two isn't</p><p>three</p>": ["one", "two isn't", "three"],
+        """<p title="a>b" x='c>d'/ y = z>one</p></3 x><p/>two<!-- a --!><!--> three <svg><text>no</text></svg> x < y <4 & a&amp;b <button>b</button>""": ["one", "two three", "x < y <4 & a&b"],
+        '<title>a<b></TITLE ><p>q</p><style>x</styles><p>no</p></style>z<p class="un>closed>text</p>': ["q", "z", "closed>text"],
+        "<div>" * 700 + "deep" + "</div>" * 700 + "<p>after <a href=x": ["deep", "after"],
+        "one<br>two<hr>three<li>four<li>five": ["one two", "three", "four", "five"],
+    }
+    rows = [(i, None, h, "x", 1) for i, h in enumerate(texts)] * 2 + [(50, "http://h/", "<p>" + "word " * 200_000, "x", 1)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string, text string, host int")
+    got = extraction.extract(pages).collect()
+    assert len(got) == len(rows)
+    want = dict(enumerate(texts.values()))
+    assert all(r.text == "\n\n".join(want[r.page_id]) for r in got if r.page_id != 50)
+    assert [r.n_chars for r in got if r.page_id == 50] == [999_999]
+    assert extraction.extract(pages.limit(0)).count() == 0
+
+
+def test_extraction_without_the_template_differs(spark):
+    """Word lists alone keep the host's own line in articles and drop a body named like a widget."""
+    page = '<html><body><div class="widget"><article><h1>Head {0}</h1><p>Body of {0}</p><p class="x">Read us daily</p></article></div></body></html>'
+    alone = extraction.page_text(extraction.parse(page.format(1)), None)
+    rows = [(i, f"http://h/{i}", page.format(i)) for i in range(6)]
+    got = {r.page_id: r.text for r in extraction.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert alone == "" and got[1] == "Head 1\n\nBody of 1"
+
+
 def test_extraction_follows_the_template(spark):
     """The host's own text goes from articles too; a wrapper's name does not drop the body."""
     page = '<html><body><div class="widget page"><div class="top">Our paper</div><article><h1>Head {0}</h1><p>Word {0} of it</p><p class="x">Read us daily</p></article><div class="comments"><p>no {0}</p></div></div></body></html>'
