@@ -2,11 +2,10 @@
 
 from __future__ import annotations
 
-import math
-
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from privnn.operators import quadtree
 from privnn.util import settle
 
 
@@ -27,40 +26,14 @@ def exact_nn(points: DataFrame, queries: DataFrame, ties: str = "min", max_queri
     return pairs.join(F.broadcast(best.select("qid", F.col("b.dist2").alias("_d"))), "qid").where("b.dist2 = _d").select("qid", "b.pid", "b.dist2")
 
 
-def exact_nn_tiled(points: DataFrame, queries: DataFrame, per_tile: int = 16, max_levels: int = 40) -> DataFrame:
-    """The same for many queries: join on tiles around the query, accept a
-    neighbour that is nearer than anything outside those tiles can be, and look
-    again in tiles of twice the width for the rest. Coordinates may be fractional."""
-    box = points.agg(F.min("x"), F.max("x"), F.min("y"), F.max("y"), F.count("*")).first()
-    if not box[4]:
+def exact_nn_tiled(points: DataFrame, queries: DataFrame, per_tile: int = 64) -> DataFrame:
+    """The same for many queries: a quadtree over the points names, for every query,
+    the tiles that can hold its neighbour, and one join on tiles compares. No round
+    depends on how far neighbours are; coordinates may be fractional."""
+    tree, n = quadtree.plan(points, per_tile)
+    if not n:
         return queries.select("qid", F.lit(None).cast("long").alias("pid"), F.lit(None).cast("double").alias("dist2")).where("false")
-    extent = max(float(box[1] - box[0]), float(box[3] - box[2]), 1.0)
-    width = extent / max(1.0, math.sqrt(box[4] / per_tile))
-    left, out = queries.select("qid", "x", "y"), None
-    x0, y0 = float(box[0]), float(box[2])
-    tile = lambda c, o, w: F.floor((F.col(c) - F.lit(o)) / F.lit(w))
-    for _ in range(max_levels):
-        held = points.select("pid", "x", "y", tile("x", x0, width).alias("tx"), tile("y", y0, width).alias("ty"))
-        near = F.transform(F.sequence(F.lit(0), F.lit(8)), lambda i: F.struct((F.floor(i / 3) - 1).alias("dx"), (i % 3 - 1).alias("dy")))
-        asked = left.select("qid", F.col("x").alias("qx"), F.col("y").alias("qy"), tile("x", x0, width).alias("cx"), tile("y", y0, width).alias("cy")).withColumn("d", F.explode(near))
-        asked = asked.select("qid", "qx", "qy", "cx", "cy", (F.col("cx") + F.col("d.dx")).alias("tx"), (F.col("cy") + F.col("d.dy")).alias("ty"))
-        found = asked.join(held, ["tx", "ty"]).groupBy("qid").agg(F.min(F.struct(dist2(F.col("x"), F.col("y"), F.col("qx"), F.col("qy")).alias("dist2"), "pid")).alias("b"))
-        here = left.join(found, "qid", "left")
-        # nothing outside the three by three tiles is nearer than this
-        margin = F.lit(width) + F.least(
-            F.pmod(F.col("x") - x0, F.lit(width)), F.lit(width) - F.pmod(F.col("x") - x0, F.lit(width)), F.pmod(F.col("y") - y0, F.lit(width)), F.lit(width) - F.pmod(F.col("y") - y0, F.lit(width))
-        )
-        sure = F.col("b").isNotNull() & (F.sqrt(F.col("b.dist2").cast("double")) < margin * (1 - 1e-9)) if width < 2 * extent else F.col("b").isNotNull()
-        here = settle(here.withColumn("sure", F.coalesce(sure, F.lit(False))), "tiles")
-        done = here.where("sure").select("qid", "b.pid", "b.dist2")
-        out = done if out is None else out.unionByName(done)
-        left = here.where("not sure").select("qid", "x", "y")
-        if left.limit(1).isEmpty():
-            return out
-        far = left.agg(F.max(F.abs(F.col("x") - x0)), F.max(F.abs(F.col("y") - y0))).first()
-        extent = max(extent, float(far[0]), float(far[1]))
-        width *= 2
-    raise RuntimeError("queries left over")
+    return quadtree.nearest(quadtree.with_leaf(points, tree), tree, queries)
 
 
 def _sorted_parts(df: DataFrame, order: list[str], parts: int) -> DataFrame:

@@ -9,6 +9,7 @@ from __future__ import annotations
 import heapq
 import math
 from dataclasses import dataclass, field
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -101,14 +102,6 @@ def best_cut(lo: np.ndarray, hi: np.ndarray, a: float, b: float) -> tuple[int, i
     return int(worst[i]), int(both[i]), float(at[i])
 
 
-def _histogram_cut(counts: np.ndarray, ends: np.ndarray, a: float, b: float) -> tuple[int, int, float]:
-    """The same over equal bins; off by at most one bin's cells."""
-    left = np.cumsum(counts)[:-1]
-    right = ends.sum() - np.cumsum(ends)[:-1]
-    i = int(np.argmin(np.maximum(left, right)))
-    return int(max(left[i], right[i])), int(left[i] + right[i]), a + (i + 1) * (b - a) / len(counts)
-
-
 def _choose(found: dict[str, tuple | None]) -> tuple[str, float] | None:
     options = [(f[0], f[1], axis, f[2]) for axis, f in sorted(found.items()) if f]
     if not options:
@@ -117,12 +110,12 @@ def _choose(found: dict[str, tuple | None]) -> tuple[str, float] | None:
     return axis, at
 
 
-def score_cuts(held: DataFrame, rects: dict[int, tuple], sizes: dict[int, int], exact_rows: int = 500_000, bins: int = 4096) -> dict[int, tuple[str, float] | None]:
+def score_cuts(held: DataFrame, rects: dict[int, tuple], sizes: dict[int, int], task_rows: int = 500_000, bins: int = 4096) -> dict[int, tuple[str, float] | None]:
     """(rid, x_lo, x_hi, y_lo, y_hi) of the cells of some regions -> their best
-    cuts. A region of up to exact_rows cells is sorted in one task; larger ones
-    use bins, which combine before the shuffle."""
+    cuts, exact at any size: a region of up to task_rows cells is sorted in one task,
+    larger ones are narrowed down by counts of bins that combine before the shuffle."""
     out: dict[int, tuple[str, float] | None] = {}
-    small, large = [r for r in rects if sizes[r] <= exact_rows], [r for r in rects if sizes[r] > exact_rows]
+    small, large = [r for r in rects if sizes[r] <= task_rows], [r for r in rects if sizes[r] > task_rows]
     if small:
 
         def run(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -134,17 +127,68 @@ def score_cuts(held: DataFrame, rects: dict[int, tuple], sizes: dict[int, int],
         some = held.where(F.col("rid").isin(small)).select("rid", "x_lo", "x_hi", "y_lo", "y_hi")
         for r in some.groupBy("rid").applyInPandas(run, "rid int, axis string, at double").collect():  # a row for each region
             out[r[0]] = (r[1], r[2]) if r[1] else None
-    for r in large:
-        x0, x1, y0, y1 = rects[r]
-        found = {}
-        for axis, a, b in (("x", x0, x1), ("y", y0, y1)):
-            place = lambda c, a=a, b=b: F.greatest(F.lit(0), F.least(F.lit(bins - 1), F.floor((F.col(c) - a) / (b - a) * bins).cast("int")))
-            both = held.where(F.col("rid") == r).select(F.explode(F.array(F.struct(place(f"{axis}_lo").alias("bin"), F.lit(0).alias("end")), F.struct(place(f"{axis}_hi").alias("bin"), F.lit(1).alias("end")))).alias("e")).groupBy("e.bin", "e.end").count().collect()
-            counts = np.zeros((2, bins), np.int64)
-            for bin_, end, n in both:
-                counts[end, bin_] = n
-            found[axis] = _histogram_cut(counts[0], counts[1], a, b)
-        out[r] = _choose(found)
+    if large:
+        found = _narrowed(held, {(r, axis): rects[r][2 * i : 2 * i + 2] for r in large for i, axis in enumerate("xy")}, task_rows, bins)
+        out |= {r: _choose({axis: found[r, axis] for axis in "xy"}) for r in large}
+    return out
+
+
+def _narrowed(held: DataFrame, ranges: dict[tuple[int, str], tuple[float, float]], task_rows: int, bins: int) -> dict[tuple[int, str], tuple | None]:
+    """The best cuts of many regions and axes at once. Counts of starts and ends in
+    equal bins bound the score of every cut in a bin; only bins that may hold the
+    best one are looked at again, until so few ends of extents are left that their
+    values with their counts fit the driver."""
+    spark = held.sparkSession
+    out: dict[tuple[int, str], tuple | None] = {}
+    wide = {k: (float(a), float(b)) for k, (a, b) in ranges.items()}
+    regions = sorted({r for r, _ in ranges})
+    ends = F.array(*[F.struct(F.lit(axis).alias("axis"), F.lit(e).alias("end"), F.col(f"{axis}_{side}").alias("v")) for axis in "xy" for e, side in enumerate(("lo", "hi"))])
+    each = held.where(F.col("rid").isin(regions)).select("rid", F.inline(ends))
+    while wide:
+        table = F.broadcast(spark.createDataFrame([(r, axis, a, b) for (r, axis), (a, b) in wide.items()], "rid int, axis string, a double, b double"))  # two rows a region
+        place = F.when(F.col("v") <= F.col("a"), -1).when(F.col("v") >= F.col("b"), bins).otherwise(F.least(F.lit(bins - 1), F.floor((F.col("v") - F.col("a")) / (F.col("b") - F.col("a")) * bins)).cast("int"))
+        counts = {k: np.zeros((2, bins + 2), np.int64) for k in wide}
+        low = {k: np.full(bins + 2, np.inf) for k in wide}
+        high = {k: np.full(bins + 2, -np.inf) for k in wide}
+        for r in each.join(table, ["rid", "axis"]).groupBy("rid", "axis", place.alias("bin"), "end").agg(F.count("*").alias("n"), F.min("v").alias("lo"), F.max("v").alias("hi")).collect():  # bins rows a region and axis
+            k = (r.rid, r.axis)
+            counts[k][r.end, r.bin + 1] += r.n
+            low[k][r.bin + 1], high[k][r.bin + 1] = min(low[k][r.bin + 1], r.lo), max(high[k][r.bin + 1], r.hi)
+        last = {}
+        for k, (a, b) in wide.items():
+            n, inner = counts[k], slice(1, bins + 1)
+            before, behind = n[0].cumsum(), n[1].sum() - n[1].cumsum()
+            # a cut in bin i has before[i - 1] .. before[i] starts on its left and behind[i] .. behind[i - 1] ends on its right
+            least, most = (before[:-2], behind[1:-1]), (before[1:-1], behind[:-2])
+            filled = n[:, inner].sum(0) > 0
+            if not filled.any():
+                out[k] = None
+                continue
+            lower = np.stack([np.maximum(*least), least[0] + least[1]], 1)
+            upper = np.stack([np.maximum(*most), most[0] + most[1]], 1)[filled]
+            best = min(map(tuple, upper.tolist()))
+            may = filled & ((lower[:, 0] < best[0]) | ((lower[:, 0] == best[0]) & (lower[:, 1] <= best[1])))
+            i, j = np.flatnonzero(may)[[0, -1]]
+            inside = int(n[:, 1 + i : 2 + j].sum())
+            lo, hi = float(low[k][1 + i : 2 + j].min()), float(high[k][1 + i : 2 + j].max())
+            now = (float(np.nextafter(lo, -np.inf)), float(np.nextafter(hi, np.inf)))
+            last[k] = (*now, inside, lo == hi or inside <= task_rows or (i == 0 and j == bins - 1 and now[1] - now[0] >= b - a))
+        ready = {k: v for k, v in last.items() if v[3]}
+        if ready:
+            table = F.broadcast(spark.createDataFrame([(r, axis, v[0], v[1]) for (r, axis), v in ready.items()], "rid int, axis string, a double, b double"))
+            spot = F.when(F.col("v") <= F.col("a"), F.col("a")).when(F.col("v") >= F.col("b"), F.col("b")).otherwise(F.col("v"))
+            values: dict[tuple[int, str], list] = {k: [] for k in ready}
+            for r in each.join(table, ["rid", "axis"]).groupBy("rid", "axis", spot.alias("v")).agg(F.sum(1 - F.col("end")).alias("starts"), F.sum("end").alias("ends")).collect():  # distinct values of narrow ranges
+                values[r.rid, r.axis].append((r.v, r.starts, r.ends))
+            for k, rows in values.items():
+                a, b = ranges[k]
+                v, starts, stops = (np.array(c) for c in zip(*sorted(rows), strict=True))
+                left, right = starts.cumsum() - starts, stops.sum() - stops.cumsum()
+                ok = np.flatnonzero((v > max(a, ready[k][0])) & (v < min(b, ready[k][1])))
+                worst, both = np.maximum(left, right), left + right
+                i = min(ok, key=lambda i: (worst[i], both[i], abs(v[i] - (a + b) / 2), v[i]), default=None)
+                out[k] = None if i is None else (int(worst[i]), int(both[i]), float(v[i]))
+        wide = {k: (v[0], v[1]) for k, v in last.items() if not v[3]}
     return out
 
 
@@ -196,7 +240,7 @@ def _sizes(held: DataFrame) -> dict[int, int]:
     return {r[0]: r[1] for r in held.groupBy("rid").count().collect()}  # a row for each region
 
 
-def local_cut(cells: DataFrame, domain: Domain, k: int, batched: bool = True, exact_rows: int = 500_000) -> Partition:
+def local_cut(cells: DataFrame, domain: Domain, k: int, batched: bool = True, task_rows: int = 500_000) -> Partition:
     """Cut the region with the most cells by a segment inside it, k - 1 times.
 
     The best cut of a region depends on its own cells alone, so batched mode cuts
@@ -224,7 +268,7 @@ def local_cut(cells: DataFrame, domain: Domain, k: int, batched: bool = True, ex
             ahead = sorted((r for r in leaves if r not in kids and r not in frozen), key=lambda r: (-sizes[r], r))
             need = ahead[: max(1, k - len(leaves))]
         rounds += 1
-        found = score_cuts(held, {r: rects[r] for r in need}, sizes, exact_rows)
+        found = score_cuts(held, {r: rects[r] for r in need}, sizes, task_rows)
         cuts = {}
         for r in need:
             if not found.get(r):
@@ -255,19 +299,26 @@ def local_cut(cells: DataFrame, domain: Domain, k: int, batched: bool = True, ex
     return Partition(_regions(spark, [rects[r] for r in order]), member, len(order), len(order) - 1, rounds, [rects[r] for r in order])
 
 
-def spanning_cut(cells: DataFrame, domain: Domain, k: int, merge: bool = True, exact_rows: int = 500_000) -> Partition:
+def spanning_cut(cells: DataFrame, domain: Domain, k: int, merge: bool = True, task_rows: int = 500_000) -> Partition:
     """Cut by lines through the whole space, each the best one for the region with
     the most cells, until there are k regions; then merge neighbours back to k
-    without a larger largest region."""
-    held = settle(_start(cells), "grid")
+    without a larger largest region. A line reads and writes the rows of the regions
+    it crosses only; the others stay in the files they are in."""
+    spark = cells.sparkSession
     rects, number, lines, frozen = {0: domain.box}, 1, 0, set()
-    sizes = _sizes(held) or {0: 0}
+    pieces: list[tuple[DataFrame, set[int]]] = [(settle(_start(cells), "grid"), {0})]  # rows, and the regions they still stand for
+    sizes = {0: 0} | _sizes(pieces[0][0])
+
+    def rows_of(wanted: set[int]) -> DataFrame:
+        some = [rows.where(F.col("rid").isin(sorted(live & wanted))) for rows, live in pieces if live & wanted]
+        return reduce(DataFrame.unionByName, some)
+
     while len(rects) < k:
         free = [r for r in rects if r not in frozen]
         if not free:
             break
-        worst = max(free, key=lambda r: (sizes.get(r, 0), -r))
-        found = score_cuts(held, {worst: rects[worst]}, sizes, exact_rows).get(worst)
+        worst = max(free, key=lambda r: (sizes[r], -r))
+        found = score_cuts(rows_of({worst}), {worst: rects[worst]}, sizes, task_rows).get(worst)
         if not found:
             frozen.add(worst)
             continue
@@ -280,52 +331,56 @@ def spanning_cut(cells: DataFrame, domain: Domain, k: int, merge: bool = True, e
                 number += 2
         for r, (_, _, a, b) in cuts.items():
             rects[a], rects[b] = _children(rects.pop(r), axis, at)
-        held = settle(split_rows(held, cuts), "grid")
-        sizes = {r: _s for r, _s in _sizes(held).items()}
+        changed = settle(split_rows(rows_of(set(cuts)), cuts), "grid")
+        made = {c for cut in cuts.values() for c in cut[2:]}
+        pieces = [(rows, live - set(cuts)) for rows, live in pieces if live - set(cuts)] + [(changed, made)]
+        sizes |= dict.fromkeys(made, 0) | _sizes(changed)
         lines += 1
-    member = settle(held.select("rid", "site_id"), "membership")
+    member = settle(rows_of(set(rects)).select("rid", "site_id"), "membership")
     if merge and len(rects) > k:
         member, rects = merge_regions(member, rects, k)
     order = sorted(rects)
-    spark = cells.sparkSession
     names = spark.createDataFrame([(r, i) for i, r in enumerate(order)], "rid int, new int")
     return Partition(_regions(spark, [rects[r] for r in order]), settle(member.join(F.broadcast(names), "rid").select(F.col("new").alias("rid"), "site_id"), "membership"), len(order), lines, lines, [rects[r] for r in order])
 
 
 def merge_regions(member: DataFrame, rects: dict[int, tuple], k: int) -> tuple[DataFrame, dict[int, tuple]]:
-    """Join neighbours whose union is a rectangle, smallest union first, while
-    there are more than k and the largest size stays. Unions are counted by one
-    self-join on sites over neighbouring regions."""
+    """Join neighbours whose union is a rectangle, smallest unions first, while there
+    are more than k and the largest size stays. A round counts all unions by one
+    self-join on sites over neighbouring regions and makes as many of them as do not
+    touch each other, so rounds grow with the logarithm of the merges."""
     rects = dict(rects)
     spark = member.sparkSession
     owner = {r: r for r in rects}
-    sizes = _sizes(member)
-    cap = max(sizes.values(), default=0)
-
-    def whole(a: tuple, b: tuple) -> tuple | None:
-        if a[2:] == b[2:] and (a[1] == b[0] or b[1] == a[0]):
-            return (min(a[0], b[0]), max(a[1], b[1]), a[2], a[3])
-        if a[:2] == b[:2] and (a[3] == b[2] or b[3] == a[2]):
-            return (a[0], a[1], min(a[2], b[2]), max(a[3], b[3]))
-        return None
+    cap = max(_sizes(member).values(), default=0)
 
-    while len(rects) > k:
+    def near() -> dict[tuple[int, int], tuple]:
+        """Pairs that share a whole side, with their unions."""
+        by_low = {("x", z[0], z[2], z[3]): r for r, z in rects.items()} | {("y", z[2], z[0], z[1]): r for r, z in rects.items()}
+        found = {}
+        for a, z in rects.items():
+            for key, whole in ((("x", z[1], z[2], z[3]), lambda o, z=z: (z[0], o[1], z[2], z[3])), (("y", z[3], z[0], z[1]), lambda o, z=z: (z[0], z[1], z[2], o[3]))):
+                if (b := by_low.get(key)) is not None and b != a:
+                    found[min(a, b), max(a, b)] = whole(rects[b])
+        return found
+
+    while len(rects) > k and (pairs := near()):
         now = settle(member.join(F.broadcast(spark.createDataFrame(list(owner.items()), "rid int, o int")), "rid").select(F.col("o").alias("rid"), "site_id").distinct(), "merged")
-        sizes = _sizes(now)
-        ids = sorted(rects)
-        near = [(a, b) for i, a in enumerate(ids) for b in ids[i + 1 :] if whole(rects[a], rects[b])]
-        if not near:
-            break
-        pairs = spark.createDataFrame(near, "a int, b int")
-        common = now.join(F.broadcast(pairs), now.rid == pairs.a).select("a", "b", "site_id").join(now.select(F.col("rid").alias("b"), "site_id"), ["b", "site_id"]).groupBy("a", "b").count().collect()
-        shared = {(r[0], r[1]): r[2] for r in common}
-        best = min((sizes.get(a, 0) + sizes.get(b, 0) - shared.get((a, b), 0), a, b) for a, b in near)
-        if best[0] > cap:
+        sizes = dict.fromkeys(rects, 0) | _sizes(now)
+        table = F.broadcast(spark.createDataFrame(list(pairs), "a int, b int"))  # at most two a region
+        shared = {(r[0], r[1]): r[2] for r in now.join(table, now.rid == table.a).select("a", "b", "site_id").join(now.select(F.col("rid").alias("b"), "site_id"), ["b", "site_id"]).groupBy("a", "b").count().collect()}
+        used: set[int] = set()
+        for size, a, b in sorted((sizes[a] + sizes[b] - shared.get((a, b), 0), a, b) for a, b in pairs):
+            if size > cap or len(rects) == k:
+                break
+            if a in used or b in used:
+                continue
+            used |= {a, b}
+            rects[a] = pairs[a, b]
+            del rects[b]
+            owner = {r: a if o == b else o for r, o in owner.items()}
+        if not used:
             break
-        _, a, b = best
-        rects[a] = whole(rects[a], rects[b])
-        del rects[b]
-        owner = {r: a if o == b else o for r, o in owner.items()}
     out = member.join(F.broadcast(spark.createDataFrame(list(owner.items()), "rid int, o int")), "rid").select(F.col("o").alias("rid"), "site_id").distinct()
     return out, rects
 

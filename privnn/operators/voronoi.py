@@ -7,14 +7,15 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from privnn.operators import quadtree
 from privnn.operators.nn import exact_nn_tiled, neighbours
 from privnn.util import settle
 
-CELL = "site_id long, sx double, sy double, px array<double>, py array<double>"
+CELL = "site_id long, sx double, sy double, mult int, px array<double>, py array<double>, open array<boolean>"
 
 
 @dataclass(frozen=True)
@@ -72,92 +73,184 @@ def clip(px: np.ndarray, py: np.ndarray, a: float, b: float, c: float) -> tuple[
     return xs[keep], ys[keep]
 
 
-def cut_cell(px: np.ndarray, py: np.ndarray, dx: np.ndarray, dy: np.ndarray, stop: bool) -> tuple[np.ndarray, np.ndarray]:
-    """Clip by the bisectors towards neighbours at offsets dx, dy (coordinates
-    centred on the site), nearest first; with stop, end when no farther one can cut."""
-    d2 = dx * dx + dy * dy
-    for i in np.argsort(d2, kind="stable"):
-        if d2[i] <= 0:
-            continue
-        if stop and d2[i] > 4 * (px * px + py * py).max():
-            break
-        px, py = clip(px, py, dx[i], dy[i], d2[i] / 2)
-    return px, py
-
-
-def _tidy(px: np.ndarray, py: np.ndarray, eps: float) -> tuple[np.ndarray, np.ndarray]:
-    """Without edges that are shorter than eps."""
-    keep = np.hypot(np.roll(px, -1) - px, np.roll(py, -1) - py) > eps
-    return (px[keep], py[keep]) if keep.sum() >= 3 else (px, py)
-
-
-def voronoi_2d(points: DataFrame, domain: Domain, per_tile: int = 24, max_rounds: int = 60) -> DataFrame:
+class Cells:
+    """Convex polygons around sites (centred on them), clipped all at once."""
+
+    def __init__(self, px: np.ndarray, py: np.ndarray, size: np.ndarray) -> None:
+        self.px, self.py, self.size = px, py, size
+
+    def reach2(self, rows: np.ndarray) -> np.ndarray:
+        """Squared distance of the farthest corner."""
+        at = np.arange(self.px.shape[1]) < self.size[rows, None]
+        return np.where(at, self.px[rows] ** 2 + self.py[rows] ** 2, 0).max(1)
+
+    def cut(self, rows: np.ndarray, dx: np.ndarray, dy: np.ndarray) -> None:
+        """Clip rows by the bisectors towards neighbours at offsets dx, dy."""
+        width = self.px.shape[1]
+        place = np.arange(width)
+        px, py, size = self.px[rows], self.py[rows], self.size[rows]
+        valid = place < size[:, None]
+        s = dx[:, None] * px + dy[:, None] * py - ((dx * dx + dy * dy) / 2)[:, None]
+        hit = ((s > 0) & valid).any(1)
+        if not hit.any():
+            return
+        rows, px, py, size, valid, s = rows[hit], px[hit], py[hit], size[hit], valid[hit], s[hit]
+        turn = np.where(place + 1 >= size[:, None], 0, place + 1)
+        nx, ny, ns = (np.take_along_axis(m, turn, 1) for m in (px, py, s))
+        inside = (s <= 0) & valid
+        cross = valid & (inside != (ns <= 0))
+        t = np.where(cross, s / np.where(cross, s - ns, 1), 0)
+        emitted = inside.astype(np.int64) + cross
+        ends = emitted.cumsum(1)
+        new = ends[:, -1]
+        if new.max() > width:
+            more = int(new.max()) + 8 - width
+            self.px, self.py = (np.pad(m, ((0, 0), (0, more))) for m in (self.px, self.py))
+        ox, oy = np.zeros((len(rows), self.px.shape[1])), np.zeros((len(rows), self.px.shape[1]))
+        start = ends - emitted
+        r, c = np.nonzero(inside)
+        ox[r, start[r, c]], oy[r, start[r, c]] = px[r, c], py[r, c]
+        r, c = np.nonzero(cross)
+        to = start[r, c] + inside[r, c]
+        ox[r, to], oy[r, to] = px[r, c] + t[r, c] * (nx[r, c] - px[r, c]), py[r, c] + t[r, c] * (ny[r, c] - py[r, c])
+        self.px[rows], self.py[rows], self.size[rows] = ox, oy, new
+
+    def flat(self, eps: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Corners of all polygons and their numbers, without edges shorter than eps."""
+        place = np.arange(self.px.shape[1])
+        valid = place < self.size[:, None]
+        turn = np.where(place + 1 >= self.size[:, None], 0, place + 1)
+        keep = valid & (np.hypot(np.take_along_axis(self.px, turn, 1) - self.px, np.take_along_axis(self.py, turn, 1) - self.py) > eps)
+        keep = np.where((keep.sum(1) >= 3)[:, None], keep, valid)
+        return self.px[keep], self.py[keep], keep.sum(1)
+
+
+def _lists(values: np.ndarray, sizes: np.ndarray, kind: pa.DataType) -> pa.Array:
+    return pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(sizes)].astype(np.int32)), pa.array(values, kind))
+
+
+def cells_of(x: np.ndarray, y: np.ndarray, own: np.ndarray, box: tuple[float, float, float, float], block: int = 512, close: int = 24) -> Cells:
+    """Cells of the own ones among the sites, clipped to the box: by the closest
+    sites first, until none that is left can cut, all cells of a block at once."""
+    mine = np.flatnonzero(own)
+    corners = np.array([box[0], box[1], box[1], box[0]]), np.array([box[2], box[2], box[3], box[3]])
+    px, py = (np.pad(c - v[mine, None], ((0, 0), (0, 12))) for c, v in zip(corners, (x, y), strict=True))
+    cells = Cells(px, py, np.full(len(mine), 4))
+    for a in range(0, len(mine), block):
+        some = mine[a : a + block]
+        dx, dy = x[None, :] - x[some, None], y[None, :] - y[some, None]
+        d2 = dx * dx + dy * dy
+        d2[np.arange(len(some)), some] = np.inf
+        live, seen, total = np.arange(len(some)), 0, d2.shape[1] - 1
+        while len(live) and seen < total:
+            upto = min(total, max(close, 3 * seen))
+            if upto < total:  # only the closest ones are sorted
+                near = np.argpartition(d2[live], upto - 1, axis=1)[:, :upto]
+            else:
+                near = np.broadcast_to(np.arange(d2.shape[1]), (len(live), d2.shape[1]))
+            near = np.take_along_axis(near, np.argsort(np.take_along_axis(d2[live], near, 1), axis=1, kind="stable"), 1)
+            active = np.arange(len(live))
+            for j in range(seen, upto):
+                rows, n = live[active], near[active, j]
+                here = d2[rows, n]
+                can = here <= 4 * cells.reach2(a + rows)
+                active = active[can]
+                if not len(active):
+                    break
+                rows, n = rows[can], n[can]
+                cells.cut(a + rows, dx[rows, n], dy[rows, n])
+            live, seen = live[active], upto
+    return cells
+
+
+def voronoi_2d(points: DataFrame, domain: Domain, per_tile: int = 800, max_rounds: int = 60) -> DataFrame:
     """(pid, x, y) -> (site_id, x, y, mult, poly, x_lo, x_hi, y_lo, y_hi), each
     polygon counter-clockwise and clipped to the domain.
 
-    Tiles clip against the sites of the tiles around; then every corner of a cell
-    must have the owner as a nearest site, else that nearer site cuts the cell
-    too, and only changed cells are looked at again. A convex superset of a cell
-    whose corners pass is the cell."""
-    s = settle(sites(points), "sites")
-    n = s.count()
+    Leaves of a balanced quadtree, half as wide again on each side, clip the cells of
+    their own sites. A corner is settled there if the circle around it through its
+    owner lies in that square: no site can be nearer. The other corners (few, along
+    wide gaps and the border) look for their nearest site through the tree; where
+    that is nearer than the owner, it cuts the cell too, and changed cells are looked
+    at again. A convex superset of a cell whose corners pass is the cell."""
+    spark = points.sparkSession
+    s = settle(sites(points).drop("pids"), "sites")
+    whole = s.schema["x"].dataType.simpleString()
     eps = 1e-9 * max(domain.x_hi - domain.x_lo, domain.y_hi - domain.y_lo)
-    # tiles follow the distribution: strips of equal counts, equal counts inside them
-    strips = max(1, round(math.sqrt(n / per_tile)))
-    xs = [domain.x_lo, *sorted(set(s.approxQuantile("x", [i / strips for i in range(1, strips)], 0.25 / strips))), domain.x_hi + 1] if strips > 1 else [domain.x_lo, domain.x_hi + 1]
-    edges = F.array(*[F.lit(float(v)) for v in xs[1:]])
-    strip = F.size(F.filter(edges, lambda e: e <= F.col("x")))
-    inside = s.withColumn("strip", strip)
-    per = inside.groupBy("strip").agg(F.percentile_approx("y", F.array(*[F.lit(i / strips) for i in range(1, max(2, strips))]), F.lit(20 * strips)).alias("ys"))
-    placed = inside.join(F.broadcast(per), "strip").withColumn("row", F.size(F.filter("ys", lambda e: e <= F.col("y")))).drop("ys")
-    placed = settle(placed.withColumn("tile", F.col("strip") * F.lit(strips + 2) + F.col("row")), "placed")
-    frames = placed.groupBy("tile", "strip", "row").agg(F.min("x").alias("ax"), F.max("x").alias("bx"), F.min("y").alias("ay"), F.max("y").alias("by"))
-    near = frames.alias("f").join(frames.select(F.col("tile").alias("t2"), F.col("strip").alias("s2"), F.col("ay").alias("ay2"), F.col("by").alias("by2")).alias("g"), F.expr("g.s2 between f.strip - 1 and f.strip + 1"))
-    # of the neighbouring strips, tiles whose range of y meets this one's, widened by its height
-    near = near.where("g.ay2 <= f.by + (f.by - f.ay) and g.by2 >= f.ay - (f.by - f.ay)").select(F.col("f.tile").alias("to"), F.col("t2").alias("tile")).unionByName(frames.select(F.col("tile").alias("to"), "tile")).distinct()
-    haloed = placed.select("tile", "site_id", "x", "y").join(near, "tile").withColumn("own", F.col("tile") == F.col("to"))
+    tree, _ = quadtree.plan(s, per_tile)
+    shared = spark.sparkContext.broadcast(tree)  # at most MAX_LEAVES leaves
     box = domain.box
 
-    def first(pdf: pd.DataFrame) -> pd.DataFrame:
-        x, y = pdf.x.to_numpy(float), pdf.y.to_numpy(float)
-        rows = []
-        for i in np.flatnonzero(pdf.own.to_numpy()):
-            cx, cy = x[i], y[i]
-            px = np.array([box[0], box[1], box[1], box[0]]) - cx
-            py = np.array([box[2], box[2], box[3], box[3]]) - cy
-            px, py = _tidy(*cut_cell(px, py, x - cx, y - cy, True), eps)
-            rows.append((int(pdf.site_id.iloc[i]), cx, cy, (px + cx).tolist(), (py + cy).tolist()))
-        return pd.DataFrame(rows, columns=["site_id", "sx", "sy", "px", "py"])
-
-    cells = settle(haloed.groupBy("to").applyInPandas(first, CELL), "cells")
+    def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if len(batch):
+                x, y = (batch.column(i).to_numpy(zero_copy_only=False).astype(float) for i in (1, 2))
+                own = shared.value.place(x, y)
+                row, tile = shared.value.around(x, y)
+                at = pa.array(row)
+                yield pa.RecordBatch.from_arrays([pa.array(tile), pa.array(own[row] == tile), batch.column(0).take(at), pa.array(x[row]), pa.array(y[row]), batch.column(3).take(at)], names=["tile", "own", "site_id", "x", "y", "mult"])
+
+    def made(ids: pa.Array, x: np.ndarray, y: np.ndarray, mult: pa.Array, cells: Cells, known: tuple | None) -> pa.RecordBatch:
+        px, py, size = cells.flat(eps)
+        owner = np.repeat(np.arange(len(x)), size)
+        px, py = px + x[owner], py + y[owner]
+        loose = np.ones(len(px), bool)
+        if known is not None:  # outside the points' box there is nothing to find
+            r = np.hypot(px - x[owner], py - y[owner])
+            b = shared.value.box
+            loose = (np.maximum(px - r, b[0]) < known[0]) | (np.minimum(px + r, b[1]) > known[1]) | (np.maximum(py - r, b[2]) < known[2]) | (np.minimum(py + r, b[3]) > known[3])
+        return pa.RecordBatch.from_arrays([ids, pa.array(x), pa.array(y), mult, _lists(px, size, pa.float64()), _lists(py, size, pa.float64()), _lists(loose, size, pa.bool_())], names=["site_id", "sx", "sy", "mult", "px", "py", "open"])
+
+    def first(table: pa.Table) -> pa.Table:
+        own, x, y = (table.column(c).to_numpy().astype(t) for c, t in (("own", bool), ("x", float), ("y", float)))
+        mine = table.filter(table.column("own")).combine_chunks()
+        take = lambda c: mine.column(c).combine_chunks() if mine.num_rows else pa.array([], mine.schema.field(c).type)
+        return pa.Table.from_batches([made(take("site_id"), x[own], y[own], take("mult"), cells_of(x, y, own, box), shared.value.rectangle(table.column("tile")[0].as_py()))])
+
+    def again(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Cells (px, py) and the sites (nx, ny) that cut them."""
+        for batch in batches:
+            if not len(batch):
+                continue
+            x, y = (batch.column(i).to_numpy(zero_copy_only=False) for i in (1, 2))
+
+            def padded(k: int, centre: np.ndarray, batch=batch) -> tuple[np.ndarray, np.ndarray]:
+                lists = batch.column(k)
+                size = np.diff(lists.offsets.to_numpy())
+                out = np.zeros((len(size), int(size.max(initial=0)) + 1))
+                out[np.arange(out.shape[1]) < size[:, None]] = lists.flatten().to_numpy(zero_copy_only=False)
+                return out - centre[:, None], size
+
+            (px, size), (py, _), (nx, n), (ny, _) = padded(4, x), padded(5, y), padded(6, x), padded(7, y)
+            cells = Cells(px, py, size)
+            for j in range(int(n.max(initial=0))):
+                rows = np.flatnonzero(n > j)
+                cells.cut(rows, nx[rows, j], ny[rows, j])
+            yield made(batch.column(0), x, y, batch.column(3), cells, None)
+
+    tiled = s.select("site_id", "x", "y", "mult").mapInArrow(spread, "tile long, own boolean, site_id long, x double, y double, mult int")
+    cells = settle(tiled.groupBy("tile").applyInArrow(first, CELL), "cells")
+    loose = F.exists("open", lambda v: v)
+    done, fresh = cells.where(~loose), cells.where(loose)
     located = s.select(F.col("site_id").alias("pid"), F.col("x").cast("double").alias("x"), F.col("y").cast("double").alias("y"))
-    done, fresh = None, cells
-
-    def again(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            rows = []
-            for r in pdf.itertuples(index=False):
-                px, py = np.array(r.px) - r.sx, np.array(r.py) - r.sy
-                px, py = _tidy(*cut_cell(px, py, np.array(r.nx) - r.sx, np.array(r.ny) - r.sy, False), eps)
-                rows.append((r.site_id, r.sx, r.sy, (px + r.sx).tolist(), (py + r.sy).tolist()))
-            yield pd.DataFrame(rows, columns=["site_id", "sx", "sy", "px", "py"])
-
+    small, _ = quadtree.plan(located, 64)  # a corner compares with few sites
+    placed = quadtree.with_leaf(located, small)
     for _ in range(max_rounds):
-        corners = settle(fresh.select("site_id", "sx", "sy", F.posexplode(F.arrays_zip("px", "py")).alias("k", "v")).select(F.monotonically_increasing_id().alias("qid"), "site_id", "sx", "sy", F.col("v.px").alias("x"), F.col("v.py").alias("y")), "corners")
-        nearest = exact_nn_tiled(located, corners.select("qid", "x", "y"))
+        corner = F.explode(F.filter(F.arrays_zip("px", "py", "open"), lambda v: v["open"])).alias("v")
+        corners = settle(fresh.select("site_id", "sx", "sy", corner).select(F.monotonically_increasing_id().alias("qid"), "site_id", "sx", "sy", F.col("v.px").alias("x"), F.col("v.py").alias("y")), "corners")
+        near = quadtree.nearest(placed, small, corners.select("qid", "x", "y"))
         own = F.sqrt((F.col("x") - F.col("sx")) ** 2 + (F.col("y") - F.col("sy")) ** 2)
-        bad = corners.join(nearest, "qid").where((F.sqrt("dist2") < own - 4 * eps) & (F.col("pid") != F.col("site_id")))
-        cuts = settle(bad.select("site_id", "pid").distinct().join(located, "pid").groupBy("site_id").agg(F.collect_list("x").alias("nx"), F.collect_list("y").alias("ny")), "cuts")
-        good = fresh.join(cuts.select("site_id"), "site_id", "left_anti")
-        done = good if done is None else done.unionByName(good)
+        bad = corners.join(near, "qid").where((F.sqrt("dist2") < own - 4 * eps) & (F.col("pid") != F.col("site_id"))).select("site_id", "pid").distinct()
+        cuts = settle(bad.join(placed.select("pid", "x", "y"), "pid").groupBy("site_id").agg(F.collect_list("x").alias("nx"), F.collect_list("y").alias("ny")), "cuts")
+        done = done.unionByName(fresh.join(cuts.select("site_id"), "site_id", "left_anti"))
         if cuts.limit(1).isEmpty():
             break
-        fresh = settle(fresh.join(cuts, "site_id").mapInPandas(again, CELL), "cells")
+        cut = fresh.join(cuts, "site_id").select("site_id", "sx", "sy", "mult", "px", "py", "nx", "ny")
+        fresh = settle(cut.mapInArrow(again, CELL), "cells")
     else:
         raise RuntimeError("cells did not pass their certificate")
     poly = F.zip_with("px", "py", lambda x, y: F.struct(x.alias("x"), y.alias("y")))
-    out = done.select("site_id", poly.alias("poly")).join(s.select("site_id", "x", "y", "mult"), "site_id")
-    return settle(out.select("site_id", "x", "y", "mult", "poly", *extents()), "voronoi")
+    return settle(done.select("site_id", F.col("sx").cast(whole).alias("x"), F.col("sy").cast(whole).alias("y"), "mult", poly.alias("poly")).select("site_id", "x", "y", "mult", "poly", *extents()), "voronoi")
 
 
 def extents(column: str = "poly") -> list:

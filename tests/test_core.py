@@ -48,6 +48,48 @@ def test_best_cut_against_all_lines():
     assert worst == score(at) == min(score(x) for x in np.arange(1, 100, 0.25))
 
 
+@pytest.mark.parametrize("bins", [4, 64])
+def test_narrowed_cuts_are_the_sorted_ones(spark, part, bins):
+    """Scoring without a sort finds the same cut, ties included."""
+    _, _, d, c = part
+    held = partition._start(c)
+    plain = partition.score_cuts(held, {0: d.box}, {0: 200})
+    assert plain == partition.score_cuts(held, {0: d.box}, {0: 200}, task_rows=20, bins=bins)
+    rng = np.random.default_rng(bins)
+    for step in (1, 7, 40):
+        lo = rng.integers(0, 90 // step, 300) * float(step)
+        hi = lo + rng.integers(1, 15, 300)
+        rows = spark.createDataFrame([(3, *map(float, r)) for r in zip(lo, hi, hi - lo, hi, strict=True)], "rid int, x_lo double, x_hi double, y_lo double, y_hi double")
+        want = partition._choose({"x": partition.best_cut(lo, hi, 0, 100), "y": partition.best_cut(hi - lo, hi, 0, 100)})
+        assert partition.score_cuts(rows, {3: (0.0, 100.0, 0.0, 100.0)}, {3: 300}, task_rows=10, bins=bins)[3] == want
+
+
+def test_nearest_through_the_tree(spark):
+    """Skewed, repeated and far points; queries far outside."""
+    rng = np.random.default_rng(4)
+    xy = np.r_[rng.integers(0, 10**9, (300, 2)), 5 * 10**8 + rng.integers(0, 50, (600, 2)), np.c_[np.arange(300) * 3, np.full(300, 7)]]
+    p = spark.createDataFrame([(i, int(x), int(y)) for i, (x, y) in enumerate(xy)], "pid long, x long, y long")
+    qs = np.r_[rng.integers(-(10**9), 2 * 10**9, (100, 2)), xy[rng.integers(0, len(xy), 50)]]
+    q = spark.createDataFrame([(i, int(x), int(y)) for i, (x, y) in enumerate(qs)], "qid long, x long, y long")
+    got = {r.qid: (r.dist2, r.pid) for r in nn.exact_nn_tiled(p, q, per_tile=8).collect()}
+    for i, z in enumerate(qs):
+        d = [(int(a), k) for k, a in enumerate(((xy - z) ** 2).sum(1))]
+        assert got[i] == min(d)
+    assert nn.exact_nn_tiled(p.limit(0), q).count() == 0
+
+
+def test_cells_of_skewed_points(spark):
+    rng = np.random.default_rng(6)
+    xy = np.r_[rng.integers(0, 10**8, (150, 2)), 5 * 10**7 + rng.integers(0, 60, (500, 2)), np.c_[np.arange(200) * 1000, np.full(200, 9)]]
+    for some in (xy, xy[:1], xy[:2], xy[-200:]):
+        p = spark.createDataFrame([(i, int(x), int(y)) for i, (x, y) in enumerate(some)], "pid long, x long, y long")
+        d = voronoi.domain_of(p)
+        c = voronoi.voronoi_2d(p, d, per_tile=40)
+        assert c.count() == voronoi.sites(p).count()
+        assert abs(c.agg(F.sum(voronoi.area())).first()[0] / d.area - 1) < 1e-6
+        assert voronoi.certificate_violations(c, p, 1.0).count() == 0
+
+
 def test_tampered_elements_are_noticed(spark, part):
     p, s, d, c = part
     e = store.PrivateNN(partition.local_cut(c, d, 4), s, domain=d)
