@@ -12,8 +12,9 @@ slots among the others. No document is dropped or repeated.
 Weights are read as the decimals they are written as. If they have a short period
 (their smallest whole ratios sum to at most 100 periods), it is scheduled once and
 slots of all blocks follow by arithmetic; otherwise, as with powers of document
-counts, the driver lays out the phase, three numbers for each block. Defined
-results: a null source is a source of its own; null and repeated ids are placed as
+counts, the driver lays out the phase, three numbers for each block. The driver holds
+a row for each source and phase, and blocks grow so that there are at most max_blocks
+of them (block_rows documents each in smaller tables). Defined results: a null source is a source of its own; null and repeated ids are placed as
 often as they occur; an empty table gives an empty result; weights must be
 positive, and sources without a weight get the smallest one given. Other columns
 are ignored.
@@ -30,8 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-MAX_SOURCES = 1000
-
+from privnn.llm.common import settle
 
 def whole_parts(weights: list[float], period: int) -> list[int]:
     """Positive whole numbers that sum to the period, nearest to the weights
@@ -114,14 +114,15 @@ def phases(blocks: list[int], weights: list, period: int = 1000, chunk: int = 40
 PLAN = pa.schema([(c, pa.int64()) for c in ("source", "phase", "first", "count", "base", "parts", "period")] + [(c, pa.list_(pa.int64())) for c in ("slots", "releases", "deadlines")])
 
 
-def mix(docs: DataFrame, weights: dict | None = None, alpha: float = 0.5, source_col: str = "source", id_col: str = "doc_id", block_rows: int = 16, period: int = 1000, bucket_rows: int = 2000) -> DataFrame:
+def mix(docs: DataFrame, weights: dict | None = None, alpha: float = 0.5, source_col: str = "source", id_col: str = "doc_id", block_rows: int = 16, period: int = 1000, bucket_rows: int = 2000, max_blocks: int = 4_000_000) -> DataFrame:
     """-> the id and source columns and slot, place (within the block), phase, block, release
     and deadline (slots of the phase). weights: source -> positive number; without
     it each source weighs its number of documents to the power alpha."""
     spark = docs.sparkSession
-    counts = sorted(((r[0], r[1]) for r in docs.groupBy(source_col).count().limit(MAX_SOURCES + 1).collect()), key=lambda x: (x[0] is not None, str(x[0])))
-    if len(counts) > MAX_SOURCES:
-        raise ValueError(f"over {MAX_SOURCES} sources")
+    # a number for each row, so that null and repeated ids of a source spread too
+    rows = settle(docs.select(F.col(id_col).alias("_i"), F.col(source_col).alias("_src")).withColumn("_u", F.monotonically_increasing_id()), "rows")
+    counts = sorted(((r[0], r[1]) for r in rows.groupBy("_src").count().collect()), key=lambda x: (x[0] is not None, str(x[0])))  # one row a source
+    block_rows = max(block_rows, -(-sum(n for _, n in counts) // max_blocks))
     if weights is not None and (not weights or min(weights.values()) <= 0):
         raise ValueError("weights must be positive")
     of = [n**alpha if weights is None else weights.get(s, min(weights.values())) for s, n in counts]
@@ -131,11 +132,9 @@ def mix(docs: DataFrame, weights: dict | None = None, alpha: float = 0.5, source
     sources = inline(names, "n:int,s:string")
     planned = spark.createDataFrame(pa.Table.from_pylist(plan, PLAN))
     buckets = max(1, -(-max((n for _, n in counts), default=1) // bucket_rows))
-    # hashes of the id and of the row's place spread repeated ids as well
-    rows = docs.select(F.col(id_col).alias("_i"), F.col(source_col).alias("_src"))
-    keyed = rows.join(F.broadcast(sources), F.col("_src").cast("string").eqNullSafe(F.col("s"))).drop("s").withColumn("_b", F.pmod(F.xxhash64("_i"), F.lit(buckets)))
+    keyed = rows.join(F.broadcast(sources) if len(names) <= 100_000 else sources, F.col("_src").cast("string").eqNullSafe(F.col("s"))).drop("s").withColumn("_b", F.pmod(F.xxhash64("_i", "_u"), F.lit(buckets)))
     before = keyed.groupBy("n", "_b").count().select("n", "_b", (F.sum("count").over(Window.partitionBy("n").orderBy("_b")) - F.col("count")).alias("_before"))
-    ranked = keyed.withColumn("_k", F.row_number().over(Window.partitionBy("n", "_b").orderBy("_i")) - 1).join(before, ["n", "_b"]).withColumn("_k", F.col("_k") + F.col("_before"))
+    ranked = keyed.withColumn("_k", F.row_number().over(Window.partitionBy("n", "_b").orderBy("_i", "_u")) - 1).join(before, ["n", "_b"]).withColumn("_k", F.col("_k") + F.col("_before"))
     block = F.floor(F.col("_k") / block_rows)
     at = lambda c: F.col("base") + F.expr("j div parts") * F.col("period") + F.get(c, (F.col("j") % F.col("parts")).cast("int"))
     blocks = (
