@@ -8,9 +8,10 @@ weights, on labelled documents and on sequences that switch between documents of
 different languages. Forward-backward gives every word a distribution over
 languages; a document's language has the largest mean probability.
 
-Words are runs of letters; a run of over 30 letters counts as several words.
-Chains are cut after 256 words, so memory and steps stay bounded in very long
-texts; every word of every text is labelled. Defined results: null texts and
+Words are runs of letters of any length. A text is one chain: long chains are worked
+on in segments of SEGMENT words at once, whose transfer matrices hand the exact
+forward and backward state from one to the next. Every word of every text is
+labelled. Defined results: null texts and
 texts without a letter are 'und' with score 0; repeated rows get equal results;
 without any labelled row every text is 'und'; an empty table gives an empty
 result. Columns other than the id and the text are ignored when predicting.
@@ -24,22 +25,19 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from privnn.llm.common import crc_of_id
 
-LETTERS = re.compile(r"[^\W\d_]+")
-WIDEST = 30
-CHAIN = 256
+# numbers that are no digits (halves, squares, Roman numerals) are word characters, but no letters
+LETTERS = re.compile(r"[^\W\d_%s]+" % "".join(c for c in map(chr, range(128, 0x20000)) if c.isnumeric() and not c.isdecimal() and not c.isalpha()))
+SEGMENT = 256
 BUCKETS = 1 << 18
 
 
 def words_of(text: str | None) -> list[str]:
-    found = LETTERS.findall((text or "").lower())
-    if found and max(map(len, found)) > WIDEST:
-        found = [w[i : i + WIDEST] for w in found for i in range(0, len(w), WIDEST)]
-    return found
+    return LETTERS.findall((text or "").lower())
 
 
 def _hash(*parts: np.ndarray) -> np.ndarray:
@@ -55,12 +53,16 @@ def word_features(words: list[str]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     places of a row point at the bucket BUCKETS, whose weights stay zero."""
     sizes = np.fromiter(map(len, words), np.int64, len(words))
     order = np.argsort(sizes, kind="stable")
-    low = 0
-    for width in (4, 6, 8, 11, 15, 21, WIDEST):
+    low, widths = 0, [4, 6, 8, 11, 15, 21, 30]
+    while len(order) and widths[-1] < sizes[order[-1]]:
+        widths.append(2 * widths[-1])
+    groups = []
+    for width in widths:
         high = int(np.searchsorted(sizes[order], width, side="right"))
-        at, low = order[low:high], high
-        if not len(at):
-            continue
+        step = max(1, 2_000_000 // width)
+        groups += [(width, order[i : min(high, i + step)]) for i in range(low, high, step)]
+        low = high
+    for width, at in groups:
         n = len(at)
         chars = np.zeros((n, width + 2), np.uint32)
         chars[:, 0] = 1
@@ -94,13 +96,16 @@ class Crf:
     def emissions(self, words: list[str]) -> np.ndarray:
         out = np.zeros((len(words), len(self.labels)), np.float32)
         for at, features in word_features(words):
-            for i in range(0, len(at), 1 << 14):
-                out[at[i : i + (1 << 14)]] = self.weights[features[i : i + (1 << 14)]].sum(1)
+            step = max(1, 800_000 // features.shape[1])
+            for i in range(0, len(at), step):
+                out[at[i : i + step]] = self.weights[features[i : i + step]].sum(1)
         return out
 
-    def marginals(self, emissions: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    def marginals(self, emissions: np.ndarray, sizes: np.ndarray, head: np.ndarray | None = None, tail: np.ndarray | None = None, pairs: np.ndarray | None = None) -> np.ndarray:
         """Chains one after another in emissions -> probabilities of each word's
-        labels, by forward-backward over chains of similar length at once."""
+        labels, by forward-backward over chains of similar length at once. head: the
+        forward state before each chain (NaN where a text begins), tail: the backward
+        state behind it; pairs gets the expected counts of neighbouring labels."""
         out = np.empty_like(emissions)
         starts = np.cumsum(sizes) - sizes
         order = np.argsort(sizes, kind="stable")
@@ -114,28 +119,77 @@ class Crf:
             steps = int(size.max())
             if not steps:
                 continue
-            inside = np.arange(steps)[:, None] < size
-            at = np.where(inside, start + np.arange(steps)[:, None], 0)
-            e = emissions[at]
-            e = np.exp(e - e.max(2, keepdims=True))
-            e[~inside] = 1
+            inside, e, at = self._stacked(emissions, size, start, steps)
             forward = np.empty_like(e)
             now = e[0]
+            if head is not None:
+                begins = np.isnan(head[some, 0])
+                now = np.where(begins[:, None], now, (np.where(begins[:, None], 1, head[some]) @ move) * now).astype(np.float32)
             forward[0] = now = now / now.sum(1, keepdims=True)
             for t in range(1, steps):
                 now = (now @ move) * e[t]
                 now /= now.sum(1, keepdims=True)
                 forward[t] = now
-            back = np.ones_like(now)
+            last = np.ones_like(now) if tail is None else tail[some].astype(np.float32)
+            back = last
             for t in range(steps - 1, -1, -1):
+                back = np.where((t == size - 1)[:, None], last, back)
                 both = forward[t] * back
+                if pairs is not None and t:
+                    joint = forward[t - 1][:, :, None] * move * (e[t] * back)[:, None, :]
+                    pairs += (joint / joint.sum((1, 2), keepdims=True))[inside[t]].sum(0)
                 forward[t] = both / both.sum(1, keepdims=True)
-                step = (e[t] * back) @ move.T
-                step /= step.sum(1, keepdims=True)
-                back = np.where(inside[t][:, None], step, 1.0).astype(np.float32)
+                back = (e[t] * back) @ move.T
+                back /= back.sum(1, keepdims=True)
             out[at[inside]] = forward[inside]
         return out
 
+    def _stacked(self, emissions: np.ndarray, size: np.ndarray, start: np.ndarray, steps: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(steps, chains) masks, factors of the words and their places."""
+        inside = np.arange(steps)[:, None] < size
+        at = np.where(inside, start + np.arange(steps)[:, None], 0)
+        e = emissions[at]
+        e = np.exp(e - e.max(2, keepdims=True))
+        e[~inside] = 1
+        return inside, e, at
+
+    def text_marginals(self, emissions: np.ndarray, counts: np.ndarray) -> np.ndarray:
+        """Texts of counts words one after another -> the same, each text one chain."""
+        per_text = -(-counts // SEGMENT)
+        sizes = np.full(int(per_text.sum()), SEGMENT)
+        ends = np.cumsum(per_text) - 1
+        full = counts > 0
+        sizes[ends[full]] = counts[full] - (per_text[full] - 1) * SEGMENT
+        if not len(sizes) or per_text.max() <= 1:
+            return self.marginals(emissions, sizes)
+        k = len(self.labels)
+        head, tail = np.full((len(sizes), k), np.nan), np.ones((len(sizes), k))
+        starts = np.cumsum(sizes) - sizes
+        firsts = ends - per_text + 1
+        long = np.flatnonzero(per_text > 1)
+        rows = np.concatenate([np.arange(firsts[d], ends[d] + 1) for d in long])
+        begins = np.isin(rows, firsts[long])
+        move = np.exp(self.transitions)
+        matrices = np.empty((len(sizes), k, k))
+        for i in range(0, len(rows), 2048):  # transfer matrices of these segments
+            r = rows[i : i + 2048]
+            inside, e, _ = self._stacked(emissions, sizes[r], starts[r], int(sizes[r].max()))
+            m = np.where(begins[i : i + 2048, None, None], np.eye(k), move) * e[0][:, None, :]
+            for t in range(1, len(e)):
+                m = np.where(inside[t][:, None, None], (m @ move) * e[t][:, None, :], m)
+                m /= m.sum((1, 2), keepdims=True)
+            matrices[r] = m
+        for step in range(1, int(per_text.max())):
+            d = long[per_text[long] > step]
+            before = firsts[d] + step - 1  # forward state behind that segment, for the next one
+            state = np.where(np.isnan(head[before]), 1.0, head[before])
+            state = (state[:, None, :] @ matrices[before])[:, 0]
+            head[before + 1] = state / state.sum(1, keepdims=True)
+            after = ends[d] - step + 1  # backward state before that segment, for the one on its left
+            state = (matrices[after] @ tail[after][:, :, None])[:, :, 0]
+            tail[after - 1] = state / state.sum(1, keepdims=True)
+        return self.marginals(emissions, sizes, head, tail)
+
 
 def _chains(docs: list[tuple[list[str], int]], rng: np.random.Generator, length: int = 32, most: int = 12) -> tuple[list[list[str]], list[np.ndarray]]:
     """Labelled word sequences; every other one switches to a second document."""
@@ -197,7 +251,8 @@ def train(docs: list[tuple[str, str]], epochs: int = 4, batch: int = 256, rate:
             flat, owner = np.concatenate([rows[u] for u in used]), np.repeat(np.arange(len(used)), counts)
             per_word = np.stack([np.bincount(owner, crf.weights[flat, c], len(used)) for c in range(k)], 1).astype(np.float32)
             e = per_word[where]
-            p = crf.marginals(e, sizes)
+            expected = np.zeros((k, k))
+            p = crf.marginals(e, sizes, pairs=expected)
             error = np.eye(k, dtype=np.float32)[y] - p
             per_word = np.stack([np.bincount(where, error[:, c], len(used)) for c in range(k)], 1)
             places, back = np.unique(flat, return_inverse=True)
@@ -205,30 +260,17 @@ def train(docs: list[tuple[str, str]], epochs: int = 4, batch: int = 256, rate:
             grad -= decay * len(tokens) * crf.weights[places]
             squares[places] += grad * grad
             crf.weights[places] += rate * grad / np.sqrt(squares[places])
-            # pairs of neighbours: the expectation uses the product of marginals tilted by the present transitions
             inner = np.ones(len(tokens), bool)
             inner[np.cumsum(sizes) - 1] = False
             i = np.flatnonzero(inner)
-            pair = p[i][:, :, None] * p[i + 1][:, None, :] * np.exp(crf.transitions)[None]
-            pair /= pair.sum((1, 2), keepdims=True)
             seen = np.zeros((k, k), np.float32)
             np.add.at(seen, (y[i], y[i + 1]), 1)
-            g = (seen - pair.sum(0)) / max(1, len(i)) - 1e-3 * crf.transitions
+            g = ((seen - expected) / max(1, len(i)) - 1e-3 * crf.transitions).astype(np.float32)
             move_squares += g * g
             crf.transitions += rate * g / np.sqrt(move_squares)
     return crf
 
 
-def _segments(counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Lengths of all chains, and the document of each."""
-    full, rest = counts // CHAIN, counts % CHAIN
-    per_doc = full + (rest > 0)
-    sizes = np.full(int(per_doc.sum()), CHAIN)
-    ends = np.cumsum(per_doc) - 1
-    sizes[ends[rest > 0]] = rest[rest > 0]
-    return sizes, np.repeat(np.arange(len(counts)), per_doc)
-
-
 def _label_batch(crf: Crf, texts: list[str | None]) -> tuple[list[list[str]], np.ndarray, np.ndarray]:
     """Words of each text, words' counts, and the words' probabilities in order."""
     words = [words_of(t) for t in texts]
@@ -238,8 +280,7 @@ def _label_batch(crf: Crf, texts: list[str | None]) -> tuple[list[list[str]], np
     tokens = np.fromiter((add(w, len(vocabulary)) for ws in words for w in ws), np.int64, int(counts.sum()))
     if not len(tokens) or not crf.labels:
         return words, counts, np.zeros((len(tokens), max(1, len(crf.labels))), np.float32)
-    sizes, _ = _segments(counts)
-    return words, counts, crf.marginals(crf.emissions(list(vocabulary))[tokens], sizes)
+    return words, counts, crf.text_marginals(crf.emissions(list(vocabulary))[tokens], counts)
 
 
 def _groups(batches: Iterator[pa.RecordBatch], chars: int = 4_000_000) -> Iterator[tuple[list, list]]:
@@ -303,19 +344,20 @@ def label_words(docs: DataFrame, crf: Crf, id_col: str = "doc_id", text_col: str
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "doc_id long, position int, word string, lang string, probability double")
 
 
-def training_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", max_rows: int = 1500) -> list[tuple[str, str]]:
+def training_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", max_rows: int = 1500, pieces: int = 8, piece_chars: int = 2000) -> list[tuple[str, str]]:
     """At most max_rows labelled (text, language) pairs, chosen by a hash of the
-    id, as many of each language as there are, up to an equal share."""
-    some = docs.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull())
-    labels = [r[0] for r in some.select(lang_col).distinct().limit(1000).collect()]
-    if not labels:
+    id, as many of each language as there are, up to an equal share. Of a text
+    longer than pieces * piece_chars that many evenly spaced pieces are learned from."""
+    some = docs.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(id_col).alias("_i"), F.col(text_col).cast("string").alias("_t"), F.col(lang_col).cast("string").alias("_y"))
+    languages = some.agg(F.countDistinct("_y")).first()[0]
+    if not languages:
         return []
-    each = max(1, max_rows // len(labels))
-    from functools import reduce
-
-    parts = [some.where(F.col(lang_col) == y).select(F.col(id_col).alias("_i"), F.xxhash64(id_col).alias("_h")).orderBy("_h").limit(each) for y in labels]
-    ids = reduce(DataFrame.union, parts).distinct()  # at most max_rows ids
-    rows = some.join(F.broadcast(ids), F.col(id_col) == F.col("_i"), "left_semi").select(F.col(text_col).cast("string"), F.col(lang_col).cast("string")).limit(2 * max_rows).collect()
+    rank = F.row_number().over(Window.partitionBy("_y").orderBy(F.xxhash64("_i"), "_i"))  # the best of each task are kept before the shuffle
+    ids = some.select("_i", "_y").withColumn("_n", rank).where(F.col("_n") <= max(1, max_rows // languages)).orderBy("_n", "_y").limit(max_rows).select("_i").distinct()
+    size = F.length("_t")
+    spread = F.transform(F.sequence(F.lit(0), F.lit(pieces - 1)), lambda i: F.substring(F.col("_t"), (1 + i * (size - piece_chars) / max(1, pieces - 1)).cast("int"), F.lit(piece_chars)))
+    text = F.when(size <= pieces * piece_chars, F.col("_t")).otherwise(F.concat_ws(" ", spread))
+    rows = some.join(F.broadcast(ids), "_i", "left_semi").select(text, "_y").limit(2 * max_rows).collect()
     return sorted((r[0], r[1]) for r in rows)
 
 
