@@ -1,15 +1,16 @@
 """Exact top-k inner products with an impact-ordered, score-at-a-time index.
 
 Components are floor(64 x). The index holds the vectors in shards of bounded
-size; in a shard, each dimension's postings are cut into segments of one
-quantised impact. Queries take the segments of all dimensions in descending
-order of that impact, a round of levels at a time, and add query weight times
-impact to the members' scores; a block of queries takes a round in one matrix
-product. What the rounds so far leave out of a vector (lower segments and the
-error of quantising) has a known length, so its product with the query is
-bounded. A query stops only when these bounds prove that few vectors can still
-be among its best k; these are rescored exactly. The best k of all shards are
-merged.
+size. A posting segment is what one dimension holds of one quantised impact (level
+of |value| and sign): the list of its members. A shard's segments stand in files in
+descending order of impact, in rounds of neighbouring levels, beside the length of
+what the rounds so far leave out of each vector (lower segments and the error of
+quantising). Queries take the rounds in that order and add query weight times impact
+to the members' scores; a block of queries takes a round in one matrix product, and
+a round that no query of a block needs is never unpacked. What is left out bounds a
+vector's product with the query, so a query stops only when these bounds prove that
+few vectors can still be among its best k; these are rescored exactly. The best k of
+all shards are merged.
 
 Defined results: vectors that are null or hold a null or non-finite component
 take no part, nor do rows without an id; missing components of shorter vectors
@@ -33,6 +34,7 @@ LEVELS = 16
 ROUND = 4
 SHARD_ROWS = 8192
 BLOCK_ROWS = 256
+CHUNK = 64  # blocks of queries that meet a shard in one task
 
 
 def usable(rows: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", scale: int = 64) -> DataFrame:
@@ -56,36 +58,48 @@ def _matrix(column: pa.ChunkedArray) -> np.ndarray:
     return out
 
 
-class Shard:
-    """Postings of a shard, quantised to levels of |value|, in rounds of levels.
+def segments(vectors: np.ndarray) -> list[dict]:
+    """Rounds of posting segments in descending order of impact: dims and impacts of
+    the segments, where each one's members start, the members, and left, the length
+    of what this round and those before leave out of each vector."""
+    size = np.abs(vectors)
+    step = max(1, -(-int(size.max(initial=0)) // LEVELS))
+    level = (size - 1) // step  # zeros: -1, in no segment
+    left, out = vectors.astype(float), []
+    for low in range(LEVELS - ROUND, -1, -ROUND):
+        members, dims = np.nonzero((level >= low) & (level < low + ROUND))
+        value = vectors[members, dims]
+        impact = np.sign(value) * (level[members, dims] * step + (step + 1) / 2)
+        left[members, dims] -= impact
+        order = np.lexsort((members, impact, dims, -np.abs(impact)))
+        members, dims, impact = members[order], dims[order], impact[order]
+        starts = np.flatnonzero(np.r_[True, (np.diff(dims) != 0) | (np.diff(impact) != 0)]) if len(members) else np.empty(0, np.int64)
+        out.append({"dims": dims[starts].astype("<i4"), "impacts": impact[starts].astype("<f8"), "starts": starts.astype("<i4"), "members": members.astype("<i4"), "left": np.sqrt(np.einsum("nd,nd->n", left, left)).astype("<f8")})
+    return out
+
 
-    A segment is what one dimension holds at one level; all its members have the
-    same quantised impact, the middle of the level. A round is a matrix of the
-    segments of some neighbouring levels, over all dimensions, and beside it the
-    length of what it and the rounds before leave out of each vector."""
+PARTS = {"dims": "<i4", "impacts": "<f8", "starts": "<i4", "members": "<i4", "left": "<f8"}
+
+
+class Shard:
+    """A shard's vectors and its rounds of posting segments."""
 
-    def __init__(self, ids: np.ndarray, vectors: np.ndarray) -> None:
+    def __init__(self, ids: np.ndarray, vectors: np.ndarray, rounds: list[dict] | None = None) -> None:
         self.ids, self.vectors = ids, vectors
-        size = np.abs(vectors)
-        self.top = int(size.max()) if vectors.size else 0
-        step = max(1, -(-self.top // LEVELS))
-        level = (size - 1) // step  # zeros: -1, never visited
-        impact = np.sign(vectors) * (level * step + (step + 1) / 2)
-        self.rounds: list[tuple[np.ndarray, np.ndarray]] = []
-        left = vectors.astype(float)
-        for low in range(LEVELS - ROUND, -1, -ROUND):
-            segments = np.where((level >= low) & (level < low + ROUND), impact, 0.0)
-            left -= segments
-            self.rounds.append((segments, np.sqrt(np.einsum("nd,nd->n", left, left))))
+        self.top = int(np.abs(vectors).max()) if vectors.size else 0
+        self.rounds = segments(vectors) if rounds is None else rounds
         self.exact = vectors.astype(float)
-        self._narrow: list[np.ndarray] = []
-
-    def _segments(self, r: int, narrow: bool) -> np.ndarray:
-        if not narrow:
-            return self.rounds[r][0]
-        if not self._narrow:
-            self._narrow = [m.astype(np.float32) for m, _ in self.rounds]
-        return self._narrow[r]
+        self._unpacked: dict[tuple[int, type], np.ndarray] = {}
+
+    def _matrix_of(self, r: int, kind: type) -> np.ndarray:
+        """A round's segments over all dimensions, for a block of queries."""
+        if (r, kind) not in self._unpacked:
+            z = self.rounds[r]
+            sizes = np.diff(np.r_[z["starts"], len(z["members"])])
+            m = np.zeros(self.vectors.shape, kind)
+            m[z["members"], np.repeat(z["dims"], sizes)] = np.repeat(z["impacts"], sizes)
+            self._unpacked[r, kind] = m
+        return self._unpacked[r, kind]
 
     def best(self, queries: np.ndarray, own: np.ndarray, k: int) -> list[tuple[np.ndarray, np.ndarray]]:
         """For each query, (ids, scores) of the best k, by score, then id."""
@@ -101,8 +115,9 @@ class Shard:
         kind = np.float32 if narrow else np.float64
         length, live = np.sqrt((q.astype(float) ** 2).sum(1)), np.arange(len(q))
         sums = np.where(self.ids[None, :] == own[:, None], -np.inf, 0.0).astype(kind)
-        for r, (_, left) in enumerate(self.rounds):
-            sums += q[live].astype(kind) @ self._segments(r, narrow).T
+        for r, z in enumerate(self.rounds):
+            left = z["left"]
+            sums += q[live].astype(kind) @ self._matrix_of(r, kind).T
             slack = length[live, None].astype(kind) * (left[None, :] * (1 + 1e-5)).astype(kind) + kind(1e-6 * limit)  # rounding up
             bar = np.partition(sums - slack, n - k, axis=1)[:, n - k] if n > k else np.full(len(live), -np.inf)
             maybe = (sums + slack >= bar[:, None]) & (sums > -np.inf)
@@ -118,16 +133,22 @@ class Shard:
         return found
 
 
+def _blocks(vectors: DataFrame, count: int, schema: str, pack) -> DataFrame:
+    """Rows dealt to count blocks by a hash, each packed by pack(number, table)."""
+    spread = vectors.withColumn("s", F.pmod(F.xxhash64(F.col("vec_id"), F.monotonically_increasing_id()), F.lit(count)))
+    return spread.groupBy("s").applyInArrow(lambda t: pack(t.column("s")[0].as_py(), t.column("vec_id").to_numpy().astype("<i8"), _matrix(t.column("v")).astype("<i8")), schema)
+
+
 def index(vectors: DataFrame, shards: int) -> DataFrame:
-    """-> (shard, ids, vectors, width): vectors in shards, as packed numbers.
-    The shard's segments follow from these by one sort for each dimension."""
+    """-> (shard, ids, body, width, rounds): the shards' vectors and their posting
+    segments as packed numbers, one row a shard."""
 
-    def pack(table: pa.Table) -> pa.Table:
-        m = _matrix(table.column("v"))
-        return pa.table({"shard": pa.array([table.column("s")[0].as_py()], pa.int64()), "ids": [table.column("vec_id").to_numpy().astype("<i8").tobytes()], "body": [m.astype("<i8").tobytes()], "width": pa.array([m.shape[1]], pa.int32())})
+    def pack(number: int, ids: np.ndarray, m: np.ndarray) -> pa.Table:
+        rounds = [{k: z[k].tobytes() for k in PARTS} for z in segments(m)]
+        kind = pa.list_(pa.struct([(k, pa.binary()) for k in PARTS]))
+        return pa.table({"shard": pa.array([number], pa.int64()), "ids": [ids.tobytes()], "body": [m.tobytes()], "width": pa.array([m.shape[1]], pa.int32()), "rounds": pa.array([rounds], kind)})
 
-    spread = vectors.withColumn("s", F.pmod(F.xxhash64(F.col("vec_id"), F.monotonically_increasing_id()), F.lit(shards)))
-    return spread.groupBy("s").applyInArrow(pack, "shard long, ids binary, body binary, width int")
+    return _blocks(vectors, shards, "shard long, ids binary, body binary, width int, rounds array<struct<" + ",".join(f"{k}:binary" for k in PARTS) + ">>", pack)
 
 
 def top_k(rows: DataFrame, k: int = 20, every: int = 20, id_col: str = "vec_id", vec_col: str = "embedding") -> DataFrame:
@@ -137,32 +158,31 @@ def top_k(rows: DataFrame, k: int = 20, every: int = 20, id_col: str = "vec_id",
     shards = max(1, -(-n // SHARD_ROWS))
     queries = vectors.where(F.pmod("vec_id", F.lit(every)) == 0)
     blocks = max(1, -(-queries.count() // BLOCK_ROWS))
-    asked = settle(index(queries, blocks).select(F.col("shard").alias("block"), F.col("ids").alias("q_ids"), F.col("body").alias("q_body"), F.col("width").alias("q_width")), "queries")
+
+    def pack(number: int, ids: np.ndarray, m: np.ndarray) -> pa.Table:
+        return pa.table({"block": pa.array([number], pa.int64()), "q_ids": [ids.tobytes()], "q_body": [m.tobytes()], "q_width": pa.array([m.shape[1]], pa.int32())})
+
+    asked = settle(_blocks(queries, blocks, "block long, q_ids binary, q_body binary, q_width int", pack), "queries")
     held = settle(index(vectors, shards), "shards")
-    pairs = asked.select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(shards - 1).cast("long"))).alias("shard")).join(held, "shard")
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, shard = None, None
-        for batch in batches:
-            for r in batch.to_pylist():
-                if r["shard"] != last:
-                    ids = np.frombuffer(r["ids"], "<i8")
-                    last, shard = r["shard"], Shard(ids, np.frombuffer(r["body"], "<i8").reshape(len(ids), r["width"]))
+    # a shard goes once to every CHUNK blocks of queries; only the blocks, a few hundred queries each, go to every shard
+    chunk = F.floor(F.col("block") / CHUNK)
+    meet = asked.withColumn("chunk", chunk).withColumn("shard", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(shards - 1).cast("long"))))
+    held = held.withColumn("chunk", F.explode(F.sequence(F.lit(0).cast("long"), F.lit((blocks - 1) // CHUNK).cast("long"))))
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        out = [pa.table({c: pa.array([], pa.int64()) for c in ("q", "query_id", "vec_id", "score")})]
+        for s in left.to_pylist():
+            ids = np.frombuffer(s["ids"], "<i8")
+            shard = Shard(ids, np.frombuffer(s["body"], "<i8").reshape(len(ids), s["width"]), [{p: np.frombuffer(z[p], t) for p, t in PARTS.items()} for z in s["rounds"]])
+            for r in right.to_pylist():
                 q_ids = np.frombuffer(r["q_ids"], "<i8")
-                q = np.frombuffer(r["q_body"], "<i8").reshape(len(q_ids), r["q_width"])
-                found = shard.best(q, q_ids, k)
+                found = shard.best(np.frombuffer(r["q_body"], "<i8").reshape(len(q_ids), r["q_width"]), q_ids, k)
                 sizes = [len(f[0]) for f in found]
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        pa.array(np.repeat(r["block"] * BLOCK_ROWS * 64 + np.arange(len(q_ids)), sizes)),
-                        pa.array(np.repeat(q_ids, sizes)),
-                        pa.array(np.concatenate([f[0] for f in found]) if found else np.empty(0, np.int64)),
-                        pa.array(np.concatenate([f[1] for f in found]) if found else np.empty(0, np.int64)),
-                    ],
-                    names=["q", "query_id", "vec_id", "score"],
-                )
-
-    best = pairs.select("shard", "ids", "body", "width", "block", "q_ids", "q_body", "q_width").mapInArrow(run, "q long, query_id long, vec_id long, score long")
+                columns = np.repeat(r["block"] * BLOCK_ROWS * 64 + np.arange(len(q_ids)), sizes), np.repeat(q_ids, sizes), *(np.concatenate([f[i] for f in found]).astype(np.int64) for i in (0, 1))
+                out.append(pa.table(dict(zip(("q", "query_id", "vec_id", "score"), map(pa.array, columns), strict=True))))
+        return pa.concat_tables(out)
+
+    best = held.groupBy("shard", "chunk").cogroup(meet.groupBy("shard", "chunk")).applyInArrow(run, "q long, query_id long, vec_id long, score long")
     by = Window.partitionBy("q").orderBy(F.desc("score"), "vec_id")
     return best.withColumn("rank", F.row_number().over(by)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
