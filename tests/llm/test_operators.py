@@ -129,6 +129,30 @@ def test_secrets(docs):
     assert secrets.scan(docs.limit(0), ratios).count() == 0
 
 
+def test_secret_models_on_labelled_samples(spark):
+    """Fresh random strings are found, ordinary identifiers and numbers are not; clashing columns do no harm."""
+    rng = np.random.default_rng(5)
+    letters = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"
+    draw = lambda a, n: "".join(rng.choice(list(a), n))
+    ordinary = "getUserNameById updateConfigurationManager internationalization /usr/local/share/applications handle_http_request_v2 MAX_CONNECTION_RETRY_COUNT my-long-branch-name-2024-10-12 2024-01-15T10-22-33 123456789012345 ABCDEFGHIJKLMNOP aaaaaaaaaaaaaaaaaaaa -------------------- src/main/java/org/apache/spark updateUserHandler2 server_request_count".split()
+    words = "the server reads a list of names and writes each of them to the index file before the next request comes in " * 3
+    rows = [(i, "random", f"see {draw(a, n)} there", "x") for i, (a, n) in enumerate((a, n) for a in (letters, letters[:52], letters[26:]) for n in (16, 24, 40) for _ in range(20))]
+    rows += [(1000 + i, "ordinary", f"see {o} there", "x") for i, o in enumerate(ordinary)] + [(2000 + i, "text", words, "x") for i in range(20)]
+    docs = spark.createDataFrame(rows, "doc_id long, _base string, text string, _runs string")
+    models = secrets.train_on(docs.where("_base = 'text'"))
+    named = secrets.scan(docs, models, names=("base_spans", "model_spans"))
+    got = {}
+    for r in named.collect():
+        got.setdefault(r["_base"], []).append(len(r["model_spans"]))
+    assert np.mean(got["random"]) > 0.95 and sum(got["ordinary"]) <= 1 and sum(got["text"]) == 0
+    assert secrets.redact(docs, models).columns == docs.columns
+    # what base spans leave of a longer run is compared too
+    tail = draw(letters, 24)
+    cut = spark.createDataFrame([(1, "AKIA" + draw(letters[:26], 16) + "/" + tail)], "doc_id long, text string")
+    r = secrets.report(secrets.scan(cut, models)).first()
+    assert r.n_access == 1 and r.n_random == 1 and r.spans.split(",")[1].startswith("random:")
+
+
 def test_quality(docs):
     got = {r.doc_id: r for r in quality.verdicts(quality.statistics(docs)).collect()}
     assert got[1].n_words == 14 and got[1].n_repeat_words == 12 and got[1].base_failed and not got[1].kept
@@ -160,6 +184,49 @@ def test_language(docs):
     assert language.predict(docs, language.train([])).where("lang_pred <> 'und'").count() == 0
 
 
+def test_field_against_all_labelings():
+    """Marginals and pairwise expectations of short chains; segments change nothing."""
+    from itertools import product
+
+    rng = np.random.default_rng(1)
+    k = 3
+    crf = language.Crf(list("abc"), np.zeros((1, k), np.float32), rng.normal(size=(k, k)).astype(np.float32))
+    e = rng.normal(size=(5, k)).astype(np.float32)
+    total, single, double = 0.0, np.zeros((5, k)), np.zeros((k, k))
+    for y in product(range(k), repeat=5):
+        w = np.exp(sum(e[i, y[i]] for i in range(5)) + sum(crf.transitions[y[i], y[i + 1]] for i in range(4)))
+        total += w
+        for i in range(5):
+            single[i, y[i]] += w
+        for i in range(4):
+            double[y[i], y[i + 1]] += w
+    pairs = np.zeros((k, k))
+    assert np.allclose(crf.marginals(e, np.array([5]), pairs=pairs), single / total, atol=1e-5) and np.allclose(pairs, double / total, atol=1e-5)
+    e, counts = rng.normal(size=(3000, k)).astype(np.float32), np.array([0, 1500, 1, 0, 700, 799])
+    whole = crf.marginals(e, counts)
+    assert np.allclose(crf.text_marginals(e, counts), whole, atol=1e-4)
+    assert language.words_of("\u00bd \u00b2 \u2167 a1b " + "x" * 100) == ["a", "b", "x" * 100]
+
+
+def test_held_out_languages_and_toxicity():
+    """The contract's held-out rows of the given tables."""
+    import duckdb
+
+    sf = "/root/testdata/sf0.01"
+    rows = duckdb.sql(f"SELECT d.doc_id, text, lang, toxic FROM '{sf}/documents.parquet' d LEFT JOIN '{sf}/labels.parquet' l USING (doc_id)").fetchall()
+    crc = lambda i: zlib.crc32(str(i).encode())
+    crf = language.train(sorted((t, y) for i, t, y, _ in rows if crc(i) % 4 != 2 and t and y))
+    held = [(t, y) for i, t, y, _ in rows if crc(i) % 4 == 2 and t and y and language.words_of(t)]
+    _, counts, p = language._label_batch(crf, [t for t, _ in held])
+    sums = np.add.reduceat(p, np.cumsum(counts) - counts, axis=0)
+    assert np.mean([crf.labels[b] == y for b, (_, y) in zip(sums.argmax(1), held, strict=True)]) > 0.97
+    machine = toxicity.train(sorted((t or "", int(v)) for i, t, _, v in rows if crc(i) % 3 != 1 and v is not None))
+    held = [(t, v) for i, t, _, v in rows if crc(i) % 3 == 1 and v is not None]
+    s, v = machine.scores([t for t, _ in held]), np.array([v for _, v in held])
+    area = np.mean([(a > b) + (a == b) / 2 for a in s[v == 1] for b in s[v == 0]])
+    assert area > 0.85 and (s[v == 1] >= 0.7).mean() > 0.6 and (s[v == 0] >= 0.7).mean() < 0.02
+
+
 def test_toxicity_tolerates_gaps():
     rng = np.random.default_rng(0)
     plain = ["window", "garden", "letter", "market", "bridge", "summer", "paper", "water", "stone", "river", "light", "music"]
@@ -192,6 +259,11 @@ def test_top_k(spark):
     rows = [(i, [float(x) for x in v[i]]) for i in range(400)] + [(900, None), (901, [float("nan")] * 16), (902, [None] * 16)]
     got = topk.top_k(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), 5).collect()
     m = np.floor(64 * v).astype(np.int64)
+    assert topk.top_k(spark.createDataFrame([], "vec_id long, embedding array<double>")).count() == 0
+    z = topk.segments(m)
+    for r in z:  # impacts fall, and every posting is in one segment
+        assert (np.diff(np.abs(r["impacts"])) <= 0).all() and len(r["members"]) >= len(r["starts"])
+    assert sum(len(r["members"]) for r in z) == (m != 0).sum()
     for q in range(0, 400, 20):
         want = sorted(((-int(m[q] @ m[i]), i) for i in range(400) if i != q))[:5]
         assert [(-r.score, r.vec_id) for r in sorted(got, key=lambda r: r.rank) if r.query_id == q] == want
@@ -256,6 +328,12 @@ def test_mixing(spark, docs):
         assert all(abs(seen[x] - t * parts[x] / 1000) < 1 for x in seen)
 
 
+def test_mixing_repeated_ids_and_many_sources(spark):
+    rows = [(None if i % 2 else 7, f"s{i % 1200}" if i % 3 else "hot") for i in range(6000)]
+    got = mixing.mix(spark.createDataFrame(rows, "doc_id long, source string"), block_rows=4, bucket_rows=50).collect()
+    assert len(got) == 6000 and len({(r.slot, r.place) for r in got}) == 6000 and all(0 <= r.place < 4 for r in got)
+
+
 def test_mixing_keeps_to_the_target_weights(spark):
     """Under one block from the weights themselves, however long the phase."""
     from fractions import Fraction
