@@ -14,8 +14,13 @@ their document counts speak for toxicity, words of other texts are negative; the
 machine and positive words are fitted in turn, with the highest-scoring negative
 words added. A logistic fit on a text's three highest word scores gives the score.
 
-A token of over 24 characters counts as overlapping windows of 24; runs of at
-least three single-character tokens are also read as one word. Every token of
+A shared triple may span up to SPAN characters, so two characters may stand between
+any two letters; a token with marks inside is also read without them, where gaps of
+marks of any width cost nothing. Runs of at least three single-character tokens and
+two neighbouring tokens of two or three characters are also read as one word, so a
+split spelling meets the whole one. A token of over 24 characters counts as
+overlapping windows of 24: a triple spans less than a window's overlap, so none is
+lost. Every token of
 every text is scored. Defined results: null and empty texts get the score of a
 text without words; without positive and negative training labels every score is
 0; repeated rows get equal results; an empty table gives an empty result. Columns
@@ -24,6 +29,7 @@ other than the id and the text are never inputs.
 
 from __future__ import annotations
 
+import re
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -36,15 +42,18 @@ from pyspark.sql import functions as F
 from privnn.llm.common import crc_of_id
 
 ALPHABET = 64
-SPAN = 6
+SPAN = 8
 WIDE = 24
 DECAY = 0.6
 TOP = 3
 EDGE = ".,;:!?#*$%&|<>()[]{}\"'"
+MARKS = re.compile(r"[^\w]|_")
 
 
 def tokens_of(text: str | None) -> list[str]:
     plain = [t.strip(EDGE) or t for t in (text or "").lower().split()]
+    joined = [a + b for a, b in zip(plain, plain[1:], strict=False) if 2 <= len(a) <= 3 and 2 <= len(b) <= 3]
+    plain += [bare for t in plain if not t.isalnum() and len(bare := MARKS.sub("", t)) >= 3] + joined if plain else []
     if plain and max(map(len, plain)) > WIDE:
         plain = [t[i : i + WIDE] for t in plain for i in ([0] if len(t) <= WIDE else range(0, len(t) - WIDE // 2, WIDE // 2))]
     if plain and " " in (text or ""):
@@ -234,7 +243,7 @@ def _logistic(x: np.ndarray, y: np.ndarray, rounds: int = 100) -> np.ndarray:
 def spellings(word: str, rng: np.random.Generator) -> list[str]:
     """Gapped and inserted-character forms of a word, as evasive writers use."""
     letters = "abcdefghijklmnopqrstuvwxyz"
-    at, mark = int(rng.integers(1, len(word))), ".-*_ ~"[int(rng.integers(4))]
+    at, mark = int(rng.integers(1, len(word))), ".-*_~"[int(rng.integers(5))]
     return [mark.join(word), word[:at] + mark + word[at:], word[:at] + letters[int(rng.integers(26))] + word[at:], word[:at] + word[at - 1] + word[at:], "x".join(word)]
 
 
