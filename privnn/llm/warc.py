@@ -11,13 +11,17 @@ by Spark (spark.sql.python.filterPushdown.enabled).
 
 Defined results: a null payload is an empty one; a null id or address is kept as
 null; repeated rows are written as often as they occur; an empty table gives an
-archive without records. Reading knows a fixed set of columns; rows to be written
+archive without records. A payload that is read is checked against its length and
+digest (option verify, on by default): a corrupt block stops the job. Archives from
+elsewhere get length and digest from the payload where their headers have none; with
+gzip they are read as a stream. Reading knows a fixed set of columns; rows to be written
 may have others, which are ignored.
 """
 
 from __future__ import annotations
 
 import base64
+import hashlib
 import json
 import uuid
 import zlib
@@ -129,11 +133,12 @@ class Piece(InputPartition):
 
 
 class _Buffer:
-    """Reads ahead, and skips without reading where it can."""
+    """Reads ahead, and skips without reading where the source can seek."""
 
-    def __init__(self, source, at: int, size: int) -> None:
+    def __init__(self, source, at: int, size: int | None) -> None:
         self.source, self.at, self.size, self.data, self.pos = source, at, size, b"", 0
-        source.seek(at)
+        if size is not None:
+            source.seek(at)
 
     def where(self) -> int:
         return self.at + self.pos
@@ -161,6 +166,9 @@ class _Buffer:
     def skip(self, n: int) -> None:
         if len(self.data) - self.pos >= n:
             self.pos += n
+        elif self.size is None:
+            while n and (got := len(self.take(min(n, 1 << 20)))):
+                n -= got
         else:
             self.at, self.data, self.pos = self.where() + n, b"", 0
             self.source.seek(min(self.at, self.size))
@@ -199,6 +207,7 @@ class WarcReader(DataSourceReader):
         wanted = options.get("record_types")
         self.conditions: list[tuple[str, set]] = [("record_type", set(wanted.split(",")))] if wanted else []
         self.split = int(options.get("split_bytes", 64 << 20))
+        self.verify = options.get("verify", "true") == "true"
 
     def partitions(self) -> list[Piece]:
         from pyarrow import fs as pafs
@@ -238,30 +247,31 @@ class WarcReader(DataSourceReader):
 
     def _rows(self, piece: Piece) -> Iterator[dict]:
         fs, path = _filesystem(piece.path)
-        if path.endswith(".gz"):
-            source = fs.open_input_stream(path, compression="gzip")
-            data = source.read()  # members of an archive from elsewhere; such files are read whole
-            import io
-
-            source, end = io.BytesIO(data), len(data)
-        else:
-            source, end = fs.open_input_file(path), piece.end
-        with source:
-            buffer = _Buffer(source, piece.start, end)
-            while buffer.where() < end and (header := buffer.header()) is not None:
+        packed = path.endswith(".gz")
+        with fs.open_input_stream(path, compression="gzip") if packed else fs.open_input_file(path) as source:
+            buffer = _Buffer(source, piece.start, None if packed else piece.end)
+            while (packed or buffer.where() < piece.end) and (header := buffer.header()) is not None:
                 fields = _fields(header.lstrip(b"\r\n"))
                 length = int(fields.get("content-length", 0))
                 row = _row(fields)
                 if any(row.get(n) not in values for n, values in self.conditions):
                     buffer.skip(length + 4)
-                elif "payload" in self.names and row["record_type"] != "revisit":
+                elif row["record_type"] != "revisit" and ("payload" in self.names or (row["payload_bytes"] is None and "payload_bytes" in self.names)):
                     row["payload"] = _payload(buffer.take(length))
+                    self._check(row)
                     buffer.skip(4)
                     yield row
                 else:
                     buffer.skip(length + 4)
                     yield row
 
+    def _check(self, row: dict) -> None:
+        digest = hashlib.sha1(row["payload"]).hexdigest()
+        if row["payload_bytes"] is None:  # a foreign header: its digest may be of the encoded block
+            row["payload_bytes"], row["payload_digest"] = len(row["payload"]), row["payload_digest"] or digest
+        elif self.verify and (row["payload_bytes"], row["payload_digest"]) != (len(row["payload"]), digest):
+            raise ValueError(f"corrupt record {row['page_id']}: its payload is not what its header says")
+
 
 class PushingWarcReader(WarcReader):
     """Takes equality filters from Spark, which must have
