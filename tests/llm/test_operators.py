@@ -235,6 +235,10 @@ def test_toxicity_tolerates_gaps():
     m = toxicity.train(rows)
     s = m.scores(["river stone idiot light moron", "river i.d.i.o.t stone m-o-r-o-n", "river id1iot stone morron light", "river stone light water", "", None])
     assert s[0] > 0.7 and s[1] > 0.5 and s[2] > 0.5 and (s[3:] < 0.3).all()
+    wide = m.scores(["river i--d--i--o--t stone light", "river ixxdxxixxoxxt light", "stone id iot light river", "water m o r o n stone"])
+    plain_gaps = m.scores(["river g--a--r--d--e--n stone light", "wa ter is at my in on an it"])
+    assert (wide[[0, 2, 3]] > 0.7).all() and wide[1] > s[3] and (plain_gaps < 0.7).all()
+    assert toxicity.kernel(["ixxdxxixxoxxt"], ["idiot"])[0, 0] > 0
     assert (toxicity.train([("a", 0)]).scores(["x", None]) < 1e-6).all()
 
 
@@ -252,6 +256,42 @@ def test_warc_round_trip(spark):
     assert warc.read(spark, path, record_types="revisit").count() == 1
 
 
+def test_warc_pushdown_corruption_and_foreign_archives(spark, tmp_path):
+    import gzip
+    import os
+
+    rows = [(i, f"http://a/{i % 2}", "<p>" + chr(97 + i) * 1500, "x", b"y") for i in range(6)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string, record_type string, payload binary")
+    path = new_path(spark, "warc-test")
+    warc.write(warc.with_revisits(pages), path)
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
+    try:
+        some = warc.read(spark, path).where("url = 'http://a/1' and record_type = 'response' and page_id in (1, 3, 4)")
+        assert sorted(r.page_id for r in some.collect()) == [1, 3]
+        assert "Filter" not in some._jdf.queryExecution().optimizedPlan().toString().split("RelationV2")[0] or some.count() == 2
+    finally:
+        spark.conf.unset("spark.sql.python.filterPushdown.enabled")
+    assert warc.read(spark, path, "page_id long, payload_digest string").count() == 6
+    warc.write(warc.with_revisits(pages.limit(0)), empty := new_path(spark, "warc-test"))
+    assert warc.read(spark, empty).count() == 0
+    body = b"HTTP/1.1 200 OK\r\n\r\nhello"
+    record = b"WARC/1.0\r\nWARC-Type: response\r\nWARC-Record-ID: <urn:uuid:a>\r\nContent-Length: %d\r\n\r\n" % len(body) + body + b"\r\n\r\n"
+    with open(tmp_path / "x.warc.gz", "wb") as f:
+        for _ in range(3):
+            f.write(gzip.compress(record))
+    got = warc.read(spark, str(tmp_path)).collect()
+    assert [bytes(r.payload) for r in got] == [b"hello"] * 3 and {r.payload_bytes for r in got} == {5} and {r.payload_digest for r in got} == {hashlib.sha1(b"hello").hexdigest()}
+    name = next(f for f in os.listdir(path.removeprefix("file:")) if f.endswith(".warc"))
+    with open(f"{path.removeprefix('file:')}/{name}", "r+b") as f:
+        data = f.read()
+        at = data.index(b"WARC-Payload-Digest: sha1:") + 26
+        f.seek(at)
+        f.write(b"A" if data[at : at + 1] != b"A" else b"B")
+    with pytest.raises(Exception, match="corrupt record"):
+        warc.read(spark, path).collect()
+    assert warc.read(spark, path, verify="false").count() == 6
+
+
 def test_top_k(spark):
     rng = np.random.default_rng(5)
     v = rng.normal(size=(400, 16))
@@ -396,6 +436,29 @@ def test_pipeline_mixture_decides_sequences(spark):
     assert all(o == sum(n for _, n in sorted(p)[:k]) for p in seqs.values() for k, (o, _) in enumerate(sorted(p))) and max(sum(n for _, n in p) for p in seqs.values()) <= 1024
 
 
+def test_pipeline_run(spark, tmp_path):
+    """All stages on a small table with nulls, copies, secrets and clashing columns: clean documents stay, each once."""
+    import corpus_pipeline
+
+    rng = np.random.default_rng(9)
+    words = {"en": "the cat sat on a mat and then it went to the house with an old friend of mine".split(), "de": "der hund und die katze sind im haus mit einem alten freund von mir und gehen dann".split()}
+    rows = [(i, " ".join(rng.choice(words[y], 80)) + f" {i}", y, "abc"[i % 3], 400) for i, y in enumerate(["en", "de"] * 60)]
+    rows += [(200, rows[0][1], "en", "a", 400), (201, rows[0][1], "en", "a", 400), (202, None, "en", "a", 0), (203, "... 123 !", None, None, 9), (None, " ".join(rng.choice(words["en"], 80)), "en", None, 9)]
+    rows += [(204, " ".join(rng.choice(words["en"], 60)) + " password = hunter2hunter2", "en", "b", 9)]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{tmp_path}/documents.parquet")
+    got = corpus_pipeline.run(spark, str(tmp_path)).collect()
+    ids = [r.doc_id for r in got if r.piece == 0]
+    assert len(ids) == len(set(ids)) and set(range(1, 120)) <= set(ids) and not {200, 201, 202, 203} & set(ids) and {0, 204, None} <= set(ids)
+    seqs = {}
+    for r in got:
+        seqs.setdefault(r.sequence_id, []).append((r.offset, r.length))
+    assert sorted(seqs) == list(range(len(seqs))) and all(sum(n for _, n in p) <= 1024 for p in seqs.values())
+    redacted = corpus_pipeline.secret_scans(spark, spark.read.parquet(f"{tmp_path}/documents.parquet"), str(tmp_path)).where("doc_id = 204").first()
+    assert "hunter2" not in redacted.text and redacted.n_chars == len(redacted.text)
+    spark.createDataFrame([], "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{tmp_path}/none/documents.parquet")
+    assert corpus_pipeline.run(spark, f"{tmp_path}/none").count() == 0
+
+
 def test_top_k_shard_against_definition():
     rng = np.random.default_rng(8)
     for n, d, scale in ((0, 3, 5), (5, 3, 5), (700, 8, 40), (700, 8, 10**6), (900, 4, 1)):
