@@ -1,8 +1,10 @@
 """The shadow-index scheme (an earlier method) and the attack on it.
 
-A client holds an R-tree whose rectangles are encrypted by a homomorphic cipher
-and asks a server for signs of differences. The attack recovers every value by a
-binary search on these signs.
+A client holds an R-tree whose rectangles are encrypted by a homomorphic cipher, and
+the encryption function; a server holds the decryption function and answers signs of
+differences and disguised distances, but no points. Trees, traversals and attacks
+here work on ciphertexts: columns of ring elements, in Arrow batches. The attack
+recovers every value by a binary search on signs alone.
 """
 
 from __future__ import annotations
@@ -10,6 +12,7 @@ from __future__ import annotations
 import random
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -30,6 +33,10 @@ class RingCipher:
     base: int
     shares: int
     seed: int
+    inverses: tuple = ()
+
+    def __post_init__(self) -> None:
+        object.__setattr__(self, "inverses", tuple(pow(self.base, -i, self.secret) for i in range(2 * self.shares + 2)))
 
     @staticmethod
     def generate(bits: int = 80, shares: int = 2, seed: int = 1) -> RingCipher:
@@ -47,8 +54,7 @@ class RingCipher:
         return [p * pow(self.base, i + 1, self.secret) % self.modulus for i, p in enumerate(parts)]
 
     def dec(self, c: list[int]) -> int:
-        inverse = pow(self.base, -1, self.secret)
-        v = sum(x * pow(inverse, i + 1, self.secret) for i, x in enumerate(c)) % self.secret
+        v = sum(x * self.inverses[i + 1] for i, x in enumerate(c)) % self.secret
         return v - self.secret if v > self.secret // 2 else v
 
     def add(self, a: list[int], b: list[int]) -> list[int]:
@@ -82,10 +88,24 @@ class SignServer:
 
     def recode(self, c: list[int], secret: int = 7919) -> int:
         """A decrypted distance in an order-preserving disguise."""
+        self.calls += 1
         v = self.cipher.dec(c)
         return v * secret + hash((v, secret)) % (secret // 2)
 
 
+@dataclass(frozen=True)
+class ShadowClient:
+    """Holds the encrypted tree and the encryption function, never the decryption
+    function: it can add, multiply and encrypt, and must ask for signs."""
+
+    tree: DataFrame
+    cipher: RingCipher
+
+    def __post_init__(self) -> None:
+        if any(c in self.tree.columns for c in ("x_lo", "x_hi", "y_lo", "y_hi", "x", "y")):
+            raise ValueError("a client's tree has no plain coordinates")
+
+
 def mindist_enc(cipher: RingCipher, server: SignServer, q: list, lo: list, hi: list, rng: random.Random) -> list[int]:
     """Encrypted four times squared distance of an encrypted query to an
     encrypted rectangle; signs come from scrambled differences."""
@@ -104,6 +124,144 @@ def mindist2_x4(q, lo, hi):
     return two.cast("decimal(19,0)") * two.cast("decimal(19,0)")
 
 
+ENC = "array<binary>"
+SIDES = ("x_lo", "x_hi", "y_lo", "y_hi")
+
+
+def _out(c: list[int], width: int) -> list[bytes]:
+    return [v.to_bytes(width, "big") for v in c]
+
+
+def _in(c: list[bytes]) -> list[int]:
+    return [int.from_bytes(v, "big") for v in c]
+
+
+def _width(cipher: RingCipher) -> int:
+    return (cipher.modulus.bit_length() + 7) // 8
+
+
+def encrypted(rows: DataFrame, columns: list[str], cipher: RingCipher, seed: int = 17) -> DataFrame:
+    """rows with the named whole-number columns encrypted, as c_<name>; the plain ones
+    are gone. Shares are drawn anew for every value."""
+    rest = [c for c in rows.columns if c not in columns]
+    schema = ", ".join([f"{c} {rows.schema[c].dataType.simpleString()}" for c in rest] + [f"c_{c} {ENC}" for c in columns])
+    shared = rows.sparkSession.sparkContext.broadcast(cipher)  # a key travels apart from plans and event logs
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cipher = shared.value
+        width = _width(cipher)
+        for batch in batches:
+            values = [batch.column(len(rest) + i).to_pylist() for i in range(len(columns))]
+            rng = random.Random(f"{seed}{len(batch)}{[v[:3] for v in values]}")
+            made = [pa.array([None if v is None else _out(cipher.enc(int(v), rng), width) for v in column], pa.list_(pa.binary())) for column in values]
+            yield pa.RecordBatch.from_arrays([*batch.columns[: len(rest)], *made], names=[*rest, *(f"c_{c}" for c in columns)])
+
+    return rows.select(*rest, *[F.col(c).cast("long").alias(c) for c in columns]).mapInArrow(run, schema)
+
+
+def shadow_tree(tree: DataFrame, cipher: RingCipher) -> DataFrame:
+    """An R-tree with encrypted rectangles; structure and pointers stay as they are."""
+    return settle(encrypted(tree.select("level", "node_id", "parent_id", "pid", *SIDES), list(SIDES), cipher), "shadow")
+
+
+def shadow_nn_enc(client: ShadowClient, queries: DataFrame, cipher: RingCipher) -> DataFrame:
+    """(qid, x, y) -> (qid, pid, visited, calls): down the encrypted tree, level by
+    level. For every entry the client forms the encrypted distance from signs and
+    gets it back recoded, so it only ever compares disguised distances: the nearest
+    one of each query's rectangles, and for points the answer itself. A rectangle
+    stays while its disguised distance is not above the smallest disguised distance
+    from the query to the far corner of any rectangle of that query."""
+    spark = queries.sparkSession
+    tree = client.tree
+    shared = spark.sparkContext.broadcast(cipher)  # the map stands for both parties; each call of the server's is counted
+    sealed = settle(encrypted(queries.select("qid", "x", "y"), ["x", "y"], cipher), "queries")
+    top = tree.agg(F.max("level")).first()[0]
+    front = sealed.select("*", F.lit(0).cast("long").alias("node_id"))
+    costs = []
+
+    def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cipher = shared.value
+        for batch in batches:
+            rng, server = random.Random(len(batch)), SignServer(cipher)
+            columns = [batch.column(i).to_pylist() for i in range(batch.num_columns)]
+            near, far, calls = [], [], []
+            for qx, qy, *bounds in zip(*columns[3:9], strict=True):
+                before = server.calls
+                q, (xl, xh, yl, yh) = (_in(qx), _in(qy)), map(_in, bounds)
+                near.append(server.recode(mindist_enc(cipher, server, list(q), [xl, yl], [xh, yh], rng)))
+                total = cipher.enc(0, rng)  # four times the squared distance of the farther corner
+                for v, lo, hi in ((q[0], xl, xh), (q[1], yl, yh)):
+                    a, b = cipher.sub(v, lo), cipher.sub(hi, v)
+                    wide = a if server.sign(cipher.times(cipher.sub(a, b), rng.randrange(1, 1 << 8))) > 0 else b
+                    total = cipher.add(total, cipher.times(cipher.mul(wide, wide), 4))
+                far.append(server.recode(total))
+                calls.append(server.calls - before)
+            text = lambda v: pa.array([str(x) for x in v])  # noqa: E731  disguised distances can pass 64 bits
+            yield pa.RecordBatch.from_arrays([*batch.columns[:5], text(near), text(far), pa.array(calls, pa.int64())], names=["qid", "kid", "pid", "c_x", "c_y", "near", "far", "calls"])
+
+    for level in range(top - 1, -1, -1):
+        kids = tree.where(F.col("level") == level).select(F.col("node_id").alias("kid"), F.col("parent_id").alias("node_id"), "pid", *[f"c_{c}" for c in SIDES])
+        seen = front.select("qid", "node_id", "c_x", "c_y").join(kids, "node_id").select("qid", "kid", "pid", "c_x", "c_y", *[f"c_{c}" for c in SIDES])
+        scored = settle(seen.mapInArrow(score, f"qid long, kid long, pid long, c_x {ENC}, c_y {ENC}, near string, far string, calls long"), "frontier")
+        scored = scored.withColumn("near", F.col("near").cast("decimal(38,0)")).withColumn("far", F.col("far").cast("decimal(38,0)"))
+        costs.append(scored.groupBy("qid").agg(F.count("*").alias("visited"), F.sum("calls").alias("calls")))
+        bound = scored.groupBy("qid").agg(F.min("far").alias("bound"))
+        # the disguise adds less than half a step: a step more than the bound keeps every tie
+        front = scored.join(bound, "qid").where(F.col("near") <= F.col("bound") + 7919).select("qid", "c_x", "c_y", F.col("kid").alias("node_id"), "pid", "near")
+    best = front.groupBy("qid").agg(F.min(F.struct("near", "pid")).alias("b")).select("qid", "b.pid")
+    cost = reduce(DataFrame.unionByName, costs).groupBy("qid").agg(F.sum("visited").alias("visited"), F.sum("calls").alias("calls"))
+    return best.join(cost, "qid").select("qid", "pid", "visited", "calls")
+
+
+def recover_sealed(sealed: DataFrame, column: str, keys: list[str], cipher: RingCipher, lo: int, hi: int, pivot: str = "midpoint", precision: int = 1, seed: int = 5) -> DataFrame:
+    """The attack on ciphertexts: keys and an encrypted column -> keys, v, steps,
+    calls. The client encrypts pivots and asks for signs of differences; nothing is
+    decrypted but by those signs. Values are found in units of 1 / precision, so reals
+    of a known precision are recovered too (v is a double then). Map only, all rows at
+    once; steps are at most ceil(log2(range)) with midpoints."""
+    shared = sealed.sparkSession.sparkContext.broadcast(cipher)
+    lo, hi = lo * precision, hi * precision
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cipher = shared.value
+        for batch in batches:
+            rng, server = random.Random(f"{seed}{len(batch)}"), SignServer(cipher)
+            found, steps = [], []
+            for c in batch.column(len(keys)).to_pylist():
+                a, b, n, held = lo, hi, 0, _in(c)
+                while a < b:
+                    x = a + (b - a + 1) // 2 if pivot == "midpoint" else rng.randint(a + 1, b)
+                    if server.sign(cipher.sub(held, cipher.enc(x, rng))) < 0:
+                        b = x - 1
+                    else:
+                        a = x
+                    n += 1
+                found.append(a)
+                steps.append(n)
+            values = pa.array(found, pa.int64()) if precision == 1 else pa.array([v / precision for v in found], pa.float64())
+            yield pa.RecordBatch.from_arrays([*batch.columns[: len(keys)], values, pa.array(steps, pa.int64())], names=[*keys, "v", "steps"])
+
+    kinds = ", ".join(f"{k} {sealed.schema[k].dataType.simpleString()}" for k in keys)
+    return sealed.select(*keys, column).mapInArrow(run, f"{kinds}, v {'long' if precision == 1 else 'double'}, steps long")
+
+
+def recover_shadow(shadow: DataFrame, cipher: RingCipher, lo: int, hi: int, entries: str = "all", pivot: str = "midpoint") -> DataFrame:
+    """(level, node_id, bound, v, steps) of an encrypted tree: points only ('leaf')
+    or the rectangles of all entries."""
+    some = shadow.where("level = 0") if entries == "leaf" else shadow
+    bounds = ("x_lo", "y_lo") if entries == "leaf" else SIDES
+    rows = some.select("level", "node_id", F.inline(F.array(*[F.struct(F.lit(c).alias("bound"), F.col(f"c_{c}").alias("c")) for c in bounds])))
+    return recover_sealed(rows, "c", ["level", "node_id", "bound"], cipher, lo, hi, pivot)
+
+
+def recover_query(sealed: DataFrame, cipher: RingCipher, lo: int, hi: int) -> DataFrame:
+    """(qid, c_x, c_y) -> (qid, x, y, steps): the same on a query's ciphertext."""
+    rows = sealed.select("qid", F.inline(F.array(*[F.struct(F.lit(c).alias("axis"), F.col(f"c_{c}").alias("c")) for c in ("x", "y")])))
+    found = recover_sealed(rows, "c", ["qid", "axis"], cipher, lo, hi)
+    at = lambda c: F.max(F.when(F.col("axis") == c, F.col("v"))).alias(c)
+    return found.groupBy("qid").agg(at("x"), at("y"), F.sum("steps").alias("steps"))
+
+
 def r_tree(points: DataFrame, fanout: int = 64) -> DataFrame:
     """(pid, x, y) -> (level, node_id, parent_id, x_lo, x_hi, y_lo, y_hi, pid):
     strips of x, runs of y; entries of level 0 are points."""
@@ -153,38 +311,8 @@ def shadow_nn(tree: DataFrame, queries: DataFrame) -> DataFrame:
 
 
 def recover_values(values: DataFrame, lo: int, hi: int, pivot: str = "midpoint", cipher: RingCipher | None = None, seed: int = 5) -> DataFrame:
-    """(pid, v) -> (pid, v, steps): every value found from signs alone, all rows at
-    once, map only. With a cipher, values are encrypted and the sign comes from
-    decrypting differences; without it the comparison itself is the oracle."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            truth = batch.column(1).to_numpy(zero_copy_only=False).astype(np.int64)
-            rng = np.random.default_rng([seed, len(truth), int(truth[0]) & 0xFFFF if len(truth) else 0])
-            a, b = np.full(len(truth), lo, np.int64), np.full(len(truth), hi, np.int64)
-            steps = np.zeros(len(truth), np.int64)
-            if cipher is not None:
-                draw = random.Random(seed)
-                held = [cipher.enc(int(v), draw) for v in truth]
-                server = SignServer(cipher)
-            while (live := np.flatnonzero(a < b)).size:
-                x = a[live] + (b[live] - a[live] + 1) // 2 if pivot == "midpoint" else rng.integers(a[live] + 1, b[live] + 1)
-                if cipher is None:
-                    below = truth[live] < x  # sign(v - x)
-                else:
-                    below = np.array([server.sign(cipher.sub(held[i], cipher.enc(int(p), draw))) < 0 for i, p in zip(live, x, strict=True)])
-                b[live] = np.where(below, x - 1, b[live])
-                a[live] = np.where(below, a[live], x)
-                steps[live] += 1
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(a), pa.array(steps)], names=["pid", "v", "steps"])
-
-    return values.select("pid", F.col("v").cast("long").alias("v")).mapInArrow(run, "pid long, v long, steps long")
-
-
-def recover_entries(tree: DataFrame, lo: int, hi: int, entries: str = "all", pivot: str = "midpoint") -> DataFrame:
-    """(level, node_id, axis, bound, v, steps) for points only ('leaf') or for the
-    rectangles of all entries."""
-    some = tree.where("level = 0") if entries == "leaf" else tree
-    bounds = ["x_lo", "y_lo"] if entries == "leaf" else ["x_lo", "x_hi", "y_lo", "y_hi"]
-    rows = settle(some.select("level", "node_id", F.explode(F.array(*[F.struct(F.lit(c).alias("bound"), F.col(c).alias("v")) for c in bounds])).alias("e")).select(F.monotonically_increasing_id().alias("pid"), "level", "node_id", "e.bound", "e.v"), "entries")
-    return rows.drop("v").join(recover_values(rows.select("pid", "v"), lo, hi, pivot), "pid").drop("pid")
+    """(pid, v) -> (pid, v, steps): values are encrypted, then recovered from signs of
+    their ciphertexts alone."""
+    cipher = cipher or RingCipher.generate()
+    sealed = settle(encrypted(values.select("pid", "v"), ["v"], cipher), "sealed")
+    return recover_sealed(sealed, "c_v", ["pid"], cipher, lo, hi, pivot, seed=seed)
