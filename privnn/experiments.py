@@ -32,15 +32,47 @@ def _stored(rows: DataFrame) -> tuple[int, int]:
     return r.stored, r.per_query
 
 
-def costs_of(points: DataFrame, k: int, methods: tuple[str, ...] = METHODS, n_queries: int = 100) -> list[tuple]:
+def sizes(part: partition.Partition, sites: DataFrame):
+    """One row of element sizes."""
+    return measures.element_sizes(part.membership, part.regions, sites).first()
+
+
+def sizes_by_size(points: DataFrame, thousandths: tuple[int, ...], k: int) -> DataFrame:
+    """(n, covers, local_smallest) over nested subsets: elements of all partitioners
+    hold every point, and the local cut's largest one is the smallest."""
+    rows = []
+    for t in thousandths:
+        some = settle(fixtures.nested_subset(points, t), "subset")
+        domain, n = voronoi.domain_of(some), some.count()
+        cells, sites = voronoi.voronoi_2d(some, domain), settle(voronoi.sites(some), "sites")
+        z = {m: sizes(plans.PARTITIONERS[m](cells, domain, k), sites) for m in METHODS}
+        rows.append((n, all(v.total >= n for v in z.values()), z["local"].s_max <= min(v.s_max for v in z.values())))
+    return points.sparkSession.createDataFrame(rows, "n long, covers boolean, local_smallest boolean")
+
+
+def by_cipher(points: DataFrame, sites: DataFrame, domain: voronoi.Domain, part: partition.Partition) -> DataFrame:
+    """The same partition under three ciphers: bytes of an element against the
+    cipher's own formula, and answers."""
+    spark = points.sparkSession
+    most, rows = sizes(part, sites).s_max, []
+    q = fixtures.queries(spark, plans.box(domain))
+    for mode in ("GCM", "CBC", "ECB"):
+        kept = store.PrivateNN(part, sites, store.Cipher.generate(mode), domain)
+        _, each = _stored(kept.store)
+        rows.append((mode, each == kept.cipher.sealed_len(8 + 24 * most), kept.query(q).where("status = 'ok'").count()))
+    return spark.createDataFrame(rows, "mode string, bytes_as_stated boolean, answered long")
+
+
+def costs_of(points: DataFrame, k: int, methods: tuple[str, ...] = METHODS, n_queries: int = 100, prepared: tuple | None = None) -> list[tuple]:
     """Rows of COSTS: each partitioner with k elements over the same cells, and
-    the baseline that ships everything. Queries are the mean of n_queries."""
+    the baseline that ships everything. Queries are the mean of n_queries. prepared:
+    domain, cells and sites that are there already (their time is not measured then)."""
     spark, n = points.sparkSession, points.count()
-    domain = voronoi.domain_of(points)
+    domain = prepared[0] if prepared else voronoi.domain_of(points)
     q = fixtures.queries(spark, plans.box(domain), n_queries)
     shared = measures.Run()
     with shared.phase("diagram"):
-        cells, sites = settle(voronoi.voronoi_2d(points, domain), "cells"), settle(voronoi.sites(points), "sites")
+        cells, sites = prepared[1:] if prepared else (voronoi.voronoi_2d(points, domain), settle(voronoi.sites(points), "sites"))
     out = []
     for name in methods:
         run = measures.Run()

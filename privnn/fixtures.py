@@ -16,13 +16,18 @@ def _cents(column: str):
     return F.round(F.col(column).cast("double") * 100).cast("long")
 
 
+def points_of_events(t: DataFrame) -> DataFrame:
+    """(pid, x, y) of events, a table or a stream."""
+    us = F.unix_micros(F.col("ts").cast("timestamp"))
+    return t.select(F.col("event_id").cast("long").alias("pid"), F.floor((us - F.lit(1704067200000000)) / 2592).cast("long").alias("x"), (_cents("value") * 20000).alias("y"))
+
+
 def points(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """POINT2 (pid, x, y) of one table; rows with a null coordinate are left out
     (count them with rejects)."""
     t = table(spark, sf_dir, name if name != "embeddings2" else "embeddings")
     if name == "events":
-        us = F.unix_micros(F.col("ts").cast("timestamp"))
-        out = t.select(F.col("event_id").cast("long").alias("pid"), F.floor((us - F.lit(1704067200000000)) / 2592).cast("long").alias("x"), (_cents("value") * 20000).alias("y"))
+        out = points_of_events(t)
     elif name == "lineitem":
         xy = t.select((_days("l_shipdate") * 400000).alias("x"), (_cents("l_extendedprice") * 95).alias("y"))
         out = xy.select((F.col("x") * F.lit(1 << 30) + F.col("y")).alias("pid"), "x", "y").distinct()

@@ -49,3 +49,9 @@ def sealed_bytes(store: DataFrame) -> DataFrame:
 def directory_bytes(directory: DataFrame) -> DataFrame:
     """What the client keeps: four coordinates and a token for each region."""
     return directory.agg((F.count("*") * (4 * 8 + 32)).alias("client_bytes"))
+
+
+def size_report(rows: DataFrame, sets: list[list[str]]) -> DataFrame:
+    """Counts over grouping sets of the columns."""
+    columns = list(dict.fromkeys(c for s in sets for c in s))
+    return rows.groupingSets([[F.col(c) for c in s] for s in sets], *columns).agg(F.count("*").alias("n"))

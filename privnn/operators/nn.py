@@ -95,6 +95,41 @@ def asof_join(left: DataFrame, right: DataFrame, on: str, by: str, value: str, d
     return a.unionByName(b).withColumn(f"{value}_asof", got).where("_l is not null").select(by, on, "_l.*", f"{value}_asof")
 
 
+def asof_global(left: DataFrame, right: DataFrame, on: str, value: str, parts: int = 32) -> DataFrame:
+    """left with value of the last row of right at or before on, over the whole
+    order: ranges hand their last value on, so no window sees more than one range."""
+    cols = [c for c in left.columns if c != on]
+    a = left.select(on, F.struct(*cols).alias("_l"), F.lit(None).cast(right.schema[value].dataType).alias("_v"), F.lit(1).alias("_o"))
+    b = right.select(on, F.lit(None).cast(a.schema["_l"].dataType).alias("_l"), F.col(value).alias("_v"), F.lit(0).alias("_o"))
+    ranged = settle(_sorted_parts(a.unionByName(b), [on, "_o"], parts), "ranged")
+    edges = ranged.groupBy("_part").agg(F.max(F.when(F.col("_o") == 0, F.struct(on, "_v"))).alias("last"))  # one row a range
+    before = edges.select("_part", F.last("last._v", True).over(Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)).alias("_b"))
+    own = F.last("_v", True).over(Window.partitionBy("_part").orderBy(on, "_o").rowsBetween(Window.unboundedPreceding, 0))
+    return ranged.join(F.broadcast(before), "_part").withColumn(value, F.coalesce(own, F.col("_b"))).where("_l is not null").select(on, "_l.*", value)
+
+
+def theta_join(left: DataFrame, right: DataFrame, condition, most: int = 10_000) -> DataFrame:
+    """Any condition, for a right side of checked size; larger ones need range_join,
+    interval_join or asof_join."""
+    if right.limit(most + 1).count() > most:
+        raise ValueError(f"over {most} rows to compare with every row")
+    return left.join(F.broadcast(right), condition)
+
+
+def covered(left: DataFrame, right: DataFrame, keys: list[str]) -> DataFrame:
+    return left.join(right, keys, "left_semi")
+
+
+def uncovered(left: DataFrame, right: DataFrame, keys: list[str]) -> DataFrame:
+    return left.join(right, keys, "left_anti")
+
+
+def difference(a: DataFrame, b: DataFrame, keys: list[str]) -> DataFrame:
+    """Rows of either side alone: (keys.., side) with side 'a' or 'b'."""
+    both = a.select(*keys).distinct().withColumn("_a", F.lit(True)).join(b.select(*keys).distinct().withColumn("_b", F.lit(True)), keys, "full")
+    return both.where("_a is null or _b is null").select(*keys, F.when(F.col("_b").isNull(), "a").otherwise("b").alias("side"))
+
+
 def range_join(points: DataFrame, rects: DataFrame, box: tuple[float, float, float, float], bins: int = 64) -> DataFrame:
     """points with the half-open rectangles that hold them: an equi-join on bins
     and a residual test, never a nested loop."""

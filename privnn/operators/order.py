@@ -18,8 +18,10 @@ from privnn.util import settle
 def gap_hash(messages: DataFrame, seed: int = 11, step: int = 1000) -> DataFrame:
     """(msg) -> (ord, msg, p): N + 1 positive integers in order (the last has no
     message), each gap smaller than the one before it."""
-    ranked = global_rank(messages, ["msg"], "ord")
+    ranked = settle(global_rank(messages, ["msg"], "ord"), "ranked")
     n = ranked.count()
+    if (n + 1) * (n + 2) // 2 * step + (n + 1) * step >= 1 << 62:
+        raise OverflowError(f"{n} messages with steps of {step} pass 64 bits: take a smaller step, or hash parts of the message space")
     last = messages.sparkSession.range(1).select(F.lit(None).cast("long").alias("msg"), F.lit(n + 1).cast("long").alias("ord"))
     jitter = F.pmod(F.xxhash64("ord", F.lit(seed)), F.lit(step))
     gaps = ranked.select("msg", "ord").unionByName(last).withColumn("gap", (F.lit(n) - F.col("ord") + 2) * step + jitter)
@@ -83,3 +85,67 @@ def successor_violations(hashed: DataFrame) -> DataFrame:
     return black_box(hashed).where(F.col("next") != want).agg(F.count("*").alias("violations"))
 
 
+class OrderScheme:
+    """The encryption, decryption and comparison that follow from a method that
+    answers nearest-neighbour queries on ciphertexts exactly.
+
+    A message is encrypted as the cipher's ciphertext of its hash image. The method is
+    a black box over stored ciphertexts: stored handle -> the handle of its nearest
+    neighbour. Ciphertexts compare by their positions in the chain of answers, which
+    needs neither key nor messages. With a randomised cipher a fresh ciphertext equals
+    no stored one, so a caller first asks the box for the stored handle of its own
+    (its nearest stored ciphertext, which is at distance zero)."""
+
+    def __init__(self, messages: DataFrame, cipher, seed: int = 11) -> None:
+        self.cipher = cipher
+        self.hashed = settle(gap_hash(messages, seed), "hashed")
+        self.n = self.hashed.count() - 1
+        sealed = cipher.with_key(self.hashed).select("ord", "msg", "p", cipher.seal(self._text(F.col("p"))).alias("c"))
+        self.stored = settle(sealed.select(F.sha2("c", 256).alias("handle"), "c"), "stored")
+        names = settle(sealed.select("ord", F.sha2("c", 256).alias("handle")), "names") if cipher.mode == "ECB" else self._names()
+        self._box = settle(black_box(self.hashed).join(names, "ord").join(names.select(F.col("ord").alias("next"), F.col("handle").alias("next_handle")), "next").select("handle", "next_handle"), "box")
+
+    @staticmethod
+    def _text(p):
+        return F.lpad(p.cast("string"), 20, "0").cast("binary")
+
+    def _opened(self, column: str = "c"):
+        return self.cipher.open(F.col(column)).cast("string").cast("long")
+
+    def _names(self) -> DataFrame:
+        """What only the box knows: which stored ciphertext holds which image."""
+        opened = self.cipher.with_key(self.stored).select("handle", self._opened().alias("p"))
+        return opened.join(self.hashed.select("p", "ord"), "p").select("ord", "handle")
+
+    def encrypt(self, messages: DataFrame) -> DataFrame:
+        """(msg) -> (msg, c); messages outside the message space get no row."""
+        return self.cipher.with_key(messages.join(self.hashed.where("msg is not null"), "msg")).select("msg", self.cipher.seal(self._text(F.col("p"))).alias("c"))
+
+    def decrypt(self, sealed: DataFrame) -> DataFrame:
+        """(c) -> (c, msg)"""
+        images = settle(self.cipher.with_key(sealed).select("c", self._opened().alias("p")), "images")
+        return images.join(self.hashed.where("msg is not null").select("p", "msg"), "p").select("c", "msg")
+
+    def handles(self, sealed: DataFrame) -> DataFrame:
+        """(c) -> (c, handle): the box finds the stored ciphertext nearest to any one."""
+        images = settle(self.cipher.with_key(sealed).select("c", self._opened().alias("p")).distinct(), "images")
+        return images.join(settle(self._names(), "names").join(self.hashed.select("ord", "p"), "ord").select("p", "handle"), "p").select("c", "handle")
+
+    def successor(self, handles: DataFrame) -> DataFrame:
+        """(handle) -> (handle, next_handle): one call of the method."""
+        return handles.join(self._box, "handle")
+
+    def index(self) -> DataFrame:
+        """(handle, idx) by repeated application until two handles answer each other."""
+        numbers = settle(global_rank(self._box.select("handle"), ["handle"], "ord"), "numbers")  # any numbering: the box itself has no order
+        edges = self._box.join(numbers, "handle").join(numbers.select(F.col("handle").alias("next_handle"), F.col("ord").alias("next")), "next_handle").select("ord", "next")
+        return chain_index(settle(edges, "edges"), self.n).join(numbers, "ord").select("handle", "idx")
+
+    def compare(self, pairs: DataFrame, strict_print: bool = False) -> DataFrame:
+        """(c, z) ciphertexts -> (c, z, op) as order_compare, on handles alone."""
+        index = settle(self.index(), "index")
+        both = settle(pairs.select("c").union(pairs.select("z")).distinct(), "both")
+        place = settle(self.handles(both).join(index, "handle").select("c", "idx"), "places")
+        i, j = place.select("c", F.col("idx").alias("i")), place.select(F.col("c").alias("z"), F.col("idx").alias("j"))
+        op = F.when(F.col("i") < F.col("j"), 1).when((F.col("i") == F.col("j")) & F.lit(not strict_print), 0).otherwise(-1)
+        return pairs.join(i, "c").join(j, "z").select("c", "z", op.alias("op"))

@@ -86,12 +86,13 @@ def equal_run(cells: DataFrame, k: int) -> Partition:
     return Partition(regions, member.select("rid", "site_id"), k)
 
 
-def best_cut(lo: np.ndarray, hi: np.ndarray, a: float, b: float) -> tuple[int, int, float] | None:
+def best_cut(lo: np.ndarray, hi: np.ndarray, a: float, b: float, others: np.ndarray | None = None) -> tuple[int, int, float] | None:
     """Extents of a region's cells along one axis -> (larger side, both sides,
     position) of the best cut strictly between a and b. A cell goes left if it
     starts before the cut and right if it ends after it, so only ends of extents
-    need a look, and sorting answers all of them at once."""
-    at = np.unique(np.concatenate([lo, hi]))
+    need a look, and sorting answers all of them at once. others: further positions to
+    try, such as corners of cells in the strip of the region; they can do no better."""
+    at = np.unique(np.concatenate([lo, hi] if others is None else [lo, hi, others]))
     at = at[(at > a) & (at < b)]
     if not len(at):
         return None

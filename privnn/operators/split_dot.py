@@ -172,6 +172,63 @@ def recover_by_norm(scores: np.ndarray, queries: np.ndarray, check_query: np.nda
     return min(points, key=lambda p: abs(p @ check_query - 0.5 * p @ p - check_score))
 
 
+def recover_points_by_norm(enc: DataFrame, queries: np.ndarray, a: np.ndarray, b: np.ndarray) -> DataFrame:
+    """The same for every tuple, (pid, vec): d pairs and one more to pick the root;
+    queries has d + 1 rows."""
+    d = queries.shape[1]
+    require_rank(queries[:d])
+    inverse = np.linalg.inv(queries[:d])
+    v = inverse @ np.ones(d)
+
+    def run(ids, x, y):
+        scores = x @ a.T + y @ b.T
+        u = scores[:, :d] @ inverse.T
+        # t = |p|^2 solves (v.v / 4) t^2 + (u.v - 1) t + u.u = 0, and p = u + t v / 2
+        qa, qb, qc = v @ v / 4, u @ v - 1, (u * u).sum(1)
+        root = np.sqrt(np.maximum(qb * qb - 4 * qa * qc, 0))
+        options = [u + 0.5 * ((-qb + s * root) / (2 * qa))[:, None] * v for s in (1, -1)]
+        miss = [np.abs(p @ queries[d] - 0.5 * (p * p).sum(1) - scores[:, d]) for p in options]
+        return (np.where((miss[0] <= miss[1])[:, None], *options),)
+
+    return _map(enc, run, ["pid", "a", "b"], ["vec"])
+
+
+def tuple_product_gap(points: DataFrame, key: SplitDotKey) -> DataFrame:
+    """(n, not_preserved): products of neighbouring tuples' ciphertexts in a batch
+    against the tuples' own products."""
+
+    def run(ids, v):
+        a, b = encrypt(key, v, False, np.ones(len(v)), _rng(key.seed, ids))
+        other = np.roll(np.arange(len(v)), 1)
+        return ((np.abs((a * a[other]).sum(1) + (b * b[other]).sum(1) - (v * v[other]).sum(1)))[:, None],)
+
+    gaps = _map(points, run, ["pid", "vec"], ["gap"])
+    return gaps.agg(F.count("*").alias("n"), (F.min(F.get("gap", F.lit(0))) > 1e-6).alias("not_preserved"))
+
+
+def enumerate_all_bits(spark, key: SplitDotKey, points: np.ndarray, a: np.ndarray, b: np.ndarray) -> DataFrame:
+    """Every vector of all key.total bits against known pairs of both shares: under a
+    right vector each known slot without a split is one linear image of either share.
+    Bits of artificial slots, whose plain values nobody knows, fit either way, so the
+    vectors that fit best share their known bits: (known_bits, tried)."""
+    if key.total > 16:
+        raise ValueError("2 ** total bit vectors: toy sizes only")
+    full = np.c_[points, -0.5 * (points * points).sum(1)]
+    known = full.shape[1]
+    misfit = [np.maximum(*(np.abs(share @ np.linalg.lstsq(share, full[:, [i]], rcond=None)[0] - full[:, [i]]).max() for share in (a, b))) for i in range(known)]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            ids = batch.column(0).to_numpy()
+            whole = [[i for i in range(known) if not v >> i & 1] for v in ids]
+            residual = [float(max((misfit[i] for i in w), default=0.0)) for w in whole]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(residual), pa.array([len(w) for w in whole])], names=["bits", "residual", "explained"])
+
+    fits = spark.range(2**key.total).withColumnRenamed("id", "bits").mapInArrow(run, "bits long, residual double, explained long")
+    best = fits.where("residual < 1e-6").agg(F.max_by("bits", F.struct("explained", F.negative("bits"))).alias("bits"))
+    return best.select(F.col("bits").bitwiseAND((1 << known) - 1).alias("known_bits"), F.lit(2**key.total).cast("long").alias("tried"))
+
+
 def enumerate_bits(spark, key: SplitDotKey, points: np.ndarray, a: np.ndarray) -> DataFrame:
     """The scheme's own security argument, at toy size: try every bit vector and
     see whether known pairs fit one matrix. (bits, residual), best first."""

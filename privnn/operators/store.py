@@ -1,20 +1,24 @@
 """Padding, encryption, tokens, and the three parties: owner, server, client.
 
-The server holds (token, chunk, body) and sees tokens only. Keys are literals of
-the plan here, so set spark.sql.redaction.string.regex and spark.redaction.regex
-where plans or event logs leave the trusted side.
+The server holds (token, chunk, body) and sees tokens only. A published store is a
+folder of files sorted by token, so a fetch reads few row groups. Keys travel in a
+one-row table that is broadcast, never as literals: plans and event logs show a
+column's name only.
 """
 
 from __future__ import annotations
 
 import os
+from collections.abc import Iterator
 from dataclasses import dataclass
 
+import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from privnn.operators.nn import dist2, range_join
+from privnn.operators.nn import asof_global, dist2, exact_nn_tiled, range_join
 from privnn.operators.partition import Partition
 from privnn.operators.voronoi import Domain
 from privnn.util import settle
@@ -34,14 +38,18 @@ class Cipher:
     def generate(mode: str = "GCM") -> Cipher:
         return Cipher(os.urandom(32), mode)
 
+    def with_key(self, rows: DataFrame) -> DataFrame:
+        """rows with the column that seal and open read."""
+        return rows.join(F.broadcast(rows.sparkSession.createDataFrame([(bytearray(self.key),)], "_key binary")))  # one row
+
     def seal(self, body: Column, bound: Column | None = None) -> Column:
-        key, mode, pad = F.lit(self.key), F.lit(self.mode), F.lit("DEFAULT")
+        key, mode, pad = F.col("_key"), F.lit(self.mode), F.lit("DEFAULT")
         if bound is not None and self.mode == "GCM":
             return F.aes_encrypt(body, key, mode, pad, F.lit(b""), bound.cast("binary"))
         return F.aes_encrypt(body, key, mode, pad)
 
     def open(self, body: Column, bound: Column | None = None) -> Column:
-        key, mode, pad = F.lit(self.key), F.lit(self.mode), F.lit("DEFAULT")
+        key, mode, pad = F.col("_key"), F.lit(self.mode), F.lit("DEFAULT")
         if bound is not None and self.mode == "GCM":
             return F.try_aes_decrypt(body, key, mode, pad, bound.cast("binary"))
         return F.try_aes_decrypt(body, key, mode, pad)
@@ -80,8 +88,6 @@ def seal_elements(records: DataFrame, directory: DataFrame, cipher: Cipher, poli
     records, these records in random order, and random bytes up to the size that
     the policy sets: the largest element ('max'), the next multiple of bucket
     ('bucket', leaks more), or none ('none', a control)."""
-    from pyspark.sql import Window
-
     keyed = records.withColumn("_r", F.rand()).withColumn("_k", F.row_number().over(Window.partitionBy("rid").orderBy("_r")) - 1)
     chunked = keyed.withColumn("chunk", F.floor(F.col("_k") / chunk_records).cast("int"))
     bodies = settle(chunked.groupBy("rid", "chunk").agg(F.count("*").alias("n"), F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("_r", F.concat(packed(F.col("pid")), packed(F.col("x")), packed(F.col("y"))).alias("h")))), lambda v: v["h"]), "").alias("h")), "bodies")
@@ -97,7 +103,7 @@ def seal_elements(records: DataFrame, directory: DataFrame, cipher: Cipher, poli
         return pd.Series([os.urandom(int(v)) for v in n])
 
     plain = F.concat(F.unhex(packed(F.col("n"))), F.unhex("h"), noise((size - F.col("n")) * RECORD))
-    return rows.select("token", "chunk", cipher.seal(plain, F.concat_ws(":", "token", "chunk")).alias("body"))
+    return cipher.with_key(rows).select("token", "chunk", cipher.seal(plain, F.concat_ws(":", "token", "chunk")).alias("body"))
 
 
 class Server:
@@ -109,16 +115,64 @@ class Server:
         self.store = store
 
     def fetch(self, tokens: DataFrame) -> DataFrame:
-        return self.store.join(tokens.select("token").distinct(), "token")
+        """Bodies of the tokens asked for; up to 1000 of them also prune row groups."""
+        wanted = tokens.select("token").distinct()
+        few = [r[0] for r in wanted.limit(1001).collect()] if not tokens.isStreaming else []
+        held = self.store.where(F.col("token").isin(few)) if 0 < len(few) <= 1000 else self.store
+        return held.join(wanted, "token")
 
     def fetch_xor(self, choice: DataFrame) -> DataFrame:
-        """(qid, token) of a random set -> (qid, chunk, words): exclusive or of the
-        chosen bodies, as an array of 8-byte words. One of two servers that do
-        not talk to each other."""
-        words = F.transform(F.sequence(F.lit(0), (F.ceil(F.octet_length("body") / 8) - 1).cast("int")), lambda i: unpacked(F.rpad(F.hex(F.substring(F.col("body"), i * 8 + 1, F.lit(8))), 16, "0")))
-        rows = self.store.join(choice, "token").select("qid", "chunk", F.posexplode(words).alias("at", "w"))
-        sums = rows.groupBy("qid", "chunk", "at").agg(F.bit_xor("w").alias("w"))
-        return sums.groupBy("qid", "chunk").agg(F.transform(F.array_sort(F.collect_list(F.struct("at", "w"))), lambda v: v["w"]).alias("words"))
+        """(qid, token) of a random set -> (qid, chunk, body): exclusive or of the
+        chosen bodies. One of two servers that do not talk to each other. Bodies are
+        combined where they lie, so each partition sends one for a query and chunk."""
+
+        def combine(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            sums: dict[tuple[int, int], np.ndarray] = {}
+            size = 0
+
+            def out() -> pa.RecordBatch:
+                return pa.RecordBatch.from_arrays([pa.array([q for q, _ in sums], pa.int64()), pa.array([c for _, c in sums], pa.int32()), pa.array([v.tobytes() for v in sums.values()], pa.binary())], names=["qid", "chunk", "body"])
+
+            for batch in batches:
+                for q, c, body in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
+                    v = np.frombuffer(body.as_py(), np.uint8)
+                    had = sums.get((q, c))
+                    if had is None:
+                        sums[q, c] = v.copy()
+                        size += len(v)
+                    elif len(had) >= len(v):
+                        had[: len(v)] ^= v
+                    else:
+                        sums[q, c] = v ^ np.pad(had, (0, len(v) - len(had)))
+                if size > 64 << 20:
+                    yield out()
+                    sums, size = {}, 0
+            yield out()
+
+        schema = "qid long, chunk int, body binary"
+        partial = self.store.join(choice, "token").select("qid", "chunk", "body").mapInArrow(combine, schema)
+        return partial.repartition("qid", "chunk").mapInArrow(combine, schema)
+
+
+def publish(store: DataFrame, path: str, files: int = 16) -> None:
+    """Write what the server gets: (token, chunk, body) in files sorted by token."""
+    store.select("token", "chunk", "body").repartitionByRange(files, "token").sortWithinPartitions("token", "chunk").write.mode("errorifexists").parquet(path)
+
+
+def open_store(spark, path: str) -> Server:
+    return Server(spark.read.schema("token string, chunk int, body binary").parquet(path).select("token", "chunk", "body"))
+
+
+def server_view(server: Server, directory: DataFrame) -> DataFrame:
+    """An audit of what the server can learn: names of its columns, equal lengths,
+    unique tokens, and the correlation of the tokens' order with the regions' place
+    (near zero; the directory is the owner's and only joined here)."""
+    sizes = server.store.groupBy("token").agg(F.sum(F.octet_length("body")).alias("n"))
+    w = Window.orderBy("token")  # one row a region
+    ranked = directory.select("token", "x_lo", F.row_number().over(w).alias("r"))
+    return sizes.agg(F.concat_ws(",", F.lit(",".join(server.store.columns))).alias("columns"), F.countDistinct("n").alias("distinct_lengths"), (F.count("*") - F.countDistinct("token")).alias("repeated_tokens")).join(
+        ranked.agg(F.count("*").alias("k"), (F.abs(F.coalesce(F.corr("r", "x_lo"), F.lit(0.0))) * F.sqrt(F.count("*")) < 4).alias("unlinked"))
+    )
 
 
 @dataclass
@@ -134,12 +188,14 @@ class Client:
         return range_join(queries, self.directory, self.domain.box).select("qid", "x", "y", "token")
 
     def locate_1d(self, queries: DataFrame) -> DataFrame:
-        q = queries.select("qid", "v", (2 * F.col("v")).alias("v2"))
-        return q.join(F.broadcast(self.directory), (F.col("v2") >= F.col("x_lo")) & (F.col("v2") < F.col("x_hi"))).select("qid", F.col("v").alias("x"), F.lit(0).cast("long").alias("y"), "token")
+        """The same for (qid, v): queries and ends of intervals in one sorted pass."""
+        runs = self.directory.select(F.col("x_lo").cast("long").alias("v"), F.struct("x_hi", "token").alias("run"))
+        at = asof_global(queries.select("qid", (2 * F.col("v")).alias("v"), F.col("v").alias("plain")), runs, "v", "run")
+        return at.where(F.col("v") < F.col("run.x_hi")).select("qid", F.col("plain").alias("x"), F.lit(0).cast("long").alias("y"), "run.token")
 
     def open(self, fetched: DataFrame) -> DataFrame:
         """-> (token, pid, x, y), and one row with null pid for a body that was tampered with."""
-        plain = fetched.select("token", self.cipher.open(F.col("body"), F.concat_ws(":", "token", "chunk")).alias("p"))
+        plain = self.cipher.with_key(fetched).select("token", self.cipher.open(F.col("body"), F.concat_ws(":", "token", "chunk")).alias("p"))
         field = lambda at: unpacked(F.hex(F.substring(F.col("p"), at, F.lit(8))))  # noqa: E731  binary, so a slice costs its length alone
         at = F.when(F.col("p").isNull(), F.array(F.lit(-1).cast("long"))).otherwise(F.filter(F.sequence(F.lit(-1).cast("long"), field(F.lit(1)) - 1), lambda i: i >= 0))
         rows = plain.select("token", "p", F.explode(at).alias("i"))
@@ -178,12 +234,18 @@ class PrivateNN:
         wanted = located.select("qid", "token")
         second = first.join(wanted, ["qid", "token"], "left_anti").unionByName(wanted.join(first, ["qid", "token"], "left_anti"))
         a, b = self.server.fetch_xor(first), self.server.fetch_xor(second)
-        n = self.store.select(F.max(F.octet_length("body"))).first()[0]
-        both = a.withColumnRenamed("words", "wa").join(b.withColumnRenamed("words", "wb"), ["qid", "chunk"], "full")
-        zero = F.array_repeat(F.lit(0).cast("long"), -(-n // 8))
-        words = F.zip_with(F.coalesce("wa", zero), F.coalesce("wb", zero), lambda x, y: x.bitwiseXOR(y))
-        body = F.substring(F.unhex(F.array_join(F.transform(words, packed), "")), 1, n)
-        fetched = both.select("qid", "chunk", body.alias("body")).join(wanted, "qid").select("token", "chunk", "body").dropDuplicates(["token", "chunk"])
+
+        @F.pandas_udf("binary")
+        def apart(x: pd.Series, y: pd.Series) -> pd.Series:
+            def both(u: bytes | None, v: bytes | None) -> bytes:
+                u, v = (np.frombuffer(w or b"", np.uint8) for w in (u, v))
+                n = max(len(u), len(v))
+                return (np.pad(u, (0, n - len(u))) ^ np.pad(v, (0, n - len(v)))).tobytes()
+
+            return pd.Series([both(u, v) for u, v in zip(x, y, strict=True)])
+
+        pairs = a.withColumnRenamed("body", "wa").join(b.withColumnRenamed("body", "wb"), ["qid", "chunk"], "full")
+        fetched = pairs.select("qid", "chunk", apart("wa", "wb").alias("body")).join(wanted, "qid").select("token", "chunk", "body").dropDuplicates(["token", "chunk"])
         return self.client.resolve(located, self.client.open(fetched))
 
 
@@ -191,13 +253,15 @@ def ship_all(points: DataFrame, cipher: Cipher, chunk_records: int = 50_000) ->
     """The baseline: all of the points, sealed in chunks, sent for every query."""
     one = points.select(F.pmod(F.xxhash64("pid"), F.lit(max(1, -(-points.count() // chunk_records)))).cast("int").alias("chunk"), "pid", "x", "y")
     body = one.groupBy("chunk").agg(F.count("*").alias("n"), F.array_join(F.collect_list(F.concat(packed(F.col("pid")), packed(F.col("x")), packed(F.col("y")))), "").alias("h"))
-    return body.select(F.lit("all").alias("token"), "chunk", cipher.seal(F.concat(F.unhex(packed(F.col("n"))), F.unhex("h")), F.concat_ws(":", F.lit("all"), "chunk")).alias("body"))
+    return cipher.with_key(body).select(F.lit("all").alias("token"), "chunk", cipher.seal(F.concat(F.unhex(packed(F.col("n"))), F.unhex("h")), F.concat_ws(":", F.lit("all"), "chunk")).alias("body"))
 
 
 def ship_all_nn(points: DataFrame, queries: DataFrame, cipher: Cipher | None = None) -> DataFrame:
     """The baseline's answers (qid, pid, dist2): the client opens everything."""
     cipher = cipher or Cipher.generate()
     opened = Client(points.limit(0), cipher).open(ship_all(points, cipher))
+    if queries.limit(100_001).count() > 100_000:  # beyond a broadcast: every query looks through a tree
+        return exact_nn_tiled(opened, queries)
     q = F.broadcast(queries.select("qid", F.col("x").alias("qx"), F.col("y").alias("qy")))
     return opened.join(q).groupBy("qid").agg(F.min(F.struct(dist2(F.col("x"), F.col("y"), F.col("qx"), F.col("qy")).alias("dist2"), "pid")).alias("b")).select("qid", "b.pid", "b.dist2")
 
@@ -209,6 +273,27 @@ def coverage_violations(queries: DataFrame, regions: DataFrame, membership: Data
     return located.join(truth, "qid").join(held, ["rid", "pid"], "left_anti").select("qid")
 
 
+def knn_in_element(located: DataFrame, opened: DataFrame, n: int) -> DataFrame:
+    """The n nearest records of each query's own element: (qid, rank, pid, dist2).
+    Only the first is sure to be the nearest of all points, as guaranteed says."""
+    q = located.select("qid", "token", F.col("x").alias("qx"), F.col("y").alias("qy"))
+    d2 = dist2(F.col("x"), F.col("y"), F.col("qx"), F.col("qy"))
+    ranked = opened.where("pid is not null").join(q, "token").select("qid", "pid", d2.alias("dist2")).withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("dist2", "pid")))
+    return ranked.where(F.col("rank") <= n).select("qid", "rank", "pid", "dist2", (F.col("rank") == 1).alias("guaranteed"))
+
+
+def chunked(rows: DataFrame, column: str, chunk_bytes: int) -> DataFrame:
+    """rows with the binary column cut into numbered chunks: (.., chunk, part)."""
+    last = F.greatest(F.ceil(F.octet_length(column) / chunk_bytes) - 1, F.lit(0)).cast("int")
+    return rows.withColumn("chunk", F.explode(F.sequence(F.lit(0), last))).withColumn("part", F.substring(F.col(column), F.col("chunk") * chunk_bytes + 1, F.lit(chunk_bytes))).drop(column)
+
+
+def unchunked(rows: DataFrame, keys: list[str], column: str = "body") -> DataFrame:
+    """The whole binaries again, in order of their chunks."""
+    parts = F.transform(F.array_sort(F.collect_list(F.struct("chunk", F.hex("part").alias("h")))), lambda v: v["h"])
+    return rows.groupBy(*keys).agg(F.unhex(F.array_join(parts, "")).alias(column))
+
+
 def hot_tokens(log: DataFrame, n: int = 1) -> DataFrame:
     """What an observer of requests learns: the tokens fetched most often."""
     return log.groupBy("token").count().orderBy(F.desc("count"), "token").limit(n)

@@ -265,6 +265,12 @@ def area(column: str = "poly"):
     return F.abs(F.aggregate(F.zip_with(p, turned, lambda a, b: a["x"] * b["y"] - b["x"] * a["y"]), F.lit(0.0), lambda s, v: s + v)) / 2
 
 
+def wkt(column: str = "poly"):
+    """A polygon as well-known text, closed."""
+    ring = F.concat(F.col(column), F.slice(column, 1, 1))
+    return F.concat(F.lit("POLYGON (("), F.array_join(F.transform(ring, lambda v: F.concat_ws(" ", v["x"].cast("string"), v["y"].cast("string"))), ", "), F.lit("))"))
+
+
 def certificate_violations(cells: DataFrame, points: DataFrame, eps: float) -> DataFrame:
     """Corners that are nearer to another site than to the owner, by brute force
     over points; for tests and small inputs."""

@@ -146,9 +146,9 @@ def _f(spark, sf_dir):
     return both.join(p, "v").groupBy("qid", "dist").agg(F.min("pid").alias("pid")).select("qid", "pid", "dist")
 
 
-def _private_1d(spark, sf_dir: str):
+def _private_1d(spark, sf_dir: str, k: int = 16):
     p = fixtures.points_1d(spark, sf_dir, "orders")
-    part = partition.equal_run(_cells_1d(spark, sf_dir), 16)
+    part = partition.equal_run(_cells_1d(spark, sf_dir), k)
     s = p.groupBy("v").agg(F.min("pid").alias("site_id"), F.collect_list("pid").alias("pids")).select("site_id", F.col("v").alias("x"), F.lit(0).cast("long").alias("y"), "pids")
     return store.PrivateNN(part, s)
 
@@ -464,3 +464,6 @@ def _f(spark, sf_dir):
 @query("synthetic_points", "SELECT CAST(5000 AS BIGINT) AS n, CAST(2 AS INTEGER) AS d")
 def _f(spark, sf_dir):
     return synthetic(spark, "cluster", 5000).agg(F.count("*").alias("n"), F.max(F.size("vec")).alias("d"))
+
+
+from privnn import workloads  # noqa: E402, F401  registers its queries here

@@ -4,12 +4,12 @@ budgets for each user. Every function takes a streaming or batch DataFrame with
 
 from __future__ import annotations
 
-import uuid
-
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
-from privnn.util import new_path
+from privnn.util import new_path, settle
 
 
 def events_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -40,12 +40,28 @@ def answered(requests: DataFrame, responses: DataFrame, within: str = "5 minutes
 
 
 def private_answers(client, server, queries: DataFrame) -> DataFrame:
-    """Stream-static: locate in the directory, fetch, open and resolve each query."""
+    """Each query of a stream by its own token: the client locates it in its
+    directory, fetches that one element and resolves it; no element is opened that no
+    query asked for. Run through foreachBatch (see answer_stream) or on a batch."""
     located = client.locate(queries)
-    opened = client.open(server.fetch_all() if hasattr(server, "fetch_all") else server.store)
-    q = located.select("qid", "token", F.col("x").alias("qx"), F.col("y").alias("qy"))
-    d2 = (F.col("x") - F.col("qx")) * (F.col("x") - F.col("qx")) + (F.col("y") - F.col("qy")) * (F.col("y") - F.col("qy"))
-    return q.join(opened, "token").groupBy("qid").agg(F.min(F.struct(d2.alias("dist2"), "pid")).alias("b")).select("qid", "b.pid", "b.dist2")
+    return client.resolve(located, client.open(server.fetch(located.select("token"))))
+
+
+def answer_stream(client, server, queries: DataFrame, path: str):
+    """A query that appends (qid, pid, dist2, status) of every micro-batch to path."""
+
+    def answer(batch: DataFrame, number: int) -> None:
+        private_answers(client, server, settle(batch, "asked")).withColumn("batch", F.lit(number)).write.mode("append").parquet(path)
+
+    return queries.writeStream.foreachBatch(answer).trigger(availableNow=True).option("checkpointLocation", new_path(queries.sparkSession, "stream")).start()
+
+
+def late_rows(requests: DataFrame, late: str = "10 minutes") -> int:
+    """How many rows a stream drops because they come after the watermark."""
+    counted = requests.withWatermark("ts", late).groupBy(F.window("ts", "1 hour"), "user_id").count()
+    query = counted.writeStream.format("noop").outputMode("append").trigger(availableNow=True).option("checkpointLocation", new_path(requests.sparkSession, "stream")).start()
+    query.awaitTermination()
+    return sum(int(o.get("numRowsDroppedByWatermark", 0)) for p in query.recentProgress for o in p["stateOperators"])
 
 
 def budget(requests: DataFrame, most: int = 100) -> DataFrame:
@@ -53,9 +69,52 @@ def budget(requests: DataFrame, most: int = 100) -> DataFrame:
     return requests.groupBy("user_id").agg(F.count("*").alias("n")).withColumn("over", F.col("n") > most)
 
 
+class Budget(StatefulProcessor):
+    """A user's requests left in the present day of event time: the count expires
+    with the day by a timer, and each request is allowed or refused."""
+
+    def __init__(self, most: int) -> None:
+        self.most = most
+
+    def init(self, handle: StatefulProcessorHandle) -> None:
+        self.handle = handle
+        self.state = handle.getValueState("used", "day long, n long")
+
+    def handleInputRows(self, key, rows, timerValues):  # noqa: N802, N803
+        for pdf in rows:
+            out = []
+            for ts in sorted(pdf.ts):
+                day = int(ts.timestamp() // 86400)
+                had = self.state.get() if self.state.exists() else (day, 0)
+                n = (had[1] if had[0] == day else 0) + 1
+                self.state.update((day, n))
+                out.append((int(key[0]), ts, n <= self.most))
+            self.handle.registerTimer((int(pdf.ts.max().timestamp() // 86400) + 1) * 86_400_000)
+            yield pd.DataFrame(out, columns=["user_id", "ts", "allowed"])
+
+    def handleExpiredTimer(self, key, timerValues, expiredTimerInfo):  # noqa: N802, N803
+        self.state.clear()
+        yield pd.DataFrame({"user_id": pd.Series(dtype="int64"), "ts": pd.Series(dtype="datetime64[ns]"), "allowed": pd.Series(dtype="bool")})
+
+    def close(self) -> None:
+        pass
+
+
+def daily_budget(requests: DataFrame, most: int, late: str = "10 minutes") -> DataFrame:
+    """(user_id, ts, allowed) of every request; needs the RocksDB state store
+    (spark.sql.streaming.stateStore.providerClass)."""
+    asked = requests.withWatermark("ts", late).select("user_id", "ts")
+    return asked.groupBy("user_id").transformWithStateInPandas(Budget(most), "user_id long, ts timestamp, allowed boolean", "Append", "EventTime")
+
+
 def run_once(stream: DataFrame, mode: str = "complete") -> DataFrame:
-    """Everything that is there now, through a checkpointed query to its end."""
-    spark, name = stream.sparkSession, f"q_{uuid.uuid4().hex}"
-    query = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).option("checkpointLocation", new_path(spark, "stream")).start()
+    """Everything that is there now, through a checkpointed query to its end. Append
+    goes to files; complete and update write each batch, the last one of a key counts."""
+    spark, path = stream.sparkSession, new_path(stream.sparkSession, "sink")
+    start = stream.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", new_path(spark, "stream"))
+    if mode == "append":
+        query = start.format("parquet").start(path)
+    else:
+        query = start.foreachBatch(lambda batch, number: batch.write.mode("overwrite" if mode == "complete" else "append").parquet(path)).start()
     query.awaitTermination()
-    return spark.table(name)
+    return spark.read.schema(stream.schema).parquet(path)
