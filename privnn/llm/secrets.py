@@ -67,7 +67,8 @@ def ordinary_samples(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     words of source code, numbers and lines of marks, as label 0; words with digits are
     left out, as they may be secrets."""
     some = docs.select(F.col(id_col).alias("_i"), F.col(text_col).cast("string").alias("t")).where(F.length("t") <= max_chars)
-    texts = some.orderBy(F.xxhash64("_i"), "_i").limit(max_docs)
+    ids = some.select("_i").orderBy(F.xxhash64("_i"), "_i").limit(max_docs).distinct()  # ids alone are sorted
+    texts = some.join(F.broadcast(ids), "_i", "left_semi").limit(2 * max_docs)
     code = docs.sparkSession.range(400).select(F.array_sort(F.transform(F.split(F.lit(CODE), " "), lambda w: F.struct(F.xxhash64(w, "id").alias("h"), w.alias("w")))).alias("s")).select(F.transform("s", lambda x: x["w"]).alias("w"))
     words = texts.select(F.regexp_extract_all("t", F.lit(r"(?<![0-9A-Za-z+/_-])[A-Za-z]{3,}(?![0-9A-Za-z+/_-])"), F.lit(0)).alias("w")).unionByName(code)
     parts = words.select("w", F.filter(F.arrays_zip("w", F.slice("w", 2, 1 << 30), F.slice("w", 3, 1 << 30)), lambda p: p["2"].isNotNull()).alias("p"))
