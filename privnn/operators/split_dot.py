@@ -9,6 +9,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -120,10 +121,13 @@ def dot(x, y):
     return F.aggregate(F.zip_with(x, y, lambda a, b: a * b), F.lit(0.0), lambda s, v: s + v)
 
 
-def split_dot_nn(enc_points: DataFrame, enc_queries: DataFrame) -> DataFrame:
-    """The server's answers (qid, pid): the largest preserved score."""
-    q = F.broadcast(enc_queries.select("qid", F.col("a").alias("qa"), F.col("b").alias("qb")))
-    s = enc_points.join(q).select("qid", F.struct((dot("a", "qa") + dot("b", "qb")).alias("score"), (-F.col("pid")).alias("n")).alias("s"))
+def split_dot_nn(enc_points: DataFrame, enc_queries: DataFrame, most: int = 20_000) -> DataFrame:
+    """The server's answers (qid, pid): the largest preserved score. Every query meets
+    every tuple, in parts of about most queries that are broadcast one by one."""
+    parts = max(1, -(-enc_queries.count() // most))
+    some = [enc_queries.where(F.pmod(F.xxhash64("qid"), F.lit(parts)) == i) for i in range(parts)] if parts > 1 else [enc_queries]
+    pairs = [enc_points.join(F.broadcast(q.select("qid", F.col("a").alias("qa"), F.col("b").alias("qb")))) for q in some]
+    s = reduce(DataFrame.unionByName, pairs).select("qid", F.struct((dot("a", "qa") + dot("b", "qb")).alias("score"), (-F.col("pid")).alias("n")).alias("s"))
     return s.groupBy("qid").agg(F.max("s").alias("s")).select("qid", (-F.col("s.n")).alias("pid"))
 
 

@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from privnn import experiments, fixtures, functions, measures, plans, streaming
@@ -73,24 +73,12 @@ for _m, _t in (("uniform", "events"), ("spanning", "events"), ("local", "events"
         q = fixtures.queries(spark, plans.box(d))
         return store.coverage_violations(q, part.regions, part.membership, s, nn.exact_nn(p, q), d).agg(F.count("*").alias("violations"))
 
-    @query(f"partition_sizes_{_m}_{_t}")
-    def _f(spark, sf_dir, m=_m, t=_t):
-        part = plans.parted(spark, sf_dir, t, m, 16)
-        sizes = measures.element_sizes(part.membership, part.regions, plans.cells(spark, sf_dir, t)[1])
-        return sizes.join(measures.inflation(sizes))
-
 
 def flagship(spark, sf_dir: str) -> DataFrame:
     """Private answers from a local-cut partition of the events."""
     return QUERIES["nn_private_local_events"](spark, sf_dir)
 
 
-@query("nn_private_hidden_part", nn_sql("part").replace("WHERE k = 1", "WHERE k = 1 AND qid < 5"))
-def _f(spark, sf_dir):
-    d = plans.cells(spark, sf_dir, "part")[2]
-    return plans.private(spark, sf_dir, "part", "local", 16).query_hidden(fixtures.queries(spark, plans.box(d)).where("qid < 5")).select("qid", "pid", "dist2")
-
-
 @query("nn_private_hidden_all_part", nn_sql("part"))
 def _f(spark, sf_dir):
     d = plans.cells(spark, sf_dir, "part")[2]
@@ -153,9 +141,10 @@ def _private_1d(spark, sf_dir: str, k: int = 16):
     return store.PrivateNN(part, s)
 
 
-@query("nn_private_1d_orders", f"{_NN1} SELECT qid, CAST(dist * dist AS BIGINT) AS dist2 FROM k WHERE k = 1")
+@query("nn_private_1d_orders", f"{_NN1}, n AS (SELECT qid, dist FROM k WHERE k = 1) SELECT r.qid, min(r.pid) AS pid, CAST(r.dist * r.dist AS BIGINT) AS dist2 FROM r JOIN n ON r.qid = n.qid AND r.dist = n.dist GROUP BY r.qid, r.dist")
 def _f(spark, sf_dir):
-    return _private_1d(spark, sf_dir).query(_queries_1d(spark)).select("qid", "dist2")
+    """A query on the border of two runs has its neighbour in either; ties go to the smallest id."""
+    return _private_1d(spark, sf_dir).query(_queries_1d(spark)).select("qid", "pid", "dist2")
 
 
 @query("sealed_bytes_1d", f"WITH {_V1}, r AS (SELECT (row_number() OVER (ORDER BY v) - 1) * 16 // (SELECT count(*) FROM s) AS rid, v FROM s), e AS (SELECT rid, count(*) AS n FROM r JOIN p USING (v) GROUP BY rid) SELECT CAST(count(*) * (8 + 24 * max(n) + 28) AS BIGINT) AS stored, CAST(8 + 24 * max(n) + 28 AS BIGINT) AS per_query, count(*) AS k FROM e")
@@ -204,29 +193,6 @@ def _f(spark, sf_dir):
     return _vec_sum(split_dot.decrypt_tuples(split_dot.encrypt_tuples(fixtures.vectors(spark, sf_dir), key), key))
 
 
-@query("split_dot_nn_embeddings", f"WITH p AS ({_VEC}), q AS (SELECT pid AS qid, vec AS qv FROM p WHERE pid % 25 = 0), r AS (SELECT qid, pid, list_sum(list_transform(list_zip(vec, qv), lambda z: (z[1] - z[2]) * (z[1] - z[2]))) AS d FROM p, q) SELECT qid, pid FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY d, pid) AS k FROM r) WHERE k = 1")
-def _f(spark, sf_dir):
-    key = split_dot.SplitDotKey.generate(30, 30)
-    v = fixtures.vectors(spark, sf_dir)
-    q = v.where("pid % 25 = 0").select(F.col("pid").alias("qid"), "vec")  # the queries of this workload
-    return split_dot.split_dot_nn(split_dot.encrypt_tuples(v, key), split_dot.encrypt_queries(q, key))
-
-
-@query("split_dot_recovery_report")
-def _f(spark, sf_dir):
-    key = split_dot.SplitDotKey.generate(30, 30, "distance")
-    v = fixtures.vectors(spark, sf_dir)
-    return split_dot.recovery_report(v, split_dot.recover_points(split_dot.encrypt_tuples(v, key), *_known(key, 31), form="distance"))
-
-
-@query("split_dot_bit_vectors")
-def _f(spark, sf_dir):
-    key = split_dot.SplitDotKey.generate(4, 4, seed=3)
-    rng = np.random.default_rng(4)
-    p = rng.normal(size=(40, 4))
-    return split_dot.enumerate_bits(spark, key, p, split_dot.encrypt(key, p, False, np.ones(40), rng)[0])
-
-
 # --- the shadow-index scheme and its attack
 @query("mindist_formula_part", "SELECT CAST(p_partkey AS BIGINT) AS pid, CAST(4 * power(CASE WHEN p_size < 10 THEN 10 - p_size WHEN p_size > 30 THEN p_size - 30 ELSE 0 END, 2) AS BIGINT) AS d FROM part")
 def _f(spark, sf_dir):
@@ -234,10 +200,10 @@ def _f(spark, sf_dir):
     return table(spark, sf_dir, "part").select(F.col("p_partkey").cast("long").alias("pid"), shadow.mindist2_x4(q, F.lit(10).cast("long"), F.lit(30).cast("long")).cast("long").alias("d"))
 
 
-@query("shadow_nn_events", nn_sql("events", "qid, dist2"))
+@query("shadow_nn_events", nn_sql("events"))
 def _f(spark, sf_dir):
     p = fixtures.points(spark, sf_dir, "events")
-    return shadow.shadow_nn(shadow.r_tree(p), _queries_of(spark, p)).select("qid", "dist2")
+    return shadow.shadow_nn(shadow.r_tree(p), _queries_of(spark, p)).select("qid", "pid", "dist2")
 
 
 for _pivot in ("midpoint", "random"):
@@ -247,22 +213,11 @@ for _pivot in ("midpoint", "random"):
         return shadow.recover_values(fixtures.points_1d(spark, sf_dir, "orders"), 0, 1_000_000_000, pivot).select("pid", "v")
 
 
-@query("shadow_attack_encrypted_nation", "SELECT CAST(n_nationkey AS BIGINT) AS pid, CAST(n_nationkey * 1000003 AS BIGINT) AS v FROM nation")
-def _f(spark, sf_dir):
-    v = table(spark, sf_dir, "nation").select(F.col("n_nationkey").cast("long").alias("pid"), (F.col("n_nationkey") * 1000003).cast("long").alias("v"))
-    return shadow.recover_values(v, 0, 1_000_000_000, cipher=shadow.RingCipher.generate()).select("pid", "v")
-
-
 @query("shadow_attack_steps", "SELECT CAST(30 AS BIGINT) AS most")
 def _f(spark, sf_dir):
     return shadow.recover_values(fixtures.points_1d(spark, sf_dir, "orders"), 0, 1_000_000_000).agg(F.max("steps").alias("most"))
 
 
-@query("shadow_attack_entries")
-def _f(spark, sf_dir):
-    tree = shadow.r_tree(fixtures.points(spark, sf_dir, "part"))
-    return shadow.recover_entries(tree, 0, (1 << 31) - 1).groupBy("level", "bound").agg(F.count("*").alias("n"), F.max("steps").alias("most"))
-
 
 # --- order-preserving reduction
 _ZERO3 = "SELECT CAST(0 AS BIGINT) AS not_positive, CAST(0 AS BIGINT) AS not_shrinking, CAST(0 AS BIGINT) AS not_ordered"
@@ -290,7 +245,7 @@ def _f(spark, sf_dir):
     full = order.gap_hash(fixtures.messages(spark, sf_dir, "part"))
     idx = order.chain_index(order.black_box(full), full.count() - 1)
     a, b = h.select(F.col("ord").alias("c"), F.col("msg").alias("a")), h.select(F.col("ord").alias("z"), F.col("msg").alias("b"))
-    return order.order_compare(a.join(F.broadcast(b)), idx).join(a, "c").join(b, "z").select("a", "b", "op")
+    return order.order_compare(nn.theta_join(a, b, F.lit(True)), idx).join(a, "c").join(b, "z").select("a", "b", "op")
 
 
 # --- reconstruction
@@ -334,15 +289,6 @@ def _f(spark, sf_dir):
     return experiments.split_dot_costs(lambda d: fixtures.vectors(spark, sf_dir, d)).drop("seconds")
 
 
-@query("sizes_1d_by_k")
-def _f(spark, sf_dir):
-    return experiments.partition_1d(_cells_1d(spark, sf_dir), 0, 200_000_000, (4, 16, 64))
-
-
-@query("costs_documents")
-def _f(spark, sf_dir):
-    return experiments.by_k(fixtures.points(spark, sf_dir, "documents"), (16,))
-
 
 # --- operators around the methods
 @query("range_join_events", "WITH p AS ({p}) SELECT CAST(x // 100000000 AS INTEGER) AS gx, CAST(y // 200000000 AS INTEGER) AS gy, count(*) AS n FROM p GROUP BY 1, 2".format(p=fixtures.POINT_SQL["events"]))
@@ -359,14 +305,6 @@ def _f(spark, sf_dir):
     return nn.interval_join(left, right, 10_000_000).groupBy("right_id").agg(F.count("*").alias("n"))
 
 
-@query("asof_join_events", "SELECT a.event_id AS eid, max_by(b.event_id, b.event_id) AS last_id FROM events a LEFT JOIN events b ON a.user_id = b.user_id AND b.ts <= a.ts AND b.event_type = 'purchase' AND b.ts = (SELECT max(c.ts) FROM events c WHERE c.user_id = a.user_id AND c.ts <= a.ts AND c.event_type = 'purchase') WHERE a.event_id % 7 = 0 GROUP BY a.event_id")
-def _f(spark, sf_dir):
-    e = table(spark, sf_dir, "events")
-    left = e.where("event_id % 7 = 0").select("user_id", "ts", F.col("event_id").alias("eid"))
-    right = e.where("event_type = 'purchase'").groupBy("user_id", "ts").agg(F.max("event_id").alias("last_id"))
-    return nn.asof_join(left, right, "ts", "user_id", "last_id").select("eid", F.col("last_id_asof").alias("last_id"))
-
-
 @query("asof_join_events_all", "WITH p AS (SELECT user_id, ts, max(event_id) AS last_id FROM events WHERE event_type = 'purchase' GROUP BY user_id, ts) SELECT e.event_id AS eid, p.last_id FROM events e ASOF LEFT JOIN p ON e.user_id = p.user_id AND e.ts >= p.ts")
 def _f(spark, sf_dir):
     e = table(spark, sf_dir, "events")
@@ -423,7 +361,9 @@ def _f(spark, sf_dir):
 @query("sizes_window", "SELECT user_id, n, CAST(rank() OVER (ORDER BY n DESC) AS INTEGER) AS r FROM (SELECT CAST(user_id AS BIGINT) AS user_id, count(*) AS n FROM events GROUP BY user_id)")
 def _f(spark, sf_dir):
     n = table(spark, sf_dir, "events").groupBy(F.col("user_id").cast("long").alias("user_id")).agg(F.count("*").alias("n"))
-    return n.withColumn("r", F.rank().over(Window.orderBy(F.desc("n"))))
+    sizes = n.groupBy("n").agg(F.count("*").alias("users")).withColumn("down", -F.col("n"))
+    ranks = nn.prefix_sum(sizes, ["down"], "users").select("n", (F.col("running") - F.col("users") + 1).cast("int").alias("r"))
+    return n.join(ranks, "n").select("user_id", "n", "r")
 
 
 # --- streams, run to their end

@@ -7,7 +7,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from privnn import experiments, fixtures, measures, plans, streaming
+from privnn import experiments, fixtures, functions, measures, plans, streaming
 from privnn.operators import nn, order, partition, reconstruct, shadow, split_dot, store, voronoi
 from privnn.queries import _V1, _box_sql, _cells_1d, _known, _private_1d, _queries_of, nn_sql, query
 from privnn.sources.points import synthetic
@@ -35,6 +35,26 @@ for _m, _t in (("uniform", "events"), ("spanning", "events"), ("local", "events"
         return z.select((F.lit(lost == 0) & (F.col("total") >= n)).alias("covers"), (F.col("inflation") == F.col("k") * F.col("s_max") - F.col("total")).alias("adds_up"), ((F.col("s_min") <= F.col("s_avg")) & (F.col("s_avg") <= F.col("s_max")) & (F.col("k") >= 16)).alias("bounded"), (F.col("balance") >= 1).alias("balanced"))
 
 
+@query("element_sizes_events")
+def _f(spark, sf_dir):
+    """The sizes themselves: average, extremes, variance, inflation, duplication and balance of each method."""
+    p, s, _, _ = plans.cells(spark, sf_dir, "events")
+    n, out = p.count(), None
+    for m in ("uniform", "spanning", "local"):
+        part = plans.parted(spark, sf_dir, "events", m, 16)
+        z = measures.element_sizes(part.membership, part.regions, s)
+        row = z.join(measures.inflation(z)).join(measures.duplication(z, n)).select(F.lit(m).alias("method"), F.lit(part.cuts).alias("cuts"), F.lit(part.rounds).alias("rounds"), "*")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query("costs_documents")
+def _f(spark, sf_dir):
+    """The costs themselves: sizes, bytes and seconds of each method and of shipping everything."""
+    p, s, d, c = plans.cells(spark, sf_dir, "documents")
+    return spark.createDataFrame(experiments.costs_of(p, 16, prepared=(d, c, s)), experiments.COSTS)
+
+
 _LATTICE = "SELECT CAST(i * 4 + j AS BIGINT) AS pid, i, j FROM range(4) a(i), range(4) b(j)"
 
 
@@ -360,6 +380,25 @@ def _f(spark, sf_dir):
     return c.select(voronoi.wkt().alias("w")).agg(F.count("*").alias("n"), F.count(F.when(F.col("w").rlike(r"^POLYGON \(\(.*\)\)$"), 1)).alias("polygons"))
 
 
+@query("sql_surface_part", "SELECT CAST(0 AS BIGINT) AS different, CAST(0 AS BIGINT) AS worse_cuts, true AS same_records")
+def _f(spark, sf_dir):
+    """Membership, cuts and opened records by SQL alone, against the operators."""
+    p, _, d, c = plans.cells(spark, sf_dir, "part")
+    part = plans.parted(spark, sf_dir, "part", "uniform", 16)
+    kept = plans.private(spark, sf_dir, "part", "uniform", 16)
+    functions.register(spark)
+    opened = kept.cipher.with_key(kept.store).select(kept.cipher.open(F.col("body"), F.concat_ws(":", "token", "chunk")).alias("body"))
+    functions.register_views(spark, cells=c, regions=part.regions, membership=part.membership, points=p, opened=settle(opened, "opened"))
+    hits = spark.sql("SELECT r.rid, c.site_id FROM privnn_cells c JOIN privnn_regions r ON c.x_lo < r.x_hi AND r.x_lo < c.x_hi AND c.y_lo < r.y_hi AND r.y_lo < c.y_hi WHERE privnn_rect_hits_cell(c.poly, r.x_lo, r.x_hi, r.y_lo, r.y_hi)")
+    different = nn.difference(hits, part.membership, ["rid", "site_id"]).agg(F.count("*").alias("different"))
+    best = partition.score_cuts(partition._start(c), {0: d.box}, {0: c.count()})[0]
+    axis = best[0]
+    cuts = spark.sql(f"SELECT max(greatest(starts_before, ends_behind)) FILTER (WHERE at = {best[1]!r}D) AS mine, min(greatest(starts_before, ends_behind)) AS least FROM privnn_candidate_cuts(TABLE(SELECT {axis}_lo AS lo, {axis}_hi AS hi FROM privnn_cells) WITH SINGLE PARTITION)")
+    found = spark.sql("SELECT DISTINCT t.pid, t.x, t.y FROM privnn_opened, LATERAL privnn_records(body) t")
+    same = nn.difference(found, p, ["pid", "x", "y"]).agg((F.count("*") == 0).alias("same_records"))
+    return different.join(cuts.select((F.col("mine") - F.col("least")).cast("long").alias("worse_cuts"))).join(same)
+
+
 @query("synthetic_distributions", "SELECT * FROM (VALUES ('uniform', false), ('cluster', true)) t(kind, clustered), (SELECT CAST(5000 AS BIGINT) AS n)")
 def _f(spark, sf_dir):
     """Clustered points leave most of a coarse grid emptier than uniform ones."""
