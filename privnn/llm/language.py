@@ -30,14 +30,16 @@ from pyspark.sql import functions as F
 
 from privnn.llm.common import crc_of_id
 
-# numbers that are no digits (halves, squares, Roman numerals) are word characters, but no letters
-LETTERS = re.compile(r"[^\W\d_%s]+" % "".join(c for c in map(chr, range(128, 0x20000)) if c.isnumeric() and not c.isdecimal() and not c.isalpha()))
+LETTERS = re.compile(r"[^\W\d_]+")
 SEGMENT = 256
 BUCKETS = 1 << 18
 
 
 def words_of(text: str | None) -> list[str]:
-    return LETTERS.findall((text or "").lower())
+    found = LETTERS.findall((text or "").lower())
+    if not all(map(str.isalpha, found)):  # halves, squares and Roman numerals are word characters, but no letters
+        found = [w for f in found for w in "".join(c if c.isalpha() else " " for c in f).split()]
+    return found
 
 
 def _hash(*parts: np.ndarray) -> np.ndarray:
