@@ -1,59 +1,15 @@
-"""Helpers shared by the corpus operators."""
+"""Helpers shared by the corpus operators: the library's settled tables, and what
+Python workers and ids need."""
 
 from __future__ import annotations
 
-import atexit
 import sys
-import tempfile
-import uuid
 
-from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-_made: list[tuple[SparkSession, str]] = []
+from privnn.util import new_path, settle, shared_dir, table
 
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir of the
-    session, else the context's checkpoint folder, else (local tests only) a
-    new temporary folder."""
-    found = spark.conf.get("spark.checkpoint.dir", None)
-    if found:
-        return found.rstrip("/")
-    sc = spark.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        if not sc.master.startswith("local[") and sc.master != "local":
-            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
-        sc.setCheckpointDir(tempfile.mkdtemp(prefix="privnn-"))
-    return sc._jsc.sc().getCheckpointDir().get().rstrip("/")
-
-
-def new_path(spark: SparkSession, name: str) -> str:
-    """A fresh path below the shared folder; removed when the driver exits."""
-    path = f"{shared_dir(spark)}/privnn-{name}-{uuid.uuid4().hex}"
-    if not _made:
-        atexit.register(_clean)
-    _made.append((spark, path))
-    return path
-
-
-def _clean() -> None:
-    for spark, path in _made:
-        try:
-            jvm = spark.sparkContext._jvm
-            p = jvm.org.apache.hadoop.fs.Path(path)
-            p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
-        except Exception:  # the context may be gone at exit
-            return
-
-
-def settle(df: DataFrame, name: str) -> DataFrame:
-    """Write df as Parquet into the shared folder and read it back: cuts the
-    lineage with files that outlive any executor."""
-    spark = df.sparkSession
-    path = new_path(spark, name)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+__all__ = ["crc_of_id", "new_path", "settle", "shared_dir", "table", "worker_cache"]
 
 
 def worker_cache() -> dict:
@@ -61,10 +17,6 @@ def worker_cache() -> dict:
     return sys.__dict__.setdefault("_privnn_worker_cache", {})
 
 
-def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
-
-
 def crc_of_id(column: str):
     """crc32 of the id's decimal text."""
     return F.crc32(F.col(column).cast("string").cast("binary"))
