@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from privnn.llm.common import crc_of_id
+from privnn.llm.common import crc_of_id, settle
 
 LETTERS = re.compile(r"[^\W\d_]+")
 SEGMENT = 256
@@ -351,11 +351,16 @@ def training_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     id, as many of each language as there are, up to an equal share. Of a text
     longer than pieces * piece_chars that many evenly spaced pieces are learned from."""
     some = docs.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(id_col).alias("_i"), F.col(text_col).cast("string").alias("_t"), F.col(lang_col).cast("string").alias("_y"))
-    languages = some.agg(F.countDistinct("_y")).first()[0]
+    counts = settle(some.groupBy("_y").agg(F.count("*").alias("_all")), "languages")
+    languages = counts.count()
     if not languages:
         return []
-    rank = F.row_number().over(Window.partitionBy("_y").orderBy(F.xxhash64("_i"), "_i"))  # the best of each task are kept before the shuffle
-    ids = some.select("_i", "_y").withColumn("_n", rank).where(F.col("_n") <= max(1, max_rows // languages)).orderBy("_n", "_y").limit(max_rows).select("_i").distinct()
+    each = max(1, max_rows // languages)
+    # hashes below a level that about three times as many rows pass; only these are ranked, so a common language is no hot key
+    level = F.lit(float(max(3 * each, each + 30))) / F.col("_all")
+    near = some.select("_i", "_y").join(F.broadcast(counts) if languages <= 100_000 else counts, "_y").where(F.pmod(F.xxhash64("_i"), F.lit(1 << 40)) < level * float(1 << 40))
+    rank = F.row_number().over(Window.partitionBy("_y").orderBy(F.pmod(F.xxhash64("_i"), F.lit(1 << 40)), "_i"))
+    ids = near.withColumn("_n", rank).where(F.col("_n") <= each).orderBy("_n", "_y").limit(max_rows).select("_i").distinct()
     size = F.length("_t")
     spread = F.transform(F.sequence(F.lit(0), F.lit(pieces - 1)), lambda i: F.substring(F.col("_t"), (1 + i * (size - piece_chars) / max(1, pieces - 1)).cast("int"), F.lit(piece_chars)))
     text = F.when(size <= pieces * piece_chars, F.col("_t")).otherwise(F.concat_ws(" ", spread))
