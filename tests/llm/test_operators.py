@@ -181,6 +181,10 @@ def test_language(docs):
     assert {r.doc_id for r in language.accept(docs, crf).collect()} == {1, 4, 5, 6, None}
     words = language.label_words(docs.where("doc_id = 1"), crf).orderBy("position").collect()
     assert [w.word for w in words][:3] == ["the", "cat", "sat"]
+    many = docs.sparkSession.createDataFrame([(i, f"text {i}", "en" if i % 50 else "de" if i % 100 else "fr") for i in range(4000)], "doc_id long, text string, lang string")
+    rows = language.training_rows(many, max_rows=90)
+    assert len(rows) == 90 and sorted(y for _, y in rows) == ["de"] * 30 + ["en"] * 30 + ["fr"] * 30 and rows == language.training_rows(many.repartition(3), max_rows=90)
+    assert language.training_rows(many.limit(0)) == []
     assert language.predict(docs, language.train([])).where("lang_pred <> 'und'").count() == 0
 
 
