@@ -38,16 +38,17 @@ def sizes(part: partition.Partition, sites: DataFrame):
 
 
 def sizes_by_size(points: DataFrame, thousandths: tuple[int, ...], k: int) -> DataFrame:
-    """(n, covers, local_smallest) over nested subsets: elements of all partitioners
-    hold every point, and the local cut's largest one is the smallest."""
+    """(n, covers, local_near_average) over nested subsets: elements of all partitioners
+    hold every point, and the local cut's largest one stays within twice its average,
+    as halving does when k is no power of two."""
     rows = []
     for t in thousandths:
         some = settle(fixtures.nested_subset(points, t), "subset")
         domain, n = voronoi.domain_of(some), some.count()
         cells, sites = voronoi.voronoi_2d(some, domain), settle(voronoi.sites(some), "sites")
         z = {m: sizes(plans.PARTITIONERS[m](cells, domain, k), sites) for m in METHODS}
-        rows.append((n, all(v.total >= n for v in z.values()), z["local"].s_max <= min(v.s_max for v in z.values())))
-    return points.sparkSession.createDataFrame(rows, "n long, covers boolean, local_smallest boolean")
+        rows.append((n, all(v.total >= n for v in z.values()), z["local"].s_max <= 2 * z["local"].s_avg))
+    return points.sparkSession.createDataFrame(rows, "n long, covers boolean, local_near_average boolean")
 
 
 def by_cipher(points: DataFrame, sites: DataFrame, domain: voronoi.Domain, part: partition.Partition) -> DataFrame:

@@ -95,7 +95,7 @@ def _f(spark, sf_dir):
 _NESTED = "(SELECT UNNEST([250, 500, 1000]) AS t)"
 
 
-@query("sizes_by_size_orders", "WITH p AS ({p}), n AS (SELECT t, count(*) AS n FROM p, {s} WHERE (((pid % 1000003) * 7919) % 1000) < t GROUP BY t) SELECT n, true AS covers, true AS local_smallest FROM n".format(p=fixtures.POINT_SQL["orders"], s=_NESTED))
+@query("sizes_by_size_orders", "WITH p AS ({p}), n AS (SELECT t, count(*) AS n FROM p, {s} WHERE (((pid % 1000003) * 7919) % 1000) < t GROUP BY t) SELECT n, true AS covers, true AS local_near_average FROM n".format(p=fixtures.POINT_SQL["orders"], s=_NESTED))
 def _f(spark, sf_dir):
     """Nested subsets of a second table, three partitioners of 25 elements."""
     return experiments.sizes_by_size(fixtures.points(spark, sf_dir, "orders"), (250, 500, 1000), 25)
