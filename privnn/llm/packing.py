@@ -2,10 +2,10 @@
 
 The lengths of all pieces form a histogram of at most max_len numbers. Patterns
 of one to three lengths that fill a sequence exactly get repeat counts by
-non-negative least squares, counts are rounded down, and what they leave is
-packed best fit, longest first, on the histogram itself. The plan has a size
-that depends on max_len alone; ranks within a length then give every piece its
-place without moving any text.
+non-negative least squares, counts over a quarter are rounded up as far as pieces
+last, largest first, and what they leave is packed best fit, longest first, on the
+histogram itself. The plan has a size that depends on max_len alone; ranks within a
+length then give every piece its place without moving any text.
 
 Where the documents have an order (order_cols, such as a mixture's slot and place),
 it is cut into up to eight windows of at least window_rows pieces. Each window is
@@ -170,8 +170,9 @@ def plan(hist: np.ndarray, max_len: int) -> list[tuple[tuple[int, ...], int]]:
         chosen.append(((max_len,), int(left[max_len])))
         left[max_len] = 0
     patterns = full_patterns(max_len)
-    counts = np.floor(fit_counts(patterns, left)).astype(np.int64)
-    for k in np.argsort(-counts, kind="stable"):
+    fitted = fit_counts(patterns, left)
+    counts = np.where(fitted > 0.25, np.ceil(fitted), 0).astype(np.int64)
+    for k in np.argsort(-fitted, kind="stable"):
         if not counts[k]:
             break
         lengths = tuple(int(v) for v in patterns[k] if v)
