@@ -78,6 +78,25 @@ def test_nearest_through_the_tree(spark):
     assert nn.exact_nn_tiled(p.limit(0), q).count() == 0
 
 
+def test_one_dimension_runs_from_both_ends(spark):
+    """Ties, equal places and both borders; no window looks ahead over a whole range."""
+    p = spark.createDataFrame([(9, 10), (4, 10), (7, 20), (1, 40)], "pid long, v long")
+    q = spark.createDataFrame([(0, -5), (1, 10), (2, 15), (3, 30), (4, 99)], "qid long, v long")
+    got = nn.exact_nn_1d(p, q, 3)
+    assert {r.qid: (r.pid, r.dist) for r in got.collect()} == {0: (4, 15), 1: (4, 0), 2: (4, 5), 3: (1, 10), 4: (1, 59)}
+    assert "unboundedfollowing" not in got._jdf.queryExecution().toString().lower()
+
+
+def test_bisection_makes_few_passes(spark):
+    """A round is one sorted pass, without a second join with the points."""
+    p = spark.createDataFrame([(i, v) for i, v in enumerate([3, 4, 9, 20, 21, 50, 50])], "pid long, v long")
+    ties = reconstruct.ties_1d(p, spark.createDataFrame([(0, 29), (1, 7), (2, -9), (3, 300)], "qid long, v2 long"))
+    assert {r.qid: (r.lo, r.hi) for r in ties.collect()} == {0: (9, 20), 1: (3, 4), 2: (3, 3), 3: (50, 50)}
+    assert "Exchange" not in ties._jdf.queryExecution().optimizedPlan().toString() and "Join Inner, (qid" not in ties._jdf.queryExecution().optimizedPlan().toString()
+    found, calls, rounds = reconstruct.bisect_1d(p, 0, 64)
+    assert sorted(r.v for r in found.collect()) == [3, 4, 9, 20, 21, 50] and calls > rounds > 0
+
+
 def test_cells_of_skewed_points(spark):
     rng = np.random.default_rng(6)
     xy = np.r_[rng.integers(0, 10**8, (150, 2)), 5 * 10**7 + rng.integers(0, 60, (500, 2)), np.c_[np.arange(200) * 1000, np.full(200, 9)]]
