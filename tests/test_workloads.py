@@ -4,8 +4,8 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from privnn import fixtures, streaming
-from privnn.operators import nn, order, partition, reconstruct, shadow, split_dot, store, voronoi
+from privnn import fixtures, measures, streaming
+from privnn.operators import local, nn, order, partition, reconstruct, shadow, split_dot, store, voronoi
 from privnn.util import new_path
 
 SF = "/root/testdata/sf0.001"
@@ -63,6 +63,39 @@ def test_published_store_prunes_and_hides(spark):
         store.Server(kept.store.withColumn("pid", F.lit(1)))
 
 
+def test_a_large_element_is_one_sealed_body(spark):
+    """Sizes follow the largest element, not a chunk's length; smaller chunks hold the same records."""
+    records = spark.range(250_000).selectExpr("cast(id % 5 = 0 as int) AS rid", "id AS pid", "id * 7 % 1000 AS x", "-id AS y")
+    directory = spark.createDataFrame([(0, "a"), (1, "b")], "rid int, token string")
+    cipher = store.Cipher.generate()
+    for chunk, chunks, each in ((store.CHUNK, 1, 0), (60_000, 4, 3 * 36)):
+        sealed = store.seal_elements(records, directory, cipher, chunk_records=chunk)
+        got = measures.sealed_bytes(sealed).first()
+        assert (got.k, got.per_query, got.stored) == (2, 8 + 24 * 200_000 + 28 + each, 2 * (8 + 24 * 200_000 + 28 + each)) and sealed.count() == 2 * chunks
+    opened = store.Client(directory, cipher).open(sealed)
+    assert opened.select("pid", "x", "y").exceptAll(records.select("pid", "x", "y")).count() == 0 and opened.count() == 250_000
+
+
+def test_elements_answer_where_they_are_opened(spark):
+    """Many queries of one element; ties, equal places and broken bodies as resolve says."""
+    rng = np.random.default_rng(5)
+    for n in (1, 40, 700):
+        x, y, ids = rng.integers(0, 30, n), rng.integers(0, 10**9, n) // 10**8, rng.permutation(n)
+        qx, qy = rng.integers(-9, 40, 300), rng.integers(-5, 15, 300)
+        want = [min(zip(((x - a) ** 2 + (y - b) ** 2).tolist(), ids.tolist(), strict=True)) for a, b in zip(qx, qy, strict=True)]
+        for few in (0, 1000):
+            got = local.nearest(x, y, ids, qx, qy, few)
+            assert list(zip(got[1].tolist(), got[0].tolist(), strict=True)) == want
+    records = spark.range(300).selectExpr("cast(id % 2 as int) AS rid", "id AS pid", "id * 7 % 10 AS x", "id * 3 % 8 AS y")
+    directory = spark.createDataFrame([(0, "a"), (1, "b")], "rid int, token string")
+    client = store.Client(directory, store.Cipher.generate())
+    sealed = store.seal_elements(records, directory, client.cipher, chunk_records=60).withColumn("body", F.when(F.col("token") == "b", F.lit(b"broken")).otherwise(F.col("body")))
+    located = spark.range(500).selectExpr("id AS qid", "id % 13 AS x", "id % 11 AS y", "if(id % 9 = 0, 'b', 'a') AS token")
+    rows = lambda d: sorted(map(tuple, d.select("qid", "pid", "dist2", "status").collect()))
+    got = rows(client.answer(located, sealed, block=50))
+    assert got == rows(client.resolve(located, client.open(sealed))) and len(got) == 500 and {r[3] for r in got} == {"ok", "tampered"}
+
+
 def test_shadow_roles_and_attack(spark):
     p = spark.createDataFrame([(i, int(x), int(y)) for i, (x, y) in enumerate(np.random.default_rng(3).integers(0, 1000, (300, 2)))], "pid long, x long, y long")
     cipher = shadow.RingCipher.generate()
