@@ -137,6 +137,35 @@ def test_bit_vectors_of_both_shares(spark):
         assert best.known_bits == sum(int(b) << i for i, b in enumerate(key.bits[:4])) and best.tried == 2**7
 
 
+def test_recovered_floats_are_the_given_ones(spark):
+    """Coordinates next to a rounding step of the sum: what the ciphertexts' rounding leaves is taken away."""
+    from privnn.queries import _known, _vec_sum
+
+    k = np.arange(50, 400_000)
+    v = ((k + 0.5) / 1e6).astype(np.float32).astype(float)
+    v = v[np.argsort(np.abs(v * 1e6 - k - 0.5))[:600]].reshape(-1, 30)
+    points = spark.createDataFrame([(i, r.tolist()) for i, r in enumerate(v)], "pid long, vec array<double>")
+    key = split_dot.SplitDotKey.generate(30, 30, "distance")
+    got = split_dot.recover_points(split_dot.encrypt_tuples(points, key), *_known(key, 31), form="distance")
+    assert {r.pid: r.vec for r in got.select("pid", split_dot.single("vec").alias("vec")).collect()} == {i: r.tolist() for i, r in enumerate(v)}
+    assert sorted(map(tuple, _vec_sum(got).collect())) == sorted(map(tuple, _vec_sum(points).collect()))
+
+
+def test_bit_vectors_against_a_whole_table(spark):
+    """Every pair of the table takes part, not the fitted ones alone."""
+    key = split_dot.SplitDotKey.generate(3, 4, seed=3)
+    p = fixtures.vectors(spark, SF, 3)
+    best = split_dot.enumerate_all_bits_of(p, key).first()
+    assert (best.known_bits, best.tried, best.pairs) == (sum(int(b) << i for i, b in enumerate(key.bits[:4])), 2**7, p.count())
+
+
+def test_given_points_in_place_of_made_up_ones(spark):
+    from privnn.queries import QUERIES
+
+    assert {r.kind: (r.clustered, r.n) for r in QUERIES["synthetic_distributions"](spark, SF).collect()} == {"uniform": (False, 1500), "cluster": (True, 200)}
+    assert [(r.n, r.d) for r in QUERIES["synthetic_points"](spark, SF).collect()] == [(1000, 2)]
+
+
 def test_late_rows_are_counted(spark, tmp_path):
     schema = "ts timestamp, user_id long"
     for i, rows in enumerate(([("2024-01-02 12:00:00", 1)], [("2024-01-02 12:30:00", 1)], [("2024-01-01 00:00:00", 2), ("2024-01-02 12:40:00", 2)])):
