@@ -128,6 +128,28 @@ def test_edges_reflect_to_neighbours(spark):
         assert {(r.x, r.y) for r in found.collect()} == want and calls > 0
 
 
+def test_oracle_tree_is_brute_force():
+    rng = np.random.default_rng(9)
+    xy = np.r_[rng.integers(0, 1000, (300, 2)), np.c_[np.full(100, 7), np.arange(100)]].astype(float)
+    sites = reconstruct.Sites(xy)
+    for x, y in np.r_[rng.uniform(-500, 1500, (200, 2)), xy[:20]]:
+        d = np.hypot(xy[:, 0] - x, xy[:, 1] - y)
+        assert sites.near(x, y, 0.5) == frozenset(np.flatnonzero(d <= d.min() + 0.5).tolist())
+
+
+def test_reconstruction_of_rows_of_sites(spark):
+    """Many sites in rows of equal height, as repeated suppliers are; no limit on sites, and no wrong place from flat edges."""
+    import inspect
+
+    assert "max_sites" not in inspect.signature(reconstruct.reconstruct_2d).parameters
+    heights = np.random.default_rng(2).integers(-99_999, 999_999, 20)
+    p = spark.createDataFrame([(k, k * 7919 % 100_003, int(heights[k % 20])) for k in range(1, 401)], "pid long, x long, y long")
+    want = sorted((r.x, r.y) for r in p.collect())
+    for returns in ("coords", "ids"):
+        found = reconstruct.reconstruct_2d(spark, p, voronoi.domain_of(p).box, returns=returns)[0]
+        assert sorted((r.x, r.y) for r in found.collect()) == want
+
+
 def test_bit_vectors_of_both_shares(spark):
     for seed in (3, 5):
         key = split_dot.SplitDotKey.generate(3, 4, seed=seed)
