@@ -115,6 +115,32 @@ def test_shadow_roles_and_attack(spark):
         assert pivot == "random" or max(r.steps for r in rows) == 10
 
 
+def test_pivots_of_first_steps_are_sealed_once(spark, monkeypatch):
+    """The attack of a batch encrypts a pivot that many values meet once; all signs are still asked for."""
+    import pyarrow as pa
+
+    cipher, made, asked = shadow.RingCipher.generate(), [], []
+    enc, sign = shadow.RingCipher.enc, shadow.SignServer.sign
+    monkeypatch.setattr(shadow.RingCipher, "enc", lambda self, v, rng: made.append(v) or enc(self, v, rng))
+    monkeypatch.setattr(shadow.SignServer, "sign", lambda self, c: asked.append(1) or sign(self, c))
+
+    class Rows:
+        columns, schema = ["pid", "c"], {"pid": spark.range(1).schema["id"]}
+        sparkSession = spark  # noqa: N815
+
+        def select(self, *_):
+            return self
+
+        def mapInArrow(self, run, schema):  # noqa: N802
+            rng, width = __import__("random").Random(1), shadow._width(cipher)
+            values = [[v.to_bytes(width, "big") for v in enc(cipher, i * 3, rng)] for i in range(300)]
+            return list(run([pa.RecordBatch.from_arrays([pa.array(range(300), pa.int64()), pa.array(values, pa.list_(pa.binary()))], names=["pid", "c"])]))
+
+    (got,) = shadow.recover_sealed(Rows(), "c", ["pid"], cipher, 0, 1023)
+    assert got.column("v").to_pylist() == [3 * i for i in range(300)] and set(got.column("steps").to_pylist()) == {10}
+    assert len(asked) == 3000 and len(made) == len(set(made)) <= 1023
+
+
 def test_edges_reflect_to_neighbours(spark):
     assert reconstruct.reflect((10, 10), (30, 0), (30, 50)) == (50, 10)
     xy = np.array([[10.0, 10], [50, 10], [30, 70], [80, 80]])
