@@ -207,3 +207,70 @@ def test_whole_job_queries(spark):
     assert got == {e.event_id: max((b for b in bought.get(e.user_id, []) if b[0] <= e.ts), default=(None, None))[1] for e in events}
     hidden = sorted(map(tuple, QUERIES["nn_private_hidden_all_part"](spark, sf).collect()))
     assert len(hidden) == 100 and hidden == sorted(map(tuple, QUERIES["nn_exact_part"](spark, sf).select("qid", "pid", "dist2").collect()))
+
+
+def _settled(monkeypatch, module):
+    """Names of the tables that a module settles from now on."""
+    names, real = [], module.settle
+    monkeypatch.setattr(module, "settle", lambda df, name: names.append(name) or real(df, name))
+    return names
+
+
+def test_lines_of_few_cells_take_one_task(part, monkeypatch):
+    """One settled table, with the lines, merges and members of the rounds."""
+    _, _, d, c = part
+    names = _settled(monkeypatch, partition)
+    once = partition.spanning_cut(c, d, 10)
+    assert names == ["membership"]
+    rounds = partition.spanning_cut(c, d, 10, task_rows=20)
+    assert once.rects == rounds.rects and once.cuts == rounds.cuts
+    assert sorted(once.membership.collect()) == sorted(rounds.membership.collect())
+
+
+def test_cuts_of_few_cells_take_one_task(part, monkeypatch):
+    """So do the cuts of regions that rounds have made small enough."""
+    _, _, d, c = part
+    names = _settled(monkeypatch, partition)
+    once = partition.local_cut(c, d, 10)
+    assert names == ["parts", "membership"]
+    slow = partition.local_cut(c, d, 10, batched=False)
+    for some in (once, partition.local_cut(c, d, 10, task_rows=80)):
+        members = {(some.rects[r], s) for r, s in some.membership.collect()}
+        assert members == {(slow.rects[r], s) for r, s in slow.membership.collect()}
+
+
+def test_loose_cells_take_no_rounds(part, monkeypatch):
+    """Where one tree holds all sites, tasks settle their own cells."""
+    p, s, d, c = part
+    names = _settled(monkeypatch, voronoi)
+    once = voronoi.voronoi_2d(p, d, per_tile=40)
+    assert "corners" not in names and names.count("cells") == 1
+    rounds = voronoi.voronoi_2d(p, d, per_tile=40, whole_tree=0)
+    a, b = ({r.site_id: r.a for r in v.select("site_id", voronoi.area().alias("a")).collect()} for v in (once, rounds))
+    assert a.keys() == b.keys() and all(abs(a[k] / b[k] - 1) < 1e-6 for k in a)
+
+
+def test_elements_are_sealed_in_one_pass(spark, part, monkeypatch):
+    """Bodies are not kept beside the store, and empty elements are as long as full ones."""
+    p, s, d, c = part
+    names = _settled(monkeypatch, store)
+    member = partition.uniform_grid(c, d, 4)
+    member.membership = member.membership.where("rid <> 2")
+    kept = store.PrivateNN(member, s, domain=d)
+    assert names == ["directory", "store"]
+    assert kept.store.count() == 4 and kept.store.select(F.octet_length("body")).distinct().count() == 1
+
+
+def test_streams_keep_no_requests(spark, part, tmp_path):
+    """Tables of a batch go with it."""
+    from privnn import streaming, util
+
+    _, s, d, c = part
+    kept = store.PrivateNN(partition.uniform_grid(c, d, 4), s, domain=d)
+    schema = "qid long, x long, y long"
+    fixtures.queries(spark, tuple(int(v) for v in d.box)).write.parquet(str(tmp_path / "asked"))
+    before = len(util._made)
+    stream = spark.readStream.schema(schema).parquet(str(tmp_path / "asked"))
+    streaming.answer_stream(kept.client, kept.server, stream, str(tmp_path / "answers")).awaitTermination()
+    assert spark.read.parquet(str(tmp_path / "answers")).where("status = 'ok'").count() == 100
+    assert [m for _, m in util._made[before:] if "asked" in m or "located" in m] == []
