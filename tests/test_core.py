@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from privnn import fixtures
-from privnn.operators import nn, order, partition, reconstruct, shadow, split_dot, store, voronoi
+from privnn.operators import nn, order, partition, quadtree, reconstruct, shadow, split_dot, store, voronoi
 
 SF = "/root/testdata/sf0.001"
 
@@ -274,3 +274,44 @@ def test_streams_keep_no_requests(spark, part, tmp_path):
     streaming.answer_stream(kept.client, kept.server, stream, str(tmp_path / "answers")).awaitTermination()
     assert spark.read.parquet(str(tmp_path / "answers")).where("status = 'ok'").count() == 100
     assert [m for _, m in util._made[before:] if "asked" in m or "located" in m] == []
+
+
+def test_leaves_around_a_leaf():
+    """All leaves that meet its widened square, also smaller and larger ones."""
+    rng = np.random.default_rng(3)
+    x, y = np.r_[rng.random(300) * 1e6, 4e5 + rng.random(500) * 90, np.arange(200) * 5e3], np.r_[rng.random(300) * 1e6, 7e5 + rng.random(500) * 90, np.arange(200) * 5e3]
+    tree = quadtree.plan_here(x, y, 20)
+    z = np.array([tree.rectangle(n) for n in range(tree.count)])  # half as wide again: the squares are their middle halves
+    w = (z[:, 1] - z[:, 0]) / 4
+    plain = np.stack([z[:, 0] + w, z[:, 1] - w, z[:, 2] + w, z[:, 3] - w], 1)
+    assert len([v for v in tree.leaves.values() if len(v)]) > 5
+    for n, found in enumerate(tree.touching(np.arange(tree.count))):
+        inner = 1e-6 * w[n]
+        meets = (plain[:, 0] < z[n, 1] - inner) & (plain[:, 1] > z[n, 0] + inner) & (plain[:, 2] < z[n, 3] - inner) & (plain[:, 3] > z[n, 2] + inner)
+        assert set(np.flatnonzero(meets)) == set(found[found >= 0])
+
+
+def test_cells_of_few_sites_take_one_map(spark, part, monkeypatch):
+    """No rounds of counts and no tiles in between; the same tree, and whole cells."""
+    p, s, d, c = part
+    made = s.localCheckpoint()
+    spark_tree, n = quadtree.plan(made, 20)
+    rows = made.toPandas()
+    here = quadtree.plan_here(rows.x.to_numpy().astype(float), rows.y.to_numpy().astype(float), 20)
+    assert n == len(rows) and spark_tree.leaves.keys() == here.leaves.keys() and all((here.leaves[v] == c).all() for v, c in spark_tree.leaves.items())
+    names = _settled(monkeypatch, voronoi)
+    monkeypatch.setattr(quadtree, "plan", None)
+    once = voronoi.voronoi_2d(p, d, per_tile=20, made_sites=made)
+    assert names == ["cells"] and once.count() == n
+    assert abs(once.agg(F.sum(voronoi.area())).first()[0] / d.area - 1) < 1e-9
+
+
+def test_elements_are_dealt_to_tasks(spark, part):
+    """Full and empty elements alike, so that no task seals or opens most of them."""
+    p, s, d, c = part
+    member = partition.uniform_grid(c, d, 4)
+    member.membership = member.membership.where("rid < 2")
+    kept = store.PrivateNN(member, s, domain=d)
+    assert kept.store.select(F.input_file_name()).distinct().count() == kept.store.count() == 4
+    want = store.elements(member.membership, s).groupBy("pid").count().collect()
+    assert sorted(want) == sorted(kept.client.open(kept.store).groupBy("pid").count().collect())
