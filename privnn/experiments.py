@@ -7,13 +7,15 @@ this session; bytes, sizes and steps do not depend on the machine.
 
 from __future__ import annotations
 
+from functools import partial
+
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from privnn import fixtures, measures, plans
 from privnn.operators import partition, shadow, split_dot, store, voronoi
-from privnn.util import settle
+from privnn.util import at_once, settle
 
 METHODS = ("uniform", "spanning", "local")
 
@@ -64,18 +66,20 @@ def by_cipher(points: DataFrame, sites: DataFrame, domain: voronoi.Domain, part:
     return spark.createDataFrame(rows, "mode string, bytes_as_stated boolean, answered long")
 
 
-def costs_of(points: DataFrame, k: int, methods: tuple[str, ...] = METHODS, n_queries: int = 100, prepared: tuple | None = None) -> list[tuple]:
+def costs_of(points: DataFrame, k: int, methods: tuple[str, ...] = METHODS, n_queries: int = 100, prepared: tuple | None = None, together: bool = False) -> list[tuple]:
     """Rows of COSTS: each partitioner with k elements over the same cells, and
     the baseline that ships everything. Queries are the mean of n_queries. prepared:
-    domain, cells and sites that are there already (their time is not measured then)."""
+    domain, cells and sites that are there already (their time is not measured then).
+    Methods run one by one, so that seconds are their own, or all together if only
+    sizes, bytes and answers matter; what is not timed comes last, at once."""
     spark, n = points.sparkSession, points.count()
     domain = prepared[0] if prepared else voronoi.domain_of(points)
     q = fixtures.queries(spark, plans.box(domain), n_queries)
     shared = measures.Run()
     with shared.phase("diagram"):
         cells, sites = prepared[1:] if prepared else (voronoi.voronoi_2d(points, domain), settle(voronoi.sites(points), "sites"))
-    out = []
-    for name in methods:
+
+    def timed(name: str) -> tuple:
         run = measures.Run()
         with run.phase("partition"):
             part = plans.PARTITIONERS[name](cells, domain, k)
@@ -84,17 +88,29 @@ def costs_of(points: DataFrame, k: int, methods: tuple[str, ...] = METHODS, n_qu
             kept = store.PrivateNN(part, sites, domain=domain)
         with run.phase("query"):
             answered = kept.query(q).where("status = 'ok'").count()
-        sizes = measures.element_sizes(part.membership, part.regions, sites)
-        z = sizes.join(measures.inflation(sizes)).join(measures.duplication(sizes, n)).first()
-        client = measures.directory_bytes(kept.directory).first()[0]
-        out.append((name, n, z.k, z.s_max, float(z.s_avg), float(z.variance), z.inflation, float(z.duplication), *_stored(kept.store), client, answered, shared.seconds["diagram"], run.seconds["partition"], run.seconds["seal"], run.seconds["query"] / n_queries))
-    run = measures.Run()
-    cipher = store.Cipher.generate()
-    with run.phase("seal"):
-        all_rows = settle(store.ship_all(points, cipher), "all")
-    with run.phase("query"):
-        answered = store.ship_all_nn(points, q, cipher).count()
-    out.append(("ship_all", n, 1, n, float(n), 0.0, 0, 1.0, *_stored(all_rows), 0, answered, 0.0, 0.0, run.seconds["seal"], run.seconds["query"] / n_queries))
+        return run.seconds, part, kept, answered
+
+    def timed_all() -> tuple:
+        run = measures.Run()
+        cipher = store.Cipher.generate()
+        with run.phase("seal"):
+            rows = settle(store.ship_all(points, cipher), "all")
+        with run.phase("query"):
+            answered = store.ship_all_nn(points, q, cipher).count()
+        return run.seconds, rows, answered
+
+    def sizes_of(part: partition.Partition):
+        z = measures.element_sizes(part.membership, part.regions, sites)
+        return z.join(measures.inflation(z)).join(measures.duplication(z, n)).first()
+
+    *done, (all_s, all_rows, all_answered) = at_once(spark, *[partial(timed, m) for m in methods], timed_all, threads=None if together else 1)
+    jobs = [(partial(sizes_of, part), partial(_stored, kept.store), measures.directory_bytes(kept.directory).first) for _, part, kept, _ in done]
+    *got, stored_all = at_once(spark, *[j for three in jobs for j in three], partial(_stored, all_rows))
+    out = []
+    for i, (name, (s, _, _, answered)) in enumerate(zip(methods, done, strict=True)):
+        z, stored, client = got[3 * i : 3 * i + 3]
+        out.append((name, n, z.k, z.s_max, float(z.s_avg), float(z.variance), z.inflation, float(z.duplication), *stored, client[0], answered, shared.seconds["diagram"], s["partition"], s["seal"], s["query"] / n_queries))
+    out.append(("ship_all", n, 1, n, float(n), 0.0, 0, 1.0, *stored_all, 0, all_answered, 0.0, 0.0, all_s["seal"], all_s["query"] / n_queries))
     return out
 
 

@@ -2,8 +2,8 @@
 
 import pytest
 
-from privnn import experiments, fixtures
-from privnn.operators import voronoi
+from privnn import experiments, fixtures, measures
+from privnn.operators import store, voronoi
 
 SF = "/root/testdata/sf0.001"
 
@@ -38,3 +38,25 @@ def test_equal_runs_are_smallest(spark):
     rows = {(r.method, r.k): r for r in experiments.partition_1d(cells, 0, 200_000_000, (4, 16)).collect()}
     for k in (4, 16):
         assert rows["equal_run", k].s_max == -(-n // k) <= rows["interval", k].s_max
+
+
+@pytest.mark.parametrize("together", [False, True])
+def test_what_is_not_timed_comes_last(spark, costs, monkeypatch, together):
+    """One by one or together: the same sizes, bytes and answers; measures follow all methods."""
+    seen, real, last = [], store.PrivateNN.query, measures.directory_bytes
+    monkeypatch.setattr(store.PrivateNN, "query", lambda self, q: seen.append("query") or real(self, q))
+    monkeypatch.setattr(measures, "directory_bytes", lambda d: seen.append("bytes") or last(d))
+    rows = experiments.costs_of(fixtures.points(spark, SF, "documents"), 16, together=together)
+    assert seen == ["query"] * 3 + ["bytes"] * 3
+    assert [r[0] for r in rows] == ["uniform", "spanning", "local", "ship_all"]
+    for r in rows:
+        assert r[1:12] == tuple(costs[r[0]])[1:12]
+
+
+def test_points_of_odd_texts(spark, tmp_path):
+    """Spaces alone count, of whole texts; rows without a coordinate are left out."""
+    texts = ["", " ", "a  b", "\u00a0\u2003 \t\n", "\u00e4 \u4e2d \U0001f600", None, "x " * 70_000]
+    t = spark.createDataFrame([(i, v, None if v is None else len(v)) for i, v in enumerate(texts)], "doc_id long, text string, n_chars long")
+    t.unionByName(spark.createDataFrame([(9, "a b", None), (8, None, 3)], "doc_id long, text string, n_chars long")).write.parquet(str(tmp_path / "documents.parquet"))
+    got = {r.pid: (r.x, r.y) for r in fixtures.points(spark, str(tmp_path), "documents").collect()}
+    assert got == {i: (len(v) * 10_000, (v.count(" ") + 1) * 50_000) for i, v in enumerate(texts) if v is not None}
