@@ -2,7 +2,7 @@
 
 import pytest
 
-from privnn import experiments, fixtures, measures
+from privnn import experiments, fixtures, measures, plans
 from privnn.operators import store, voronoi
 
 SF = "/root/testdata/sf0.001"
@@ -60,3 +60,13 @@ def test_points_of_odd_texts(spark, tmp_path):
     t.unionByName(spark.createDataFrame([(9, "a b", None), (8, None, 3)], "doc_id long, text string, n_chars long")).write.parquet(str(tmp_path / "documents.parquet"))
     got = {r.pid: (r.x, r.y) for r in fixtures.points(spark, str(tmp_path), "documents").collect()}
     assert got == {i: (len(v) * 10_000, (v.count(" ") + 1) * 50_000) for i, v in enumerate(texts) if v is not None}
+
+
+def test_texts_are_read_into_sites_at_once(spark, monkeypatch):
+    """Points of texts come from the sites' lists, not from a table of their own."""
+    names, real = [], plans.settle
+    monkeypatch.setattr(plans, "settle", lambda df, name: names.append(name) or real(df, name))
+    monkeypatch.setattr(plans, "_kept", {})
+    p, s, _, _ = plans.cells(spark, SF, "documents")
+    assert names == ["sites"]
+    assert sorted(p.collect()) == sorted(fixtures.points(spark, SF, "documents").collect()) and s.count() < p.count() == 200
